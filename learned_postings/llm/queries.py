@@ -13,6 +13,15 @@ def op1_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 
 
+def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .language_id import predict, train
+    from .quality import held_out
+
+    docs = table(spark, sf_dir, "documents")
+    model = train(docs.where(~held_out()))
+    return predict(docs, model).select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
+
+
 def op6_nbsvm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality import held_out, score, train
 
@@ -35,6 +44,7 @@ def op9_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_hilbert_packing": op1_hilbert_packing,
+    "op4_language_id": op4_language_id,
     "op6_nbsvm_quality": op6_nbsvm_quality,
     "op8_token_counts": op8_token_counts,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
