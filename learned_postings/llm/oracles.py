@@ -25,4 +25,16 @@ with recursive w as (
 select m.doc_id, n.n as n_shingles, m.component_id, m.doc_id = m.component_id as kept from m join n using (doc_id)
 """
 
-ORACLES = {"op9_minhash_near_dedup": OP9}
+OP7 = """
+with p as (
+  select page_id, octet_length(encode(coalesce(html, ''))) as n, sha256(coalesce(html, '')) as d from pages
+), f as (
+  select d, min(page_id) as r from p group by d
+)
+select p.page_id, p.n as payload_bytes, p.d as payload_digest,
+  case when p.n < 100 or p.page_id = f.r then 'response' else 'revisit' end as record_type,
+  case when p.n >= 100 and p.page_id <> f.r then f.r end as refers_to
+from p join f using (d)
+"""
+
+ORACLES = {"op7_warc_normaliser": OP7, "op9_minhash_near_dedup": OP9}

@@ -30,6 +30,12 @@ def op6_nbsvm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score(docs, model).select("doc_id", held_out().alias("held_out"), "score", "predicted")
 
 
+def op7_warc_normaliser(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .warc import round_trip
+
+    return round_trip(table(spark, sf_dir, "pages")).select("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
+
+
 def op8_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .token_counts import token_counts
 
@@ -46,6 +52,7 @@ QUERIES = {
     "op1_hilbert_packing": op1_hilbert_packing,
     "op4_language_id": op4_language_id,
     "op6_nbsvm_quality": op6_nbsvm_quality,
+    "op7_warc_normaliser": op7_warc_normaliser,
     "op8_token_counts": op8_token_counts,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
 }
