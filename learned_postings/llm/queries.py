@@ -48,6 +48,12 @@ def op9_minhash_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(table(spark, sf_dir, "documents"), MinHashConfig(words=4))
 
 
+def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .html_text import extract
+
+    return extract(table(spark, sf_dir, "pages"))
+
+
 QUERIES = {
     "op1_hilbert_packing": op1_hilbert_packing,
     "op4_language_id": op4_language_id,
@@ -55,4 +61,5 @@ QUERIES = {
     "op7_warc_normaliser": op7_warc_normaliser,
     "op8_token_counts": op8_token_counts,
     "op9_minhash_near_dedup": op9_minhash_near_dedup,
+    "op10_html_text": op10_html_text,
 }
