@@ -34,7 +34,7 @@ class MinHashConfig:
     percent: int = 80  # least 100 * intersection / union
     bands: int = 24
     rows: int = 5
-    block: int = 256  # most members of one side of a block pair
+    block: int = 768  # most members of one side of a block pair
 
 
 def shingle_sets(column: pa.Array, words: int) -> Iterator[tuple[int, np.ndarray]]:
@@ -194,7 +194,8 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig(), id_co
     links = stored(asked.select(F.col("rep").alias("u"), F.col("hub").alias("v"), "text", "hub_text").mapInArrow(_confirm(cfg), "u long, v long").distinct(), "links")
 
     # Bands whose members differ in label, without pairs refuted above and without bands of the same members.
-    label = member.join(links.groupBy("u").agg(F.min("v").alias("to")).select(F.col("u").alias("rep"), "to"), "rep", "left").select("band", "rep", "m", "who", F.coalesce("to", "rep").alias("label"))
+    joined = stored(components(links), "joined")
+    label = member.join(joined.select(F.col("node").alias("rep"), F.col("component").alias("to")), "rep", "left").select("band", "rep", "m", "who", F.coalesce("to", "rep").alias("label"))
     hubs = first.select("rep", F.col("hub").alias("asked"))
     label = label.join(hubs, "rep", "left")
     open_ = label.groupBy("band").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.any_value("m").alias("m"), F.any_value("who").alias("who"), F.min("rep").alias("r0"), F.max("rep").alias("r1"), F.max_by("asked", "rep").alias("r1_asked"))
@@ -205,7 +206,7 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig(), id_co
     block = block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1))).select("band", F.least("b", "o").alias("b0"), F.greatest("b", "o").alias("b1"), "b", "rep", "label")
     sigs = classes.select("rep", "sig")
     more = block.join(sigs, "rep").join(texts, "rep").groupBy("band", "b0", "b1").applyInArrow(_block_links(cfg), "u long, v long")
-    found = components(links.unionByName(more))
+    found = components(joined.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more))
 
     # Classes that share an id are one node, hence the least id over rows of a node.
     of_class = classes.select("cls", "rep").join(found.select(F.col("node").alias("rep"), "component"), "rep", "left").select("cls", F.coalesce("component", "rep").alias("component_id"))
