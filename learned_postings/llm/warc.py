@@ -27,7 +27,6 @@ CRLF = b"\r\n"
 
 @dataclass(frozen=True)
 class WarcConfig:
-    archive_bytes: int = 64 << 20  # payload bytes of an archive, on average
     least_revisit: int = 100  # payloads of fewer bytes are always responses
     level: int = 1  # of gzip
     date: str = "2024-01-01T00:00:00Z"
@@ -216,12 +215,10 @@ def write_archives(pages: DataFrame, folder: str, cfg: WarcConfig = WarcConfig()
     # Digests narrow first: the page that holds the response of each payload.
     first = p.where((size >= cfg.least_revisit) & F.col("page_id").isNotNull()).groupBy("digest").agg(F.min("page_id").alias("response"), F.count("*").alias("n"))
     first = first.where("n > 1").select("digest", "response")
-    total = p.agg(F.sum(size)).first()[0] or 0
     rows = p.join(first, "digest", "left")
     refers = F.when((size >= cfg.least_revisit) & (F.col("page_id") != F.col("response")), F.col("response"))
     rows = rows.select("page_id", "url", "html", "digest", refers.alias("refers_to"))
-    n = max(1, -(-total // cfg.archive_bytes))
-    rows = rows.repartition(int(max(n, min(8, 1 + total // (4 << 20)))))
+    # The partitions of the join are the archives: adaptive execution sizes them and splits hot payloads.
     return stored(rows.mapInArrow(_write(folder, cfg), "archive string, records long"), "archives")
 
 
