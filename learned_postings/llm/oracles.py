@@ -37,4 +37,22 @@ select p.page_id, p.n as payload_bytes, p.d as payload_digest,
 from p join f using (d)
 """
 
-ORACLES = {"op7_warc_normaliser": OP7, "op9_minhash_near_dedup": OP9}
+OP2 = """
+with recursive v as (
+  select vec_id, label, embedding::double[] as x from embeddings
+), ok as (
+  select * from v where label is not null and len(x) > 0 and len(list_filter(x, lambda y: y is null or not isfinite(y))) = 0
+    and len(list_filter(x, lambda y: y <> 0)) > 0
+), e as (
+  select a.vec_id as u, b.vec_id as v from ok a join ok b on a.label = b.label and len(a.x) = len(b.x) and a.vec_id <> b.vec_id
+  where list_cosine_similarity(a.x, b.x) >= 0.93
+), reach(vec_id, c) as (
+  select vec_id, vec_id from v
+  union
+  select e.v, r.c from reach r join e on e.u = r.vec_id
+)
+select v.vec_id, (select count(*) from e where e.u = v.vec_id) as n_links, min(c) as component_id, v.vec_id = min(c) as kept
+from v join reach using (vec_id) group by v.vec_id
+"""
+
+ORACLES = {"op2_rotation_codes": OP2, "op7_warc_normaliser": OP7, "op9_minhash_near_dedup": OP9}

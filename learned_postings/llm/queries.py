@@ -13,6 +13,12 @@ def op1_hilbert_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pack(table(spark, sf_dir, "documents"))
 
 
+def op2_rotation_codes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .vector_dedup import near_vectors
+
+    return near_vectors(table(spark, sf_dir, "embeddings"))
+
+
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .language_id import predict, train
     from .quality import held_out
@@ -56,6 +62,7 @@ def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES = {
     "op1_hilbert_packing": op1_hilbert_packing,
+    "op2_rotation_codes": op2_rotation_codes,
     "op4_language_id": op4_language_id,
     "op6_nbsvm_quality": op6_nbsvm_quality,
     "op7_warc_normaliser": op7_warc_normaliser,
