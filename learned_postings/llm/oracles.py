@@ -55,4 +55,24 @@ select v.vec_id, (select count(*) from e where e.u = v.vec_id) as n_links, min(c
 from v join reach using (vec_id) group by v.vec_id
 """
 
-ORACLES = {"op2_rotation_codes": OP2, "op7_warc_normaliser": OP7, "op9_minhash_near_dedup": OP9}
+OP3 = r"""
+with d as (
+  select doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as ws from documents
+), i as (
+  select item_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x00-\x2F\x3A-\x60\x7B-\x7F]+') as ws from benchmark
+), w as (
+  select distinct item_id, least(len(ws), 10) as k, unnest(list_transform(range(1, greatest(len(ws) - 9, 1) + 1), lambda s: array_to_string(ws[s:s + 9], ' '))) as g from i where len(ws) > 0
+), g as (
+  select doc_id, k, unnest(range(1, len(ws) - k + 2)) as s, ws from d, (select distinct k from w)
+), m as (
+  select g.doc_id, g.s, g.k, w.item_id from g join w on w.k = g.k and array_to_string(g.ws[g.s:g.s + g.k - 1], ' ') = w.g
+), p as (
+  select doc_id, count(distinct pos) as n_hit from (select doc_id, unnest(range(s, s + k)) as pos from m) group by 1
+), t as (
+  select doc_id, count(*) as n_items, string_agg(item, ',' order by item) as items from (select distinct doc_id, item_id::varchar as item from m) group by 1
+)
+select d.doc_id, len(d.ws) as n_words, coalesce(n_hit, 0) as n_hit, coalesce(n_items, 0) as n_items, sha256(coalesce(items, '')) as items_sha256, coalesce(n_hit, 0) > 0 as contaminated
+from d left join p using (doc_id) left join t using (doc_id)
+"""
+
+ORACLES = {"op3_positional_index": OP3, "op2_rotation_codes": OP2, "op7_warc_normaliser": OP7, "op9_minhash_near_dedup": OP9}

@@ -19,6 +19,12 @@ def op2_rotation_codes(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_vectors(table(spark, sf_dir, "embeddings"))
 
 
+def op3_positional_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .decontamination import contamination
+
+    return contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .language_id import predict, train
     from .quality import held_out
@@ -63,6 +69,7 @@ def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {
     "op1_hilbert_packing": op1_hilbert_packing,
     "op2_rotation_codes": op2_rotation_codes,
+    "op3_positional_index": op3_positional_index,
     "op4_language_id": op4_language_id,
     "op6_nbsvm_quality": op6_nbsvm_quality,
     "op7_warc_normaliser": op7_warc_normaliser,
