@@ -34,6 +34,12 @@ def op4_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     return predict(docs, model).select("doc_id", held_out().alias("held_out"), "lang_pred", "score")
 
 
+def op5_gear_chunks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .substring_dedup import dedup_substrings
+
+    return dedup_substrings(table(spark, sf_dir, "documents"))
+
+
 def op6_nbsvm_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .quality import held_out, score, train
 
@@ -71,6 +77,7 @@ QUERIES = {
     "op2_rotation_codes": op2_rotation_codes,
     "op3_positional_index": op3_positional_index,
     "op4_language_id": op4_language_id,
+    "op5_gear_chunks": op5_gear_chunks,
     "op6_nbsvm_quality": op6_nbsvm_quality,
     "op7_warc_normaliser": op7_warc_normaliser,
     "op8_token_counts": op8_token_counts,
