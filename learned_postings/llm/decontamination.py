@@ -92,9 +92,11 @@ def proximity_matches(index: DataFrame, a: str, b: str, within: int) -> DataFram
     return x.join(y, ["doc_id", "h", "cell"]).where(F.abs(F.col("pos_a") - F.col("pos_b")).between(1, within)).select("doc_id", "h", "pos_a", "pos_b")
 
 
-def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig = DecontaminationConfig(), id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text") -> DataFrame:
+def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig = DecontaminationConfig(), id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", with_key: bool = False) -> DataFrame:
     """One row per input row: doc_id, n_words, n_hit, n_items, items_sha256, contaminated.
 
+    with_key adds h, the hash of the text that tells rows of one id apart.
+
     A null or wordless text has no words and no hits; items that are null or
     wordless have no window. Rows that repeat an id are judged each by its own text.
     Items that repeat an id count once. Without documents the result is empty,
@@ -119,5 +121,11 @@ def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig
     out = hit.alias("d").join(of.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.doc_id")) & (F.col("d.h") == F.col("f.h")), "left")
     items_ = F.coalesce("f.items", F.array().cast("array<string>"))
     return out.select(
-        "d.doc_id", "d.n_words", "d.n_hit", F.size(items_).cast("long").alias("n_items"), F.sha2(F.array_join(items_, ",").cast("binary"), 256).alias("items_sha256"), (F.col("d.n_hit") > 0).alias("contaminated")
+        "d.doc_id", *(["d.h"] if with_key else []), "d.n_words", "d.n_hit", F.size(items_).cast("long").alias("n_items"), F.sha2(F.array_join(items_, ",").cast("binary"), 256).alias("items_sha256"), (F.col("d.n_hit") > 0).alias("contaminated")
     )
+
+
+def drop_contaminated(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig = DecontaminationConfig()) -> DataFrame:
+    """The rows of docs in which no window of an item occurs, in the columns of docs."""
+    bad = contamination(docs, items, cfg, with_key=True).where("contaminated").select(F.col("doc_id").alias("__id"), F.col("h").alias("__h")).distinct()
+    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("__id")) & (F.xxhash64(docs["text"]) == F.col("__h")), "left_anti")

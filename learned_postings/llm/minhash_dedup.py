@@ -213,3 +213,17 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig(), id_co
     out = sketch.select("doc_id", "n_shingles", "cls").join(of_class, "cls", "left")
     out = out.select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
     return out.withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))
+
+
+def keep_one(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> DataFrame:
+    """One document of each group of near-duplicates, in the columns of docs: that of the smallest doc_id.
+
+    Of rows that repeat an id one stays; rows without id stay.
+    """
+    found = stored(near_duplicates(docs, cfg).select("doc_id", "kept"), "kept")
+    keep = found.where("kept").select(F.col("doc_id").alias("__id")).distinct()
+    out = docs.join(keep, docs["doc_id"].eqNullSafe(F.col("__id")), "left_semi")
+    rows, ids = found.where("doc_id is not null").agg(F.count("*"), F.countDistinct("doc_id")).first()
+    if rows == ids:
+        return out
+    return out.where("doc_id is not null").dropDuplicates(["doc_id"]).unionByName(out.where("doc_id is null"))

@@ -171,17 +171,26 @@ def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig = QualityConfig
     return fit(x, rows.column("y").to_numpy(), cfg)
 
 
+def _margins(model: NbSvm, cfg: QualityConfig):
+    """Arrow texts -> scores."""
+    own = NbSvm(model.weights.astype(np.float32), model.bias, model.slope, model.shift)
+
+    def run(column: pa.Array) -> np.ndarray:
+        m = np.zeros(len(column))
+        for row, idx in features(column, cfg.bits):
+            m[row] = own.margin(idx)
+        return own.score(m)
+
+    return run
+
+
 def _score(model: NbSvm, cfg: QualityConfig):
-    weights, bias, slope, shift = model.weights.astype(np.float32), model.bias, model.slope, model.shift
     schema = pa.schema([("doc_id", pa.int64()), ("score", pa.float64()), ("predicted", pa.int32())])
+    own_score = _margins(model, cfg)
 
     def run(batches):
-        own = NbSvm(weights, bias, slope, shift)
         for b in batches:
-            m = np.zeros(b.num_rows)
-            for row, idx in features(b.column(1), cfg.bits):
-                m[row] = own.margin(idx)
-            s = own.score(m)
+            s = own_score(b.column(1))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(s), pa.array((s >= cfg.cut).astype(np.int32))], schema=schema)
 
     return run
@@ -197,6 +206,18 @@ def score(docs: DataFrame, model: NbSvm, cfg: QualityConfig = QualityConfig(), i
     return docs.mapInArrow(_score(model, cfg), "doc_id long, score double, predicted int")
 
 
+def keep_good(docs: DataFrame, model: NbSvm, cfg: QualityConfig = QualityConfig(), text_col: str = "text") -> DataFrame:
+    """The rows of docs that are predicted 1, whole and in their columns; no shuffle."""
+    own_score = _margins(model, cfg)
+
+    def run(batches):
+        for b in batches:
+            keep = own_score(b.column(b.schema.get_field_index(text_col))) >= cfg.cut
+            yield b.filter(pa.array(keep))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def held_out(id_col="doc_id"):
     """The fixed fold: crc32 of the id as text, modulo 5, is 0."""
     return F.coalesce(F.crc32(F.col(id_col).cast("string").cast("binary")) % 5 == 0, F.lit(False))

@@ -72,7 +72,14 @@ def op10_html_text(spark: SparkSession, sf_dir: str) -> DataFrame:
     return extract(table(spark, sf_dir, "pages"))
 
 
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
 QUERIES = {
+    "pipeline": pipeline,
     "op1_hilbert_packing": op1_hilbert_packing,
     "op2_rotation_codes": op2_rotation_codes,
     "op3_positional_index": op3_positional_index,

@@ -16,6 +16,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from .common import stored
 from .textvec import U, mix, powers, space_table, span_hashes, text_pieces, word_bounds
@@ -161,11 +162,11 @@ def _common(x: np.ndarray, y: np.ndarray) -> int:
 
 
 def _cut(cfg: SubstringConfig):
-    """(doc_id, text, runs with contexts) -> the text without its repeated runs."""
-    schema = pa.schema([("doc_id", pa.int64()), ("text", pa.string()), ("n_words", pa.int64()), ("removed_words", pa.int64()), ("n_spans", pa.int64())])
+    """(row, text, runs with contexts) -> row, the text without its repeated runs, and what was removed."""
 
     def run(batches):
         for b in batches:
+            schema = pa.schema([b.schema.field(0), ("text", pa.string()), ("n_words", pa.int64()), ("removed_words", pa.int64()), ("n_spans", pa.int64())])
             for lo, hi, data, off, starts, _, at, h, begin, end, _, first in chunks(b.column(1), cfg):
                 texts, removed, spans = [], [], []
                 for r in range(lo, hi):
@@ -193,17 +194,19 @@ def _cut(cfg: SubstringConfig):
     return run
 
 
-def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(), id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(), id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
     """One row per input row: doc_id, text (what is left), n_words, removed_words, n_spans.
 
+    carry names the columns of docs that come along instead of doc_id.
+
     Runs of cfg.least_words words or more that stand in a document of smaller id, or
     earlier in the same text, are removed; white space between words does not
     count. A null text stays null, texts without repeats come back byte for byte.
     Rows without id are left as they are and are no one's copy. Rows that repeat id
     and text are one document and are treated alike. An empty table gives no rows.
     """
-    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.pmod(F.xxhash64(F.col(text_col)), F.lit(1 << 15)).cast("long").alias("tag"), F.col(text_col).alias("text"))
-    place = stored(d.where("doc_id is not null").mapInArrow(_places(cfg), "digest long, doc_id long, place long"), "chunks")
+    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.pmod(F.xxhash64(F.col(text_col)), F.lit(1 << 15)).cast("long").alias("tag"), F.col(text_col).alias("text"), F.struct(*([F.col(c) for c in carry] if carry else [F.col(id_col).cast("long").alias("doc_id")])).alias("row"))
+    place = stored(d.where("doc_id is not null").select("doc_id", "tag", "text").mapInArrow(_places(cfg), "digest long, doc_id long, place long"), "chunks")
     shared = place.groupBy("digest").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1").select("digest", "first_doc")
     found = place.join(shared, "digest").groupBy("doc_id", F.shiftright("place", 48).alias("tag")).agg(F.collect_list(F.struct("place", "digest", "first_doc")).alias("found"))
     runs = stored(found.mapInArrow(_runs(cfg), "doc_id long, tag long, run long, lo long, hi long, left_doc long, left_digest long, right_doc long, right_digest long"), "runs")
@@ -214,14 +217,15 @@ def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(),
     right = context.select(F.col("doc_id").alias("right_doc"), F.col("digest").alias("right_digest"), "after")
     spans = runs.join(left, ["left_doc", "left_digest"], "left").join(right, ["right_doc", "right_digest"], "left")
     spans = spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("lo", "hi", "before", "after")).alias("runs"))
-    both = d.join(spans, ["doc_id", "tag"], "left").select("doc_id", "text", "runs")
-    out = both.mapInArrow(_cut(cfg), "doc_id long, text string, n_words long, removed_words long, n_spans long")
-    return out
+    both = d.join(spans, ["doc_id", "tag"], "left").select("row", "text", "runs")
+    made = T.StructType([both.schema["row"], *T._parse_datatype_string("text string, n_words long, removed_words long, n_spans long").fields])
+    return both.mapInArrow(_cut(cfg), made).select("row.*", "text", "n_words", "removed_words", "n_spans")
 
 
 def clean_documents(docs: DataFrame, cfg: SubstringConfig = SubstringConfig()) -> DataFrame:
     """Documents with their repeated runs removed, in the columns of docs; those of which nothing is left go."""
-    cut = dedup_substrings(docs, cfg).where("n_spans > 0").dropDuplicates(["doc_id"])
-    cut = cut.select(F.col("doc_id").alias("__id"), F.col("text").alias("__text"), (F.col("n_words") == F.col("removed_words")).alias("__gone"))
-    out = docs.join(cut, docs["doc_id"] == cut["__id"], "left").where(~F.coalesce("__gone", F.lit(False)))
-    return out.select(*[F.coalesce("__text", "text").alias("text") if c == "text" else docs[c] for c in docs.columns])
+    out = dedup_substrings(docs, cfg, carry=[c for c in docs.columns if c != "text"])
+    out = out.where("n_spans = 0 or removed_words < n_words")
+    if "n_chars" in docs.columns:
+        out = out.withColumn("n_chars", F.when(F.col("n_spans") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
+    return out.select(*docs.columns)
