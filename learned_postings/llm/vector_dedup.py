@@ -15,6 +15,7 @@ from math import acos, ceil, log, log2, pi
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -119,52 +120,89 @@ def _propose(k: int, tables: int, cfg: VectorConfig):
     return run
 
 
+def _runs_of_one_dim(held: pa.Table):
+    """Rows of a sorted table by dimension: (rep, n, label, tab, side, run of the block pair, crossing pair?, vectors)."""
+    size = pa.compute.binary_length(held.column("raw")).to_numpy() // 8
+    for d in np.unique(size):
+        g = held.filter(pa.array(size == d))
+        x = np.frombuffer(b"".join(g.column("raw").to_pylist()), np.float64).reshape(-1, d)
+        x = x / np.abs(x).max(axis=1, keepdims=True)
+        x /= np.linalg.norm(x, axis=1, keepdims=True)
+        bucket, b0, b1 = (g.column(c).to_numpy() for c in ("bucket", "b0", "b1"))
+        new = np.append(True, (bucket[1:] != bucket[:-1]) | (b0[1:] != b0[:-1]) | (b1[1:] != b1[:-1]))
+        yield *(g.column(c).to_numpy() for c in ("rep", "n", "label", "tab", "b")), np.cumsum(new), b0 != b1, x
+
+
 def _links(k: int, tables: int, cfg: VectorConfig):
-    """Vectors of a block pair -> (u, v) spanning links and (u, null, links) counts.
+    """Vectors sorted by block pair -> (u, v) spanning links and (u, null, links) counts.
 
-    A pair counts in the first table that proposes it, so no pair counts twice.
+    Pairs of all block pairs of a batch are taken together, by their distance in the
+    sort order. A pair counts in the first table that proposes it, so none counts twice.
     """
     schema = pa.schema([("u", pa.int64()), ("v", pa.int64()), ("links", pa.int64())])
+    turns: dict[int, np.ndarray] = {}
+
+    def work(held: pa.Table):
+        for rep, n, label, tab, side, run, cross, x in _runs_of_one_dim(held):
+            if x.shape[1] not in turns:
+                turns[x.shape[1]] = rotations(x.shape[1], k * tables, cfg.seed)
+            turned, signs, factor = encode(x, turns[x.shape[1]])
+            keys = table_keys(signs, k, tables)
+            turned, signs = turned.astype(np.float32), signs.astype(np.float32)
+            width = cfg.bound * np.sqrt(np.maximum(1 - factor**2, 0)) / (factor * np.sqrt(max(signs.shape[1] - 1, 1))) + 1e-5
+            scale = 1 / (np.sqrt(signs.shape[1]) * factor)
+            links, root = np.zeros(len(rep), np.int64), {}
+
+            def find(a):
+                while root.setdefault(a, a) != a:
+                    root[a] = root[root[a]]
+                    a = root[a]
+                return a
+
+            us, vs = [], []
+            for d in range(1, len(rep)):
+                i = np.flatnonzero(run[d:] == run[:-d])
+                if not len(i):
+                    break
+                for i in np.array_split(i, -(-len(i) // 20_000)):
+                    j = i + d
+                    ok = (label[i] == label[j]) & (rep[i] != rep[j]) & (~cross[i] | (side[i] != side[j]))
+                    ok &= keys[i, tab[i]] == keys[j, tab[i]]
+                    i, j = i[ok], j[ok]
+                    # The estimate from i's code and factor; above the bound's lower end the pair is recomputed.
+                    near = np.einsum("ij,ij->i", signs[i], turned[j]) * scale[i] + width[i] >= cfg.cosine
+                    i, j = i[near], j[near]
+                    earlier = ((keys[i] == keys[j]) & (np.arange(tables) < tab[i][:, None])).any(axis=1)
+                    i, j = i[~earlier], j[~earlier]
+                    same = np.einsum("ij,ij->i", x[i], x[j]) >= cfg.cosine
+                    i, j = i[same], j[same]
+                    np.add.at(links, i, n[j])
+                    np.add.at(links, j, n[i])
+                    for a, b in zip(rep[i].tolist(), rep[j].tolist()):
+                        ra, rb = find(a), find(b)
+                        if ra != rb:
+                            root[max(ra, rb)] = min(ra, rb)
+                            us.append(a)
+                            vs.append(b)
+            at = np.flatnonzero(links)
+            yield pa.RecordBatch.from_arrays([pa.array([*us, *rep[at].tolist()], pa.int64()), pa.array([*vs, *[None] * len(at)], pa.int64()), pa.array([*[0] * len(us), *links[at].tolist()], pa.int64())], schema=schema)
 
-    def run(group: pa.Table) -> pa.Table:
-        group = group.sort_by("rep")
-        reps, n, side, label = (group.column(c).to_numpy() for c in ("rep", "n", "b", "label"))
-        tab = group.column("tab")[0].as_py()
-        b0, b1 = group.column("b0")[0].as_py(), group.column("b1")[0].as_py()
-        x = np.stack([_unit(np.frombuffer(r, np.float64)) for r in group.column("raw").to_pylist()])
-        turned, signs, factor = encode(x, rotations(x.shape[1], k * tables, cfg.seed))
-        keys = table_keys(signs, k, tables)
-        left = np.flatnonzero(side == b0)
-        right = np.flatnonzero(side == b1)
-        value, width = estimate(signs[left], factor[left], turned[right], cfg.bound)
-        i, j = np.nonzero(value + width >= cfg.cosine)
-        i, j = left[i], right[j]
-        ok = (reps[i] < reps[j]) if b0 == b1 else (reps[i] != reps[j])
-        i, j = i[ok], j[ok]
-        links = np.zeros(len(reps), np.int64)
-        root = np.arange(len(reps))
-        us, vs = [], []
-        for s in range(0, len(i), 200_000):
-            p, q = i[s : s + 200_000], j[s : s + 200_000]
-            ok = (label[p] == label[q]) & ~(keys[p][:, :tab] == keys[q][:, :tab]).any(1) & (keys[p, tab] == keys[q, tab])
-            ok[ok] = np.einsum("ij,ij->i", x[p[ok]], x[q[ok]]) >= cfg.cosine
-            p, q = p[ok], q[ok]
-            np.add.at(links, p, n[q])
-            np.add.at(links, q, n[p])
-            for a, b in zip(p.tolist(), q.tolist()):
-                ra, rb = a, b
-                while root[ra] != ra:
-                    root[ra] = root[root[ra]]
-                    ra = root[ra]
-                while root[rb] != rb:
-                    root[rb] = root[root[rb]]
-                    rb = root[rb]
-                if ra != rb:
-                    root[max(ra, rb)] = min(ra, rb)
-                    us.append(int(reps[a]))
-                    vs.append(int(reps[b]))
-        counted = np.flatnonzero(links)
-        return pa.table([pa.array([*us, *reps[counted].tolist()], pa.int64()), pa.array([*vs, *[None] * len(counted)], pa.int64()), pa.array([*[0] * len(us), *links[counted].tolist()], pa.int64())], schema=schema)
+    def run(batches):
+        held = None
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            held = t if held is None else pa.concat_tables([held, t])
+            if held.num_rows < 8_000:
+                continue
+            # The last block pair may go on in the next batch.
+            last = [held.column(c)[held.num_rows - 1] for c in ("bucket", "b0", "b1")]
+            same = np.logical_and.reduce([held.column(c).to_numpy() == v.as_py() for c, v in zip(("bucket", "b0", "b1"), last)])
+            cut = held.num_rows - int(same[::-1].argmin() if not same.all() else held.num_rows)
+            if cut:
+                yield from work(held.slice(0, cut))
+                held = held.slice(cut)
+        if held is not None and held.num_rows:
+            yield from work(held)
 
     return run
 
@@ -188,7 +226,8 @@ def near_vectors(vectors: DataFrame, cfg: VectorConfig = VectorConfig(), id_col:
     shared = member.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1")
     block = member.join(shared, "bucket").withColumn("g", F.ceil(F.col("m") / cfg.block).cast("int")).withColumn("b", F.pmod(F.xxhash64("rep"), F.col("g")).cast("int"))
     block = block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1))).select("bucket", "tab", F.least("b", "o").alias("b0"), F.greatest("b", "o").alias("b1"), "b", "rep")
-    found = block.join(reps.select("rep", "n", "label", "raw"), "rep").groupBy("bucket", "b0", "b1").applyInArrow(_links(k, tables, cfg), "u long, v long, links long")
+    pairs = block.join(reps.select("rep", "n", "label", "raw"), "rep").repartition("bucket", "b0", "b1").sortWithinPartitions("bucket", "b0", "b1", "rep")
+    found = pairs.mapInArrow(_links(k, tables, cfg), "u long, v long, links long")
     found = stored(found, "links")
     comp = components(found.where("v is not null").select("u", "v"))
     count = found.groupBy(F.col("u").alias("rep")).agg(F.sum("links").alias("links"))
