@@ -68,13 +68,14 @@ def min_bits(n, var, C: float = C_DEFAULT, b_seg: int = 136) -> Column:
 
 def scale_eps(eps) -> Column:
     """Largest bound of the same residual width: 2^(k+1) - 1 for eps in [2^k, 2^(k+1))."""
-    return F.shiftleft(F.lit(1).cast("long"), bit_length(F.floor(_c(eps)).cast("long"))) - 1
+    return F.call_function("shiftleft", F.lit(1).cast("long"), bit_length(F.floor(_c(eps)).cast("long"))) - 1
 
 
 def chosen_eps(var, scale: bool = True, C: float = C_DEFAULT, b_seg: int = 136) -> Column:
     """Integer bound for a block: 0 at constant gaps, 1 at least otherwise."""
     e = F.greatest(F.lit(1).cast("long"), F.floor(eps_star(var, C=C, b_seg=b_seg)).cast("long"))
-    return F.when(_c(var) > 0, scale_eps(e) if scale else e).otherwise(F.lit(0).cast("long"))
+    e = scale_eps(e) if scale else e
+    return F.when(_c(var) > 0, e).otherwise(F.lit(0).cast("long"))
 
 
 def residual_bits(eps) -> Column:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 
 def register(spark: SparkSession) -> None:
@@ -23,7 +24,7 @@ def register(spark: SparkSession) -> None:
     spark.udtf.register("decode_segment", decode_segment)
 
 
-@F.udtf(returnType="pos long, key long")
+@F.udtf(returnType=T.StructType([T.StructField("pos", T.LongType()), T.StructField("key", T.LongType())]))
 class decode_segment:  # noqa: N801
     """decode_segment(s, dx, dy, x_lo, y_lo, residuals): the keys of one segment."""
 

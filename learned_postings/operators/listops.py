@@ -107,12 +107,13 @@ def intersect(segments: DataFrame, pairs: DataFrame, impl: str = "join") -> Data
     if impl == "window":
 
         def run(x: pd.DataFrame, y: pd.DataFrame) -> pd.DataFrame:
-            k = window_merge(np.sort(x["key"].unique()), np.sort(y["key"].unique()))
-            return pd.DataFrame({"query_id": (x if len(x) else y)["query_id"].iloc[0], "key": k})
+            k = window_merge(np.sort(x["key"].unique()), np.sort(y["other"].unique()))
+            return pd.DataFrame({"query_id": x["query_id"].iloc[0] if len(x) else y["query"].iloc[0], "key": k})
 
         # Ranges of keys bound a group, however long the lists are.
-        ka, kb = (k.withColumn("cell", F.shiftright("key", 20)) for k in (ka, kb))
-        return ka.groupBy("query_id", "cell").cogroup(kb.groupBy("query_id", "cell")).applyInPandas(run, "query_id long, key long")
+        ka = ka.select("query_id", "key", F.shiftright("key", 20).alias("cell"))
+        kb = kb.select(F.col("query_id").alias("query"), F.col("key").alias("other"), F.shiftright("key", 20).alias("cell_b"))
+        return ka.groupBy("query_id", "cell").cogroup(kb.groupBy("query", "cell_b")).applyInPandas(run, "query_id long, key long")
     raise ValueError(impl)
 
 

@@ -8,6 +8,7 @@ import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..functions import exprs as X
 from . import plafit
@@ -84,7 +85,7 @@ def hardness(postings: DataFrame, eps: list[int] = (31, 63, 127)) -> DataFrame:
     return segment_counts(postings, list(eps)).groupBy("eps").agg(F.sum("segments").alias("h"), F.sum("n").alias("n")).select("eps", "h", (F.col("n") / F.col("h")).alias("v"))
 
 
-@F.pandas_udf("double")
+@F.pandas_udf(T.DoubleType())
 def itlb_exact(universe: pd.Series, n: pd.Series) -> pd.Series:
     """log2 of the number of n-subsets of the universe, by log-gamma."""
     g = math.lgamma

@@ -226,7 +226,7 @@ for _name in ("optimal", "greedy", "swing", "spline"):
 @query(
     "f1_first_segment",
     family_cte("prio_orders")
-    + ", q as (select * from p where pos < 160), pr as (select b.list_id, b.pos, max((b.key - a.key - 14) / (b.pos - a.pos)) as lo, min((b.key - a.key + 14) / (b.pos - a.pos)) as hi from q a join q b on a.list_id = b.list_id and a.pos < b.pos group by 1, 2), r as (select list_id, pos, max(lo) over w as lo, min(hi) over w as hi from pr window w as (partition by list_id order by pos)) select list_id, min(pos) as length from r where lo > hi group by 1",
+    + ", q as (select * from p where key < 800), pr as (select b.list_id, b.pos, max((b.key - a.key - 14) / (b.pos - a.pos)) as lo, min((b.key - a.key + 14) / (b.pos - a.pos)) as hi from q a join q b on a.list_id = b.list_id and a.pos < b.pos group by 1, 2), r as (select list_id, pos, max(lo) over w as lo, min(hi) over w as hi from pr window w as (partition by list_id order by pos)) select list_id, min(pos) as length from r where lo > hi group by 1",
 )
 def _(spark, d):
     s = compress(family(spark, d, "prio_orders"), eps=7)
