@@ -197,7 +197,7 @@ def _cut(cfg: SubstringConfig):
 def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(), id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
     """One row per input row: doc_id, text (what is left), n_words, removed_words, n_spans.
 
-    carry names the columns of docs that come along instead of doc_id.
+    carry names columns of docs that come along in a struct `row`, instead of doc_id.
 
     Runs of cfg.least_words words or more that stand in a document of smaller id, or
     earlier in the same text, are removed; white space between words does not
@@ -205,7 +205,7 @@ def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(),
     Rows without id are left as they are and are no one's copy. Rows that repeat id
     and text are one document and are treated alike. An empty table gives no rows.
     """
-    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.pmod(F.xxhash64(F.col(text_col)), F.lit(1 << 15)).cast("long").alias("tag"), F.col(text_col).alias("text"), F.struct(*([F.col(c) for c in carry] if carry else [F.col(id_col).cast("long").alias("doc_id")])).alias("row"))
+    d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.pmod(F.xxhash64(F.col(text_col)), F.lit(1 << 15)).cast("long").alias("tag"), F.col(text_col).alias("text"), F.struct(*([F.col(c) for c in carry] if carry is not None else [F.col(id_col).cast("long").alias("doc_id")])).alias("row"))
     place = stored(d.where("doc_id is not null").select("doc_id", "tag", "text").mapInArrow(_places(cfg), "digest long, doc_id long, place long"), "chunks")
     shared = place.groupBy("digest").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1").select("digest", "first_doc")
     found = place.join(shared, "digest").groupBy("doc_id", F.shiftright("place", 48).alias("tag")).agg(F.collect_list(F.struct("place", "digest", "first_doc")).alias("found"))
@@ -219,13 +219,15 @@ def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(),
     spans = spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("lo", "hi", "before", "after")).alias("runs"))
     both = d.join(spans, ["doc_id", "tag"], "left").select("row", "text", "runs")
     made = T.StructType([both.schema["row"], *T._parse_datatype_string("text string, n_words long, removed_words long, n_spans long").fields])
-    return both.mapInArrow(_cut(cfg), made).select("row.*", "text", "n_words", "removed_words", "n_spans")
+    out = both.mapInArrow(_cut(cfg), made)
+    return out if carry is not None else out.select("row.doc_id", "text", "n_words", "removed_words", "n_spans")
 
 
 def clean_documents(docs: DataFrame, cfg: SubstringConfig = SubstringConfig()) -> DataFrame:
     """Documents with their repeated runs removed, in the columns of docs; those of which nothing is left go."""
     out = dedup_substrings(docs, cfg, carry=[c for c in docs.columns if c != "text"])
     out = out.where("n_spans = 0 or removed_words < n_words")
-    if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("n_spans") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(F.col("n_chars")))
-    return out.select(*docs.columns)
+    cols = {c: F.col("row")[c] for c in docs.columns if c != "text"}
+    if "n_chars" in cols:
+        cols["n_chars"] = F.when(F.col("n_spans") > 0, F.length("text").cast(docs.schema["n_chars"].dataType)).otherwise(cols["n_chars"])
+    return out.select(*[F.col("text") if c == "text" else cols[c].alias(c) for c in docs.columns])
