@@ -76,6 +76,7 @@ def _(spark, d):
     path = _path(spark, "source")
     compress(_p(spark, d)).write.parquet(path)
     spark.dataSource.register(LearnedPostingsSource)
+    spark.conf.set("spark.sql.python.filterPushdown.enabled", "true")
     return spark.read.format("learned_postings").option("path", path).load().where("list_id = '1-URGENT' and key >= 5000 and key <= 9000")
 
 
