@@ -68,6 +68,8 @@ def features(column: pa.Array, bits: int):
             if b > a:
                 shape.append(hash_shape(2, int(10 * loud[a:b].mean())))
                 shape.append(hash_shape(3, int(np.log2(b - a))))
+                # Bigrams of one token twice are one feature, by their share.
+                shape.append(hash_shape(4, int(10 * (h[a : b - 1] == h[a + 1 : b]).mean()) if b - a > 1 else 0))
             parts = [one[a:b], two[a : b - 1] if b > a else one[:0], np.array(shape, np.int64) & ((1 << bits) - 1)]
             yield lo + k, np.unique(np.concatenate(parts))
 
@@ -147,7 +149,15 @@ def fit(x: list[np.ndarray], labels: np.ndarray, cfg: QualityConfig = QualityCon
         ab = ab - np.clip(step, -5, 5)
         if np.abs(step).max() < 1e-8:
             break
-    return NbSvm(model.weights, bias, float(ab[0]), float(ab[1]))
+    # The margin that parts the calibration rows best, midway in its gap, is where the score meets the cut.
+    order = np.argsort(m, kind="stable")
+    ones = np.append(0, np.cumsum(t[order]))
+    right = np.arange(len(m) + 1) - ones + (ones[-1] - ones)  # zeros below and ones above each split
+    best = np.flatnonzero(right == right.max())
+    k = int(best[len(best) // 2])
+    at = float(m[order[0]] - 1 if k == 0 else m[order[-1]] + 1 if k == len(m) else (m[order[k - 1]] + m[order[k]]) / 2)
+    slope = max(float(ab[0]), 1e-3)
+    return NbSvm(model.weights, bias, slope, float(np.log(cfg.cut / (1 - cfg.cut))) - slope * at)
 
 
 def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig = QualityConfig(), id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> NbSvm:
