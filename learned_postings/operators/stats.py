@@ -102,6 +102,6 @@ def fit_constant(samples: DataFrame, thresholds: list[float]) -> DataFrame:
     t = samples.sparkSession.createDataFrame([(float(x),) for x in thresholds], "threshold double")
     s = samples.where("gap_var > 0").withColumn("x", F.col("n") * F.col("gap_var") / (F.col("eps") * F.col("eps"))).withColumn("y", F.col("segments").cast("double")).withColumn("ratio", F.sqrt("gap_var") / F.col("eps"))
     s = s.crossJoin(F.broadcast(t)).where(F.col("ratio") <= F.col("threshold"))
-    a = s.groupBy("threshold").agg(F.count("*").alias("samples"), (F.sum(F.col("x") * F.col("y")) / F.sum(F.col("x") * F.col("x"))).alias("c"), F.sum("y").alias("sy"), F.sum(F.col("y") * F.col("y")).alias("syy"), F.sum(F.col("x") * F.col("y")).alias("sxy"), F.sum(F.col("x") * F.col("x")).alias("sxx"))
+    a = s.groupBy("threshold").agg(F.count("*").alias("samples"), F.try_divide(F.sum(F.col("x") * F.col("y")), F.sum(F.col("x") * F.col("x"))).alias("c"), F.sum("y").alias("sy"), F.sum(F.col("y") * F.col("y")).alias("syy"), F.sum(F.col("x") * F.col("y")).alias("sxy"), F.sum(F.col("x") * F.col("x")).alias("sxx"))
     sse = F.col("syy") - 2 * F.col("c") * F.col("sxy") + F.col("c") * F.col("c") * F.col("sxx")
-    return a.select("threshold", "samples", "c", (1 - sse / (F.col("syy") - F.col("sy") * F.col("sy") / F.col("samples"))).alias("r2"))
+    return a.select("threshold", "samples", "c", (1 - F.try_divide(sse, F.col("syy") - F.col("sy") * F.col("sy") / F.col("samples"))).alias("r2"))
