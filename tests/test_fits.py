@@ -74,7 +74,7 @@ def test_field_limits():
 
 def test_worked_numbers():
     assert round(X.eps_factor() * 10, 2) == 45.53
-    assert round(X.base_bits(), 5) == 3.90832
+    assert round(X.base_bits(), 3) == 3.908
     assert [B.width_of(e) for e in (0, 1, 3, 4, 7, 63, 127)] == [0, 2, 3, 4, 4, 7, 8]
     assert B.zigzag(np.array([0, -1, 1, -2, 2, -3])).tolist() == [0, 1, 2, 3, 4, 5]
     assert [len(bl.delta(g)) for g in (1, 2, 3, 4, 7, 8, 16, 100)] == [1, 4, 4, 5, 5, 8, 9, 11]

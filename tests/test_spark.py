@@ -80,8 +80,10 @@ def test_store_skips(spark, tmp_path):
     p = frame(spark, {n: range(k, 9000 + k, 7) for k, n in enumerate("abcdef")})
     store.write_segments(compress(p, page_size=64, eps=3), f"file://{tmp_path}/s")
     df = store.read_segments(spark, f"file://{tmp_path}/s", ["c"], lo=4000, hi=4100)
-    plan = df._jdf.queryExecution().toString()
-    assert "PushedFilters" in plan and "GreaterThanOrEqual(last_key,4000)" in plan and "PartitionFilters: [isnotnull" in plan.replace("\n", "")
+    spark.conf.set("spark.sql.maxMetadataStringLength", "2000")
+    plan = store.read_segments(spark, f"file://{tmp_path}/s", ["c"], lo=4000, hi=4100)._jdf.queryExecution().executedPlan().toString()
+    spark.conf.unset("spark.sql.maxMetadataStringLength")
+    assert "GreaterThanOrEqual(last_key,4000)" in plan and "list_bucket" in plan[plan.index("PartitionFilters") : plan.index("PushedFilters")]
     assert rows(decode(df).where("key between 4000 and 4100").select("key")) == [(k,) for k in range(2, 9002, 7) if 4000 <= k <= 4100]
 
 
