@@ -24,7 +24,8 @@ from .textvec import space_table, span_hashes, word_bounds
 @dataclass(frozen=True)
 class HtmlConfig:
     run_tokens: int = 8  # shortest repeated run
-    least_pages: int = 4  # pages of a shard that must share a run
+    least_pages: int = 4  # pages of a shard that must share a run, where pages mark no main region
+    main_pages: int = 10  # the same for text of an article or main element
     main_share: float = 0.5  # share of a shard's pages, for text of an article or main element
     body_share: float = 0.2  # the same for pages that mark no main region
     shard_bytes: int = 6 << 20  # text of a shard, on average
@@ -164,8 +165,9 @@ def _clean(cfg: HtmlConfig):
         off = np.zeros(len(raw) + 1, np.int64)
         np.cumsum([len(t) for t in raw], out=off[1:])
         data = np.frombuffer(b"".join(raw), np.uint8)
-        share = np.where(group.column("marked").to_numpy(), cfg.main_share, cfg.body_share)
-        need = np.maximum(cfg.least_pages, np.floor(share * len(raw)) + 1)
+        marked = group.column("marked").to_numpy()
+        share = np.where(marked, cfg.main_share, cfg.body_share)
+        need = np.maximum(np.where(marked, cfg.main_pages, cfg.least_pages), np.floor(share * len(raw)) + 1)
         starts, ends, at, covered = repeated_runs(data, off, need, cfg.run_tokens)
         for k in np.unique(np.searchsorted(at, np.flatnonzero(covered), "right") - 1):
             keep = np.flatnonzero(~covered[at[k] : at[k + 1]]) + at[k]
