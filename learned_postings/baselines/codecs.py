@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.plafit import optimal
+from ..operators.stats import before
 from ..schemas import BASELINE
 
 BLOCK = 128
@@ -475,8 +476,8 @@ def get(name: str, postings: DataFrame | None = None) -> Codec:
 
 
 def gaps_of(postings: DataFrame) -> DataFrame:
-    before = F.lag("key", 1, -1).over(Window.partitionBy("list_id").orderBy("pos"))
-    return postings.select("list_id", "pos", "key", (F.col("key") - before).alias("gap"))
+    """(list_id, pos, key, gap) with gap = key + 1 at the first of a list."""
+    return before(postings).select("list_id", "pos", "key", (F.col("key") - F.coalesce("before", F.lit(-1).cast("long"))).alias("gap"))
 
 
 def encode(postings: DataFrame, codec: str | Codec) -> DataFrame:

@@ -31,17 +31,30 @@ def random_access(segments: DataFrame, probes: DataFrame) -> DataFrame:
     return hit.select("query_id", "list_id", "pos", (X.predict("pos", "dx", "dy", "x_lo", "y_lo") + F.element_at("residuals", (F.col("pos") - F.col("s") + 1).cast("int"))).alias("key"))
 
 
+def with_next(segments: DataFrame) -> DataFrame:
+    """Adds next_key, the first key of the list's next segment, by an equi-join on where that segment starts."""
+    n = segments.select("list_id", F.col("s").alias("__at"), F.col("first_key").alias("next_key"))
+    return segments.withColumn("__at", F.col("s") + F.col("n")).join(n, ["list_id", "__at"], "left").drop("__at")
+
+
 def locate(segments: DataFrame, candidates: DataFrame) -> DataFrame:
-    """Each candidate (query_id, list_id, key) with the first position of the last segment that begins at or below it.
+    """Each candidate (query_id, list_id, key) with the first position `at` of the last segment that begins at or below it.
 
-    An as-of join: descriptors and candidates of a list sorted together, the last descriptor
-    carried forward. A candidate below all keys gets the first segment.
+    An as-of join as an equi-join: a list's key range is cut into cells, one for
+    sixteen segments, so however its keys lie a list has no more rows than segments
+    and cells together, and a long list is many groups. A candidate below all keys
+    gets the first segment, one of an unknown list position 0.
     """
-    d = segments.select("list_id", F.col("first_key").alias("key"), F.col("s").alias("at"), F.lit(0).alias("kind"), F.lit(None).cast(candidates.schema["query_id"].dataType).alias("query_id"))
-    c = candidates.select("list_id", "key", F.lit(None).cast("long").alias("at"), F.lit(1).alias("kind"), "query_id")
-    w = Window.partitionBy("list_id").orderBy("key", "kind").rowsBetween(Window.unboundedPreceding, 0)
-    both = d.unionByName(c).withColumn("at", F.coalesce(F.last("at", ignorenulls=True).over(w), F.lit(0).cast("long")))
-    return both.where("kind = 1").select("query_id", "list_id", "key", "at")
+    seg = with_next(segments.select("list_id", "s", "n", "first_key", "last_key"))
+    ends = segments.groupBy("list_id").agg(F.min("first_key").alias("lo"), F.max("last_key").alias("hi"), F.ceil(F.count("*") / 16).alias("cells"))
+    ends = ends.select("list_id", "lo", "hi", (F.call_function("div", F.col("hi") - F.col("lo"), F.col("cells")) + 1).alias("width"))
+    cell = lambda k: F.call_function("div", k - F.col("lo"), F.col("width"))
+    seg = seg.join(ends, "list_id").withColumn("end", F.coalesce("next_key", F.col("hi") + 1))
+    seg = seg.select("list_id", F.col("s").alias("at"), "first_key", "end", F.explode(F.sequence(cell(F.col("first_key")), cell(F.col("end") - 1))).alias("cell")).alias("g")
+    c = candidates.join(ends, "list_id", "left").withColumn("k", F.least(F.greatest("key", "lo"), "hi"))
+    c = c.select("query_id", "list_id", "key", "k", cell(F.col("k")).alias("cell")).alias("c")
+    inside = (F.col("c.list_id") == F.col("g.list_id")) & (F.col("c.cell") == F.col("g.cell")) & (F.col("g.first_key") <= F.col("c.k")) & (F.col("c.k") < F.col("g.end"))
+    return c.join(seg, inside, "left").select("c.query_id", "c.list_id", "c.key", F.coalesce("g.at", F.lit(0).cast("long")).alias("at"))
 
 
 def next_geq(segments: DataFrame, candidates: DataFrame, metrics: bool = False) -> DataFrame:
@@ -49,8 +62,7 @@ def next_geq(segments: DataFrame, candidates: DataFrame, metrics: bool = False)
 
     One segment is decoded for a candidate; if it holds no such key, the first key of the next is the answer.
     """
-    nxt = F.lead("first_key").over(Window.partitionBy("list_id").orderBy("s"))
-    seg = segments.withColumn("next_key", nxt).withColumnRenamed("s", "at")
+    seg = with_next(segments).withColumnRenamed("s", "at")
     hit = locate(segments, candidates).withColumnRenamed("key", "cand").join(seg, ["list_id", "at"], "left").withColumnRenamed("at", "s")
     first = F.array_min(F.filter(_keys(), lambda k: k >= F.col("cand")))
     inside = F.when(F.col("cand") <= F.col("last_key"), first)

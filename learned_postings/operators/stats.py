@@ -14,9 +14,22 @@ from ..functions import exprs as X
 from . import plafit
 
 
+def before(postings: DataFrame, shard_bits: int = 20) -> DataFrame:
+    """Adds `before`, the key at the position before, null at a list's first.
+
+    Lists are taken in shards of 2^shard_bits positions, so a list of any length is
+    many groups; the key that leads into a shard comes from one row a shard.
+    """
+    p = postings.withColumn("__shard", F.shiftright("pos", shard_bits))
+    lead = p.groupBy("list_id", (F.col("__shard") + 1).alias("__shard")).agg(F.max("key").alias("__lead"))
+    w = Window.partitionBy("list_id", "__shard").orderBy("pos")
+    inside = p.withColumn("before", F.lag("key").over(w))
+    return inside.join(lead, ["list_id", "__shard"], "left").withColumn("before", F.coalesce("before", "__lead")).drop("__shard", "__lead")
+
+
 def gaps(postings: DataFrame) -> DataFrame:
     """(list_id, pos, key, gap); the first key of a list has none."""
-    return postings.select("list_id", "pos", "key", (F.col("key") - F.lag("key").over(Window.partitionBy("list_id").orderBy("pos"))).alias("gap"))
+    return before(postings).select("list_id", "pos", "key", (F.col("key") - F.col("before")).alias("gap"))
 
 
 def list_stats(postings: DataFrame, universe: int | None = None) -> DataFrame:

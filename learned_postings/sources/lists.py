@@ -25,11 +25,13 @@ def global_rank(df: DataFrame, order: list[str], name: str = "rank", partitions:
     return placed.join(F.broadcast(offsets.select("__part", "__off")), "__part").select(*cols, (F.col("__at") + F.col("__off")).alias(name))
 
 
-def build_postings(df: DataFrame, term: str | Column, key: str | Column) -> DataFrame:
-    """(list_id, pos, key) of distinct keys; positions by a window for each list."""
+def build_postings(df: DataFrame, term: str | Column, key: str | Column, long_lists: bool = False) -> DataFrame:
+    """(list_id, pos, key) of distinct keys; positions by a window for each list, or by one range sort where lists may be long."""
     t = F.col(term) if isinstance(term, str) else term
     k = F.col(key) if isinstance(key, str) else key
     p = df.select(t.cast("string").alias("list_id"), k.cast("long").alias("key")).where("list_id is not null and key is not null").distinct()
+    if long_lists:
+        return with_positions(p)
     return p.select("list_id", (F.row_number().over(Window.partitionBy("list_id").orderBy("key")) - 1).cast("long").alias("pos"), "key")
 
 
