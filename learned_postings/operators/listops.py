@@ -12,6 +12,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions import exprs as X
+from ..plans.storage import stored
 from .codec import decode
 
 POS_CELL = 4096
@@ -160,7 +161,8 @@ def intersect_many(segments: DataFrame, workload: DataFrame, window_passes: int
             kept = cand.select("query_id", "key").join(_keys_of(segments, ask), ["query_id", "key"], "left_semi")
         else:
             kept = next_geq(segments, cand).where("candidate = key").select("query_id", "key")
-        alive = done.unionByName(kept)
+        # Survivors feed two branches of the next stage: written once, not computed twice at every rank.
+        alive = done.unionByName(kept) if r == top else stored(done.unionByName(kept), "survivors")
     return alive.join(whole, "query_id").select("query_id", "key")
 
 
