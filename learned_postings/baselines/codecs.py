@@ -17,6 +17,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..operators.plafit import optimal
+from ..operators.runs import map_groups
 from ..operators.stats import before
 from ..schemas import BASELINE
 
@@ -485,7 +486,6 @@ def encode(postings: DataFrame, codec: str | Codec) -> DataFrame:
     c = get(codec, postings) if isinstance(codec, str) else codec
 
     def run(group: pa.Table) -> pa.Table:
-        group = group.sort_by("pos")
         gap, key, first = group.column("gap").to_pylist(), group.column("key").to_pylist(), group.column("pos")[0].as_py() // BLOCK
         rows = []
         for k in range(0, len(gap), BLOCK):
@@ -496,7 +496,7 @@ def encode(postings: DataFrame, codec: str | Codec) -> DataFrame:
         types = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.int64()]
         return pa.table([pa.repeat(group.column("list_id")[0], len(rows)), *[pa.array(x, t) for x, t in zip(cols, types)]], names=[x.split()[0] for x in BASELINE.split(", ")])
 
-    return gaps_of(postings).withColumn("shard", F.shiftright("pos", 16)).groupBy("list_id", "shard").applyInArrow(run, BASELINE)
+    return map_groups(gaps_of(postings).withColumn("shard", F.shiftright("pos", 16)), ["list_id", "shard"], "pos", run, BASELINE)
 
 
 def decode(encoded: DataFrame, codec: str | Codec) -> DataFrame:

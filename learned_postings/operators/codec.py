@@ -20,6 +20,7 @@ from ..schemas import PACKED, RG_BLOCKS, SEGMENTS
 from . import bitpack as B
 from .partition import PageSums, cuts_for
 from .plafit import FITTERS, NARROW, WIDE64, predict, predict_incremental
+from .runs import map_groups
 
 
 @dataclass(frozen=True)
@@ -120,7 +121,6 @@ _SEG = pa.struct([("s", pa.int64()), ("n", pa.int32()), ("dx", pa.int64()), ("dy
 
 def _compress_group(o: Options):
     def run(group: pa.Table) -> pa.Table:
-        group = group.sort_by("pos")
         name = group.column("list_id")[0]
         keys, pos0 = group.column("key").to_numpy(), group.column("pos")[0].as_py()
         shard = pos0 // o.shard_keys
@@ -171,7 +171,7 @@ def compress(postings: DataFrame, o: Options = Options(), **options) -> DataFram
         o = Options(**{**o.__dict__, **options})
     schema = RG_BLOCKS if o.codec == "lpc_rg" else PACKED if o.residual_layout == "packed" else SEGMENTS
     p = postings.select("list_id", "pos", "key", F.floor(F.col("pos") / o.shard_keys).alias("shard"))
-    return p.groupBy("list_id", "shard").applyInArrow(_compress_group(o), schema)
+    return map_groups(p, ["list_id", "shard"], "pos", _compress_group(o), schema)
 
 
 def size_bits(compressed: DataFrame, o: Options = Options()) -> DataFrame:

@@ -38,33 +38,45 @@ def with_next(segments: DataFrame) -> DataFrame:
     return segments.withColumn("__at", F.col("s") + F.col("n")).join(n, ["list_id", "__at"], "left").drop("__at")
 
 
-def locate(segments: DataFrame, candidates: DataFrame) -> DataFrame:
-    """Each candidate (query_id, list_id, key) with the first position `at` of the last segment that begins at or below it.
+def descriptor_index(segments: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Where a key is to be looked for, without residuals: (segments by cell, ranges of lists), both written.
 
-    An as-of join as an equi-join: a list's key range is cut into cells, one for
-    sixteen segments, so however its keys lie a list has no more rows than segments
-    and cells together, and a long list is many groups. A candidate below all keys
-    gets the first segment, one of an unknown list position 0.
+    A list's key range is cut into cells, one for sixteen segments, so however its
+    keys lie a list has no more rows than segments and cells together, and a long
+    list is many groups.
     """
-    seg = with_next(segments.select("list_id", "s", "n", "first_key", "last_key"))
-    ends = segments.groupBy("list_id").agg(F.min("first_key").alias("lo"), F.max("last_key").alias("hi"), F.ceil(F.count("*") / 16).alias("cells"))
-    ends = ends.select("list_id", "lo", "hi", (F.call_function("div", F.col("hi") - F.col("lo"), F.col("cells")) + 1).alias("width"))
-    cell = lambda k: F.call_function("div", k - F.col("lo"), F.col("width"))
-    seg = seg.join(ends, "list_id").withColumn("end", F.coalesce("next_key", F.col("hi") + 1))
-    seg = seg.select("list_id", F.col("s").alias("at"), "first_key", "end", F.explode(F.sequence(cell(F.col("first_key")), cell(F.col("end") - 1))).alias("cell")).alias("g")
+    d = stored(segments.select("list_id", "s", "n", "first_key", "last_key"), "descriptors")
+    ends = d.groupBy("list_id").agg(F.min("first_key").alias("lo"), F.max("last_key").alias("hi"), F.ceil(F.count("*") / 16).alias("cells"))
+    ends = stored(ends.select("list_id", "lo", "hi", (F.call_function("div", F.col("hi") - F.col("lo"), F.col("cells")) + 1).alias("width")), "ranges")
+    seg = with_next(d).join(ends, "list_id").withColumn("end", F.coalesce("next_key", F.col("hi") + 1))
+    cells = F.explode(F.sequence(_cell(F.col("first_key")), _cell(F.col("end") - 1))).alias("cell")
+    return stored(seg.select("list_id", F.col("s").alias("at"), "first_key", "end", "next_key", cells), "cells"), ends
+
+
+def _cell(k: Column) -> Column:
+    return F.call_function("div", k - F.col("lo"), F.col("width"))
+
+
+def locate(segments: DataFrame, candidates: DataFrame, index: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
+    """Each candidate (query_id, list_id, key) with `at`, the first position of the last segment that begins at or below it, and next_key.
+
+    An as-of join as an equi-join on cells. A candidate below all keys gets the
+    first segment, one of an unknown list position 0.
+    """
+    seg, ends = index or descriptor_index(segments)
     c = candidates.join(ends, "list_id", "left").withColumn("k", F.least(F.greatest("key", "lo"), "hi"))
-    c = c.select("query_id", "list_id", "key", "k", cell(F.col("k")).alias("cell")).alias("c")
+    c = c.select("query_id", "list_id", "key", "k", _cell(F.col("k")).alias("cell")).alias("c")
+    g = seg.alias("g")
     inside = (F.col("c.list_id") == F.col("g.list_id")) & (F.col("c.cell") == F.col("g.cell")) & (F.col("g.first_key") <= F.col("c.k")) & (F.col("c.k") < F.col("g.end"))
-    return c.join(seg, inside, "left").select("c.query_id", "c.list_id", "c.key", F.coalesce("g.at", F.lit(0).cast("long")).alias("at"))
+    return c.join(g, inside, "left").select("c.query_id", "c.list_id", "c.key", F.coalesce("g.at", F.lit(0).cast("long")).alias("at"), "g.next_key")
 
 
-def next_geq(segments: DataFrame, candidates: DataFrame, metrics: bool = False) -> DataFrame:
+def next_geq(segments: DataFrame, candidates: DataFrame, metrics: bool = False, index: tuple[DataFrame, DataFrame] | None = None) -> DataFrame:
     """(query_id, list_id, candidate, key): the least key of the list at or above the candidate, null past its end.
 
     One segment is decoded for a candidate; if it holds no such key, the first key of the next is the answer.
     """
-    seg = with_next(segments).withColumnRenamed("s", "at")
-    hit = locate(segments, candidates).withColumnRenamed("key", "cand").join(seg, ["list_id", "at"], "left").withColumnRenamed("at", "s")
+    hit = locate(segments, candidates, index).withColumnRenamed("key", "cand").join(segments.withColumnRenamed("s", "at"), ["list_id", "at"], "left").withColumnRenamed("at", "s")
     first = F.array_min(F.filter(_keys(), lambda k: k >= F.col("cand")))
     inside = F.when(F.col("cand") <= F.col("last_key"), first)
     out = hit.select("query_id", "list_id", F.col("cand").alias("candidate"), F.coalesce(inside, "next_key").alias("key"), F.when(F.col("cand") <= F.col("last_key"), F.col("n")).otherwise(0).alias("keys_decoded"))
@@ -149,6 +161,7 @@ def intersect_many(segments: DataFrame, workload: DataFrame, window_passes: int
     have = t.groupBy("query_id").agg(F.max("rank").alias("have"), F.max("terms").alias("terms"))
     # A term without a list empties its query.
     whole = have.where("have = terms").select("query_id", "terms")
+    index = descriptor_index(segments) if top > window_passes + 1 or impl == "join" and top > 2 else None
     alive = _keys_of(segments, at(1).select("query_id", "list_id"))
     for r in range(2, top + 1):
         ask = at(r).select("query_id", "list_id")
@@ -160,7 +173,7 @@ def intersect_many(segments: DataFrame, workload: DataFrame, window_passes: int
         elif r - 1 <= window_passes:
             kept = cand.select("query_id", "key").join(_keys_of(segments, ask), ["query_id", "key"], "left_semi")
         else:
-            kept = next_geq(segments, cand).where("candidate = key").select("query_id", "key")
+            kept = next_geq(segments, cand, index=index).where("candidate = key").select("query_id", "key")
         # Survivors feed two branches of the next stage: written once, not computed twice at every rank.
         alive = done.unionByName(kept) if r == top else stored(done.unionByName(kept), "survivors")
     return alive.join(whole, "query_id").select("query_id", "key")

@@ -51,7 +51,7 @@ def compact(segments: DataFrame, ops: DataFrame, fitter: str = "optimal", defaul
     eps = hit.groupBy("list_id").agg(F.max("eps").alias("eps"))
     fresh = old.join(held.select("list_id", "key"), ["list_id", "key"], "left_anti").unionByName(held.where("op = 'ins'").select("list_id", "key"))
     # The touched segment of each key bounds its group: new keys fall between untouched neighbours.
-    base = locate(segments, fresh.withColumn("query_id", F.lit("x"))).withColumnRenamed("at", "s").drop("query_id").join(eps, "list_id", "left")
+    base = locate(segments, fresh.withColumn("query_id", F.lit("x"))).withColumnRenamed("at", "s").drop("query_id", "next_key").join(eps, "list_id", "left")
     fit = plafit.FITTERS[fitter]
 
     def refit(pdf: pd.DataFrame) -> pd.DataFrame:
