@@ -221,7 +221,8 @@ def keep_one(docs: DataFrame, cfg: MinHashConfig = MinHashConfig()) -> DataFrame
     Of rows that repeat an id one stays; rows without id stay.
     """
     found = stored(near_duplicates(docs, cfg).select("doc_id", "kept"), "kept")
-    keep = found.where("kept").select(F.col("doc_id").alias("__id")).distinct()
+    # The ids that stay grow with the corpus: never a broadcast, at any size.
+    keep = found.where("kept").select(F.col("doc_id").alias("__id")).distinct().hint("merge")
     out = docs.join(keep, docs["doc_id"].eqNullSafe(F.col("__id")), "left_semi")
     rows, ids = found.where("doc_id is not null").agg(F.count("*"), F.countDistinct("doc_id")).first()
     if rows == ids:
