@@ -110,7 +110,8 @@ def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig
     found = phrase_matches(docs, phrases, small, id_col, text_col)
     found = found.groupBy("doc_id", "h").agg(F.collect_set(F.struct("start", "len", "wid", "words")).alias("found"))
     d = _keyed(docs, id_col, text_col).alias("d")
-    both = d.join(found.alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.doc_id")) & (F.col("d.h") == F.col("f.h")), "left")
+    # What was found grows with the corpus, so it is joined by shuffle at any size.
+    both = d.join(found.hint("merge").alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.doc_id")) & (F.col("d.h") == F.col("f.h")), "left")
     both = both.select("d.doc_id", "d.h", words(F.col("d.text")).alias("ws"), F.coalesce("f.found", F.array()).alias("found"))
     same = F.filter("found", lambda c: F.slice(F.col("ws"), c["start"] + 1, c["len"]) == c["words"])
     both = both.select("doc_id", "h", F.size("ws").cast("long").alias("n_words"), same.alias("m"))
