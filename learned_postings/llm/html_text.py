@@ -17,7 +17,6 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import stored
 from .textvec import space_table, span_hashes, word_bounds
 
 
@@ -147,13 +146,13 @@ def repeated_runs(data: np.ndarray, off: np.ndarray, need: np.ndarray, tokens: i
 
 
 def _parse(batches):
-    schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("marked", pa.bool_()), ("size", pa.int64())])
+    schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("marked", pa.bool_())])
     for b in batches:
         for lo in range(0, b.num_rows, 500):
             part = b.slice(lo, 500)
             got = [main_text(x or "") for x in part.column(2).to_pylist()]
             text = [t for t, _ in got]
-            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1).cast(pa.string()), pa.array(text, pa.string()), pa.array([m for _, m in got], pa.bool_()), pa.array([len(t) for t in text], pa.int64())], schema=schema)
+            yield pa.RecordBatch.from_arrays([part.column(0), part.column(1).cast(pa.string()), pa.array(text, pa.string()), pa.array([m for _, m in got], pa.bool_())], schema=schema)
 
 
 def _clean(cfg: HtmlConfig):
@@ -184,9 +183,11 @@ def extract(pages: DataFrame, cfg: HtmlConfig = HtmlConfig()) -> DataFrame:
     or without url, form one host. Rows that repeat an id stay apart and count as
     pages of their own. An empty table gives no rows; other columns are not read.
     """
-    p = pages.select(F.col("page_id").cast("long").alias("page_id"), "url", "html").mapInArrow(_parse, "page_id long, url string, text string, marked boolean, size long")
-    p = stored(p.withColumn("host", F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), "^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))), "blocks")
-    # Shards of a host: its size decides their number, so a host of any size is dealt in bounded groups.
-    sizes = p.groupBy("host").agg(F.ceil(F.sum("size") / cfg.shard_bytes).cast("int").alias("shards"))
-    p = p.join(sizes, "host").withColumn("shard", F.pmod(F.xxhash64("page_id", "text"), F.greatest("shards", F.lit(1))))
+    pages = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce("html", F.lit("")).alias("html"))
+    host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), "^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))
+    # A host's bytes decide its number of shards, so a host of any size is dealt in bounded groups. Only hosts of
+    # more than one shard are listed: a row for each shard_bytes of input at most.
+    sizes = pages.groupBy(host.alias("host")).agg(F.ceil(F.sum(F.octet_length("html")) / cfg.shard_bytes).cast("int").alias("shards")).where("shards > 1")
+    p = pages.mapInArrow(_parse, "page_id long, url string, text string, marked boolean").withColumn("host", host)
+    p = p.join(sizes, "host", "left").withColumn("shard", F.pmod(F.xxhash64("page_id", "text"), F.coalesce("shards", F.lit(1))))
     return p.groupBy("host", "shard").applyInArrow(_clean(cfg), "page_id long, url string, text string, n_chars long")
