@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import stored
 from .textvec import space_table, span_hashes, word_bounds
 
 
@@ -27,7 +28,8 @@ class HtmlConfig:
     main_pages: int = 10  # the same for text of an article or main element
     main_share: float = 0.5  # share of a shard's pages, for text of an article or main element
     body_share: float = 0.2  # the same for pages that mark no main region
-    shard_bytes: int = 6 << 20  # text of a shard, on average
+    shard_bytes: int = 6 << 20  # html of a shard, on average
+    broadcast_hosts: int = 100_000  # most hosts of several shards, counted, that are sent to every task
 
 
 #: Elements whose content is never main text, and names in class, id or role that say the same.
@@ -189,5 +191,7 @@ def extract(pages: DataFrame, cfg: HtmlConfig = HtmlConfig()) -> DataFrame:
     # more than one shard are listed: a row for each shard_bytes of input at most.
     sizes = pages.groupBy(host.alias("host")).agg(F.ceil(F.sum(F.octet_length("html")) / cfg.shard_bytes).cast("int").alias("shards")).where("shards > 1")
     p = pages.mapInArrow(_parse, "page_id long, url string, text string, marked boolean").withColumn("host", host)
-    p = p.join(sizes, "host", "left").withColumn("shard", F.pmod(F.xxhash64("page_id", "text"), F.coalesce("shards", F.lit(1))))
-    return p.groupBy("host", "shard").applyInArrow(_clean(cfg), "page_id long, url string, text string, n_chars long")
+    sizes = stored(sizes, "hosts")
+    p = p.join(F.broadcast(sizes) if sizes.count() <= cfg.broadcast_hosts else sizes, "host", "left").withColumn("shard", F.pmod(F.xxhash64("page_id", "text"), F.coalesce("shards", F.lit(1))))
+    # Dealt by both, or all shards of a host would be one task's.
+    return p.repartition("host", "shard").groupBy("host", "shard").applyInArrow(_clean(cfg), "page_id long, url string, text string, n_chars long")
