@@ -31,6 +31,7 @@ for _f in ("prio_orders", "supp_orders", "month_orders", "type_events", "user_ev
     query(f"s1_postings_{_f}", family_cte(_f) + " select * from p")(lambda spark, d, f=_f: family(spark, d, f))
 
 query("s2_invert_text", family_cte("doc_terms") + " select * from p")(lambda spark, d: family(spark, d, "doc_terms"))
+query("s2_invert_text_all", family_cte("doc_terms_all") + " select * from p")(lambda spark, d: family(spark, d, "doc_terms_all"))
 
 
 @query("s3_ids_by_url", "select page_id, url, row_number() over (order by url, page_id) - 1 as doc from pages")
@@ -43,6 +44,11 @@ def _(spark, d):
     return family(spark, d, "page_terms")
 
 
+@query("s3_page_terms_all", family_cte("page_terms_all") + " select * from p")
+def _(spark, d):
+    return family(spark, d, "page_terms_all")
+
+
 @query("s4_positions_by_range", family_cte("supp_orders") + " select * from p")
 def _(spark, d):
     return with_positions(family_keys(spark, d, "supp_orders"))
@@ -255,6 +261,8 @@ for _name, _o, _fam in (
     ("e8_decode_lpc", Options(), "supp_orders"),
     ("e8_decode_lpc_text", Options(page_size=64), "doc_terms"),
     ("e8_decode_lpc_pages", Options(), "page_terms"),
+    ("e8_decode_lpc_text_all", Options(page_size=64), "doc_terms_all"),
+    ("e8_decode_lpc_pages_all", Options(), "page_terms_all"),
     ("e8_decode_lpc_short", Options(), "cust_orders"),
     ("e8_decode_lpc_rowpos", Options(), "rowpos_flag"),
     ("e8_decode_lpc_wide_keys", Options(key_bits=64), "ts_events"),

@@ -114,7 +114,8 @@ def _vocabulary(spark, d) -> DataFrame:
     return table(spark, d, "benchmark").select(F.explode(F.regexp_extract_all(F.lower("text"), F.lit("[a-z]+"), F.lit(0))).alias("list_id")).distinct()
 
 
-query("o14_semi_join", family_cte("doc_terms") + f", {_VOC} select distinct list_id from p where list_id in (select list_id from v)")(lambda spark, d: _p(spark, d, "doc_terms").join(_vocabulary(spark, d), "list_id", "left_semi").select("list_id").distinct())
+for _all, _f in (("", "doc_terms"), ("_all", "doc_terms_all")):
+    query(f"o14_semi_join{_all}", family_cte(_f) + f", {_VOC} select distinct list_id from p where list_id in (select list_id from v)")(lambda spark, d, f=_f: _p(spark, d, f).join(_vocabulary(spark, d), "list_id", "left_semi").select("list_id").distinct())
 query("o15_anti_join", family_cte("month_orders") + " select key from p where list_id = '1995-03' and key not in (select key from p where list_id = '1995-04')")(lambda spark, d: (lambda a, b: a.join(b, "key", "left_anti").select("key"))(*_ab(spark, d)))
 query("o16_cross_join", family_cte("prio_orders") + f", {_LEN} select list_id, n, e as eps from n, (values (31), (63), (127)) v(e)")(lambda spark, d: _lengths(_p(spark, d)).crossJoin(F.broadcast(spark.createDataFrame([(31,), (63,), (127,)], "eps int"))))
 _SP = "with t as (select s_suppkey::varchar as codec, s_acctbal as space, s_nationkey::double as time from supplier)"
@@ -202,22 +203,26 @@ query("o34_regression", family_cte("prio_orders") + " select list_id, round(regr
 
 # --- windows ---
 
-_DF = family_cte("doc_terms") + ", n as (select list_id, count(*) as n, substr(list_id, 1, 1) as g from p group by 1)"
+_N = ", n as (select list_id, count(*) as n, substr(list_id, 1, 1) as g from p group by 1)"
+_DF, _DF_ALL = family_cte("doc_terms") + _N, family_cte("doc_terms_all") + _N
 
 
-def _df(spark, d) -> DataFrame:
-    return _lengths(_p(spark, d, "doc_terms")).withColumn("g", F.substring("list_id", 1, 1))
+def _df(spark, d, f: str = "doc_terms") -> DataFrame:
+    return _lengths(_p(spark, d, f)).withColumn("g", F.substring("list_id", 1, 1))
 
 
-query("o35_ranking_windows", _DF + " select list_id, row_number() over (partition by g order by n desc, list_id) as rn, rank() over (partition by g order by n desc) as rk, dense_rank() over (partition by g order by n desc) as dr from n")(lambda spark, d: _df(spark, d).select("list_id", F.row_number().over(_by_group("list_id")).alias("rn"), F.rank().over(_by_group()).alias("rk"), F.dense_rank().over(_by_group()).alias("dr")))
-query("o36_distribution_windows", _DF + " select list_id, ntile(4) over (partition by g order by n desc, list_id) as nt, round(percent_rank() over (partition by g order by n desc), 6) as pr, round(cume_dist() over (partition by g order by n desc), 6) as cd from n")(lambda spark, d: _df(spark, d).select("list_id", F.ntile(4).over(_by_group("list_id")).alias("nt"), F.round(F.percent_rank().over(_by_group()), 6).alias("pr"), F.round(F.cume_dist().over(_by_group()), 6).alias("cd")))
+for _all, _sql, _f in (("", _DF, "doc_terms"), ("_all", _DF_ALL, "doc_terms_all")):
+    query(f"o35_ranking_windows{_all}", _sql + " select list_id, row_number() over (partition by g order by n desc, list_id) as rn, rank() over (partition by g order by n desc) as rk, dense_rank() over (partition by g order by n desc) as dr from n")(lambda spark, d, f=_f: _df(spark, d, f).select("list_id", F.row_number().over(_by_group("list_id")).alias("rn"), F.rank().over(_by_group()).alias("rk"), F.dense_rank().over(_by_group()).alias("dr")))
+for _all, _sql, _f in (("", _DF, "doc_terms"), ("_all", _DF_ALL, "doc_terms_all")):
+    query(f"o36_distribution_windows{_all}", _sql + " select list_id, ntile(4) over (partition by g order by n desc, list_id) as nt, round(percent_rank() over (partition by g order by n desc), 6) as pr, round(cume_dist() over (partition by g order by n desc), 6) as cd from n")(lambda spark, d, f=_f: _df(spark, d, f).select("list_id", F.ntile(4).over(_by_group("list_id")).alias("nt"), F.round(F.percent_rank().over(_by_group()), 6).alias("pr"), F.round(F.cume_dist().over(_by_group()), 6).alias("cd")))
 query("o37_offset_windows", family_cte("type_events") + " select list_id, pos, lag(key, 2) over w as two_before, lead(key) over w as after from p window w as (partition by list_id order by pos)")(lambda spark, d: _p(spark, d, "type_events").select("list_id", "pos", F.lag("key", 2).over(_by_pos()).alias("two_before"), F.lead("key").over(_by_pos()).alias("after")))
 query("o38_value_windows", family_cte("type_events") + " select list_id, pos, first_value(key) over w as f, last_value(key) over w as l, nth_value(key, 3) over w as t from p window w as (partition by list_id, pos // 64 order by pos rows between unbounded preceding and unbounded following)")(lambda spark, d: _p(spark, d, "type_events").select("list_id", "pos", F.first("key").over(_by_page()).alias("f"), F.last("key").over(_by_page()).alias("l"), F.nth_value("key", 3).over(_by_page()).alias("t")))
 query("o39_rows_frame", family_cte("type_events") + ", g as (select *, key - lag(key) over (partition by list_id order by pos) as gap from p) select list_id, pos, round(avg(gap) over (partition by list_id order by pos rows between 31 preceding and current row), 6) as mean from g")(lambda spark, d: stats.gaps(_p(spark, d, "type_events")).select("list_id", "pos", F.round(F.avg("gap").over(_by_pos().rowsBetween(-31, 0)), 6).alias("mean")))
 query("o40_range_frame", family_cte("type_events") + " select list_id, key, count(*) over (partition by list_id order by key range between 1000 preceding and current row) as near from p")(lambda spark, d: _p(spark, d, "type_events").select("list_id", "key", F.count("*").over(Window.partitionBy("list_id").orderBy("key").rangeBetween(-1000, 0)).alias("near")))
 query("o41_islands", family_cte("zoned_orders") + ", i as (select list_id, key - pos as g, count(*) as n, min(key) as lo from p group by 1, 2) select list_id, lo, n from i where n >= 5")(lambda spark, d: _p(spark, d, "zoned_orders").groupBy("list_id", (F.col("key") - F.col("pos")).alias("g")).agg(F.min("key").alias("lo"), F.count("*").alias("n")).where("n >= 5").select("list_id", "lo", "n"))
 query("o42_top_with_offset", _DF + " select list_id, n from n order by n desc, list_id limit 20 offset 5")(lambda spark, d: _df(spark, d).orderBy(F.desc("n"), "list_id").offset(5).limit(20).select("list_id", "n"))
-query("o43_top_per_group", _DF + " select g, list_id, n from n qualify row_number() over (partition by g order by n desc, list_id) <= 3")(lambda spark, d: _df(spark, d).withColumn("rn", F.row_number().over(_by_group("list_id"))).where("rn <= 3").select("g", "list_id", "n"))
+for _all, _sql, _f in (("", _DF, "doc_terms"), ("_all", _DF_ALL, "doc_terms_all")):
+    query(f"o43_top_per_group{_all}", _sql + " select g, list_id, n from n qualify row_number() over (partition by g order by n desc, list_id) <= 3")(lambda spark, d, f=_f: _df(spark, d, f).withColumn("rn", F.row_number().over(_by_group("list_id"))).where("rn <= 3").select("g", "list_id", "n"))
 
 # --- sets ---
 

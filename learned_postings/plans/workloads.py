@@ -38,7 +38,7 @@ def _(spark, d):
 @query("w2_corpus_statistics")
 def _(spark, d):
     out = []
-    for f in ("doc_terms", "page_terms", "supp_orders"):
+    for f in ("doc_terms", "page_terms", "doc_terms_all", "page_terms_all", "supp_orders"):
         p = stored(family(spark, d, f), "postings")
         v = stats.hardness(p, [31, 63, 127]).agg(*[F.max(F.when(F.col("eps") == e, F.col("v"))).alias(f"v_{e}") for e in (31, 63, 127)])
         out.append(stats.corpus_stats(p).withColumn("corpus", F.lit(f)).crossJoin(F.broadcast(v)))

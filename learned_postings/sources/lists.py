@@ -70,6 +70,8 @@ FAMILY_SQL = {
     "ts_events": "select distinct event_type as list_id, epoch_us(ts) as key from events",
     "doc_terms": "select list_id, key from (select distinct doc_id as key, unnest(regexp_extract_all(lower(text), '[a-z]+')) as list_id from documents) qualify count(*) over (partition by list_id) >= 64",
     "page_terms": "select list_id, key from (select distinct doc as key, unnest(regexp_extract_all(lower(html), '[a-z]+')) as list_id from (select html, row_number() over (order by url, page_id) - 1 as doc from pages)) qualify count(*) over (partition by list_id) >= 64",
+    "doc_terms_all": "select distinct doc_id as key, unnest(regexp_extract_all(lower(text), '[a-z]+')) as list_id from documents",
+    "page_terms_all": "select distinct doc as key, unnest(regexp_extract_all(lower(html), '[a-z]+')) as list_id from (select html, row_number() over (order by url, page_id) - 1 as doc from pages)",
     "zoned_orders": "select 'zoned' as list_id, o_orderkey as key from orders, (select count(*) // 5 as z from orders) where (o_orderkey // z) % 3 = 0 or ((o_orderkey // z) % 3 = 1 and o_totalprice < 60000) or ((o_orderkey // z) % 3 = 2 and o_totalprice < 8000)",
     "uniform": "select 'uniform' as list_id, key from (select distinct cast('0x' || substr(md5(cast(i as varchar)), 1, 8) as bigint) as key from range(20000) t(i))",
 }
@@ -95,11 +97,12 @@ def family_keys(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         return r("events").select(F.col({"type_events": "event_type", "user_events": "user_id"}[name]).cast("string").alias("list_id"), F.col("event_id").alias("key"))
     if name == "ts_events":
         return r("events").select(F.col("event_type").alias("list_id"), F.unix_micros(F.to_utc_timestamp(F.col("ts").cast("timestamp"), F.current_timezone()) if spark.conf.get("spark.sql.session.timeZone") != "UTC" else F.col("ts").cast("timestamp")).alias("key"))
-    if name == "doc_terms":
-        return invert_text(r("documents"), "doc_id", "text", min_df=64).select("list_id", "key")
-    if name == "page_terms":
+    # doc_terms and page_terms are the measures' cut at 64 documents; the families of all terms have every posting.
+    if name in ("doc_terms", "doc_terms_all"):
+        return invert_text(r("documents"), "doc_id", "text", min_df=64 if name == "doc_terms" else 1).select("list_id", "key")
+    if name in ("page_terms", "page_terms_all"):
         ids = assign_ids_by_url(r("pages").select("url", "page_id")).select("page_id", "doc")
-        return invert_text(r("pages").select("page_id", "html").join(ids, "page_id"), "doc", "html", min_df=64).select("list_id", "key")
+        return invert_text(r("pages").select("page_id", "html").join(ids, "page_id"), "doc", "html", min_df=64 if name == "page_terms" else 1).select("list_id", "key")
     if name == "zoned_orders":
         o = r("orders")
         zone = F.call_function("div", F.col("o_orderkey"), F.col("z")) % 3
