@@ -10,6 +10,7 @@ from __future__ import annotations
 
 import html
 import re
+from collections import Counter
 from dataclasses import dataclass
 
 import numpy as np
@@ -51,30 +52,67 @@ _TAG = re.compile(
     re.S | re.I,
 )
 _MARK = re.compile(r"""\b(?:class|id|role)\s*=\s*("[^"]*"|'[^']*'|[^\s"'>]+)""", re.I)
-_NAME = re.compile(r"[a-z]+")
+#: Elements that an end tag does not reach across, and those that have their own.
+CELLS = frozenset("table td th caption".split())
+FENCE = dict.fromkeys("td th tr thead tbody tfoot caption".split(), frozenset(["table"])) | {"table": frozenset(), "html": frozenset(), "body": frozenset(), "li": CELLS | {"ul", "ol"}, "dt": CELLS | {"dl"}, "dd": CELLS | {"dl"}}
+#: Start tags that close an open element whose end tag may be left out: which elements, and where the search ends.
+CLOSES = {
+    **dict.fromkeys("address article aside blockquote details div dl fieldset figcaption figure footer form h1 h2 h3 h4 h5 h6 header hr main nav ol p pre section table ul".split(), (("p",), CELLS | {"button", "object"})),
+    "li": (("li",), CELLS | {"ul", "ol"}),
+    **dict.fromkeys(("dt", "dd"), (("dt", "dd"), CELLS | {"dl"})),
+    **dict.fromkeys(("td", "th"), (("td", "th"), frozenset(("table", "tr")))),
+    "tr": (("tr",), frozenset(["table"])),
+    **dict.fromkeys(("thead", "tbody", "tfoot"), (("thead", "tbody", "tfoot"), frozenset(["table"]))),
+}
 
 
 def _said(attributes: str) -> bool:
+    """Whether a whole token of class, id or role is such a name, or is made of nothing else, as cookie-notice is."""
     for m in _MARK.findall(attributes):
         for token in m.lower().strip("\"'").split():
-            parts = _NAME.findall(token)
-            if token in SAID or (parts and (parts[0] in SAID or parts[-1] in SAID)):
+            if token in SAID or (all(x in SAID for x in token.replace("_", "-").split("-"))):
                 return True
     return False
 
 
+def _above(names: list[str], wanted, fence) -> int:
+    """Place of the innermost open element with a wanted name, -1 if a fence or the root comes first."""
+    for k in range(len(names) - 1, -1, -1):
+        if names[k] in wanted:
+            return k
+        if names[k] in fence:
+            return -1
+    return -1
+
+
 def main_text(page: str) -> tuple[str, bool]:
-    """Text of the page's main region with single spaces, and whether an element marked it."""
+    """Text of the page's main region with single spaces, and whether an element marked it.
+
+    Outside of an article, nothing that holds an article or main is dropped: the scan
+    goes back to the dropped element as soon as one opens in it.
+    """
     every, marked = [], []  # text outside and inside of article or main
-    drop, depth = "", 0  # element being dropped and its open namesakes
+    names, places, opened = [], [], Counter()  # open elements, their tags, and how many of a name
+    drop, back = -1, None  # depth of the element being dropped, and where to go back to
+    holds = set()  # tags that are not dropped
     inside = {"article": 0, "main": 0}
-    at = 0
+    at = k = 0
+    tags = list(_TAG.finditer(page))
 
     def put(s: str):
-        if not depth and s:
+        if drop < 0 and s:
             (marked if inside["article"] or inside["main"] else every).append(s)
 
-    for m in _TAG.finditer(page):
+    def close(to: int):
+        nonlocal drop
+        opened.subtract(names[to:])
+        del names[to:], places[to:]
+        if to <= drop:
+            drop = -1
+
+    while k < len(tags):
+        m = tags[k]
+        k += 1
         if m.start() > at:
             put(page[at : m.start()])
         at = m.end()
@@ -83,24 +121,47 @@ def main_text(page: str) -> tuple[str, bool]:
             put(" " if m[1] else "")
             continue
         closing, attributes = bool(m[2]), m[4] or ""
-        if depth:
-            if name == drop:
-                depth += -1 if closing else (0 if attributes.endswith("/") else 1)
-            continue
-        if name in BLOCKS:
-            put(" ")
         if closing:
+            to = _above(names, (name,), FENCE.get(name, CELLS)) if opened[name] else -1
+            # An end tag closes what is open in its element; that of an inline element reaches no block.
+            if to >= 0 and (name in BLOCKS or name in DROPPED or not any(x in BLOCKS for x in names[to + 1 :])):
+                held = drop >= 0
+                dropped = held and to == drop
+                close(to)
+                if dropped or (held and drop >= 0):
+                    continue
+            elif drop >= 0:
+                continue
+            if name in BLOCKS:
+                put(" ")
             if name in inside:
                 inside[name] = max(0, inside[name] - 1)
             continue
-        if name not in VOID and not attributes.endswith("/"):
-            in_main = inside["article"] or inside["main"]
-            if name in DROPPED or (name == "header" and not in_main) or (attributes and name not in ("html", "body") and _said(attributes)):
-                drop, depth = name, 1
+        if name in CLOSES and any(opened[x] for x in CLOSES[name][0]):
+            to = _above(names, *CLOSES[name])
+            if to >= 0:
+                close(to)
+        if drop < 0 and name in BLOCKS:
+            put(" ")
+        if name in VOID or attributes.endswith("/"):
+            continue
+        if drop >= 0:
+            if name in inside and not back[2]:
+                holds.update(places[drop:])
+                k, at = back[:2]
+                close(drop)
                 continue
-            if name in inside:
+        else:
+            in_main = inside["article"] or inside["main"]
+            says = name in DROPPED or (name == "header" and not in_main) or (attributes and name not in ("html", "body") and _said(attributes))
+            if says and k - 1 not in holds and (name not in inside or inside["article"]):
+                drop, back = len(names), (k - 1, m.start(), inside["article"])
+            elif name in inside:
                 inside[name] += 1
                 put(" ")
+        opened[name] += 1
+        names.append(name)
+        places.append(k - 1)
     if at < len(page):
         put(page[at:])
     text = " ".join(html.unescape("".join(marked)).split())
