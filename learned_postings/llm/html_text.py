@@ -3,7 +3,7 @@
 Each page is cut into the text of its main region. Pages of a host are dealt in
 shards of bounded size; a shard's token streams are concatenated and their
 suffixes sorted by their first tokens, so equal runs lie side by side; runs that
-too large a part of the shard's pages share are boilerplate and leave the text.
+too large a part of the shard's different texts share are boilerplate and leave the text.
 """
 
 from __future__ import annotations
@@ -25,9 +25,9 @@ from .textvec import space_table, span_hashes, word_bounds
 @dataclass(frozen=True)
 class HtmlConfig:
     run_tokens: int = 8  # shortest repeated run
-    least_pages: int = 4  # pages of a shard that must share a run, where pages mark no main region
+    least_pages: int = 4  # different texts of a shard that must share a run, where pages mark no main region
     main_pages: int = 10  # the same for text of an article or main element
-    main_share: float = 0.5  # share of a shard's pages, for text of an article or main element
+    main_share: float = 0.5  # share of a shard's different texts, for text of an article or main element
     body_share: float = 0.2  # the same for pages that mark no main region
     shard_bytes: int = 6 << 20  # html of a shard, on average
     broadcast_hosts: int = 100_000  # most hosts of several shards, counted, that are sent to every task
@@ -222,19 +222,25 @@ def _clean(cfg: HtmlConfig):
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64())])
 
     def run(group: pa.Table) -> pa.Table:
-        texts = group.column("text").to_pylist()
+        rows = group.column("text").to_pylist()
+        # Equal texts are one page, so copies of an article are no reason to cut it from all of them; one that is marked in any row is main text.
+        no: dict[str, int] = {}
+        which = np.fromiter((no.setdefault(t, len(no)) for t in rows), np.int64, len(rows))
+        texts = list(no)
         raw = [t.encode() for t in texts]
         off = np.zeros(len(raw) + 1, np.int64)
         np.cumsum([len(t) for t in raw], out=off[1:])
         data = np.frombuffer(b"".join(raw), np.uint8)
-        marked = group.column("marked").to_numpy()
+        marked = np.zeros(len(raw), bool)
+        np.logical_or.at(marked, which, group.column("marked").to_numpy(zero_copy_only=False))
         share = np.where(marked, cfg.main_share, cfg.body_share)
         need = np.maximum(np.where(marked, cfg.main_pages, cfg.least_pages), np.floor(share * len(raw)) + 1)
         starts, ends, at, covered = repeated_runs(data, off, need, cfg.run_tokens)
         for k in np.unique(np.searchsorted(at, np.flatnonzero(covered), "right") - 1):
             keep = np.flatnonzero(~covered[at[k] : at[k + 1]]) + at[k]
             texts[k] = b" ".join(data[starts[i] : ends[i]].tobytes() for i in keep).decode()
-        return pa.table([group.column("page_id"), group.column("url"), pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], schema=schema)
+        rows = [texts[k] for k in which]
+        return pa.table([group.column("page_id"), group.column("url"), pa.array(rows, pa.string()), pa.array([len(t) for t in rows], pa.int64())], schema=schema)
 
     return run
 
@@ -243,8 +249,8 @@ def extract(pages: DataFrame, cfg: HtmlConfig = HtmlConfig()) -> DataFrame:
     """One row per input row: page_id, url, text, n_chars (code points).
 
     Null html is empty and gives an empty text. Pages without a host in their url,
-    or without url, form one host. Rows that repeat an id stay apart and count as
-    pages of their own. An empty table gives no rows; other columns are not read.
+    or without url, form one host. Rows that repeat an id stay apart; those of equal
+    main text count as one page when runs are counted and get the same text. An empty table gives no rows; other columns are not read.
     """
     pages = pages.select(F.col("page_id").cast("long").alias("page_id"), F.col("url").cast("string").alias("url"), F.coalesce("html", F.lit("")).alias("html"))
     host = F.lower(F.regexp_extract(F.coalesce("url", F.lit("")), "^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))

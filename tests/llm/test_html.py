@@ -1,5 +1,6 @@
 """Main text where a name in a class, or an end tag that is left out, must not lose it."""
 
+import random
 import time
 
 import pytest
@@ -37,3 +38,15 @@ def test_deep_pages_take_time_in_proportion():
     assert html_text.main_text("<div class=ad>" * 20_000 + "<article>whole text</article>")[0] == "whole text"
     assert html_text.main_text("<p class=ad>a" * 20_000 + "<p>kept")[0] == "kept"
     assert time.time() - began < 5
+
+
+@pytest.mark.parametrize("tag", ["article", "p"])
+def test_copies_are_one_page(spark, tag):
+    rng = random.Random(7)
+    words = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n))
+    shared, copied = words(12), words(60)
+    own = [words(30) for _ in range(11)]
+    rows = [(i, copied) for i in range(30)] + [(100 + i, f"{t} {shared}") for i, t in enumerate(own)]
+    df = spark.createDataFrame([(i, f"http://h.example/{i}", f"<{tag}>{t}</{tag}>") for i, t in rows], "page_id long, url string, html string")
+    got = {r.page_id: r.text for r in html_text.extract(df).collect()}
+    assert got == {i: copied for i in range(30)} | {100 + i: t for i, t in enumerate(own)}
