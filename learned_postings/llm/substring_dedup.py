@@ -1,11 +1,12 @@
 """Substring dedup by content-defined chunks.
 
-Words are the symbols of a gear hash, h = (h << 1) + gear[word], over the last few
-words; a chunk ends where the hash is least among the neighbouring word ends, so
-boundaries depend on nearby words alone and an insertion moves them only near
-itself. Chunks are deduplicated by digest over the whole corpus. A run of chunks
-that stand elsewhere before is widened word by word against the copy that stays,
-and leaves the text if it is long enough. The copy in the smallest document stays.
+Words are the symbols of a gear hash, h = (h << 1) + gear[word], over chunk_words
+words. Of any least_words - chunk_words + 1 chunks that start side by side, the one
+of the least hash, the last among equals, is taken: so each stretch of least_words
+words has a taken chunk that depends on nothing outside of it, and every copy of it
+has the same. Chunks whose digest stands elsewhere show where repeats can be; there
+all stretches of least_words words are compared by digest over the whole corpus.
+Words of stretches that stand before leave. The copy in the smallest document stays.
 """
 
 from __future__ import annotations
@@ -14,209 +15,227 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .common import stored
-from .textvec import U, mix, powers, space_table, span_hashes, text_pieces, word_bounds
+from .textvec import U, mix, space_table, span_hashes, text_pieces, word_bounds
 
 
 @dataclass(frozen=True)
 class SubstringConfig:
-    reach: int = 5  # a chunk ends at the least hash of so many word ends on either side
-    gear: int = 2  # words that the rolling hash covers
     least_words: int = 50  # shortest run that is removed
-    core_words: int = 10  # shortest run of repeated chunks that is looked at
-    context: int = 96  # words to either side by which a run can be widened
-    longest_word: int = 64  # bytes; longer ones are cut into symbols
+    chunk_words: int = 25  # words of a chunk, fewer than least_words
+    longest_word: int = 64  # bytes; longer ones are cut into symbols by content
+
+
+def _symbol_starts(word: np.ndarray) -> np.ndarray:
+    """Where the symbols of a long word start: characters whose four bytes before have a hash that ends in three zeros."""
+    b = word.astype(U)
+    last = b[3:-1] | b[2:-2] << U(8) | b[1:-3] << U(16) | b[:-4] << U(24)
+    plain = (b[3:-1] == b[2:-2]) & (b[2:-2] == b[1:-3]) & (b[1:-3] == b[:-4])
+    return np.append(0, np.flatnonzero(((word[4:] & 0xC0) != 0x80) & ~plain & (mix(last) & U(7) == 0)) + 4)
 
 
 def symbols(data: np.ndarray, off: np.ndarray, longest: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Bounds of words, long ones cut up, and the index of each text's first word."""
+    """Bounds of words, long ones cut up between characters, and the index of each text's first word."""
     starts, ends, at = word_bounds(data, off, space_table())
-    parts = -(-(ends - starts) // longest)
-    if len(parts) and parts.max() > 1:
-        first = np.repeat(starts, parts)
-        no = np.arange(len(first)) - np.repeat(np.cumsum(parts) - parts, parts)
-        starts2 = first + no * longest
-        ends2 = np.minimum(starts2 + longest, np.repeat(ends, parts))
-        grown = np.zeros(len(starts) + 1, np.int64)
-        np.cumsum(parts, out=grown[1:])
-        return starts2, ends2, grown[at]
-    return starts, ends, at
-
-
-def chunk_ends(h: np.ndarray, at: np.ndarray, cfg: SubstringConfig) -> np.ndarray:
-    """Indices (exclusive) at which chunks end; every text's last word ends one."""
-    n = len(h)
-    if not n:
-        return np.zeros(0, np.int64)
-    text = np.repeat(np.arange(len(at) - 1), np.diff(at))
-    g = mix(h ^ U(0x1D8E4E27C47D124F))
-    roll = g.copy()
-    for j in range(1, cfg.gear):
-        roll[j:] += np.where(text[j:] == text[:-j], g[:-j] << U(j), U(0))
-    least = np.ones(n, bool)
-    for j in range(1, cfg.reach + 1):
-        same = text[j:] == text[:-j]
-        least[j:] &= ~same | (roll[j:] < roll[:-j])
-        least[:-j] &= ~same | (roll[:-j] <= roll[j:])
-    least[at[1:][np.diff(at) > 0] - 1] = True
-    return np.flatnonzero(least) + 1
-
-
-def digests(h: np.ndarray, begin: np.ndarray, end: np.ndarray) -> np.ndarray:
-    n = end - begin
-    within = np.arange(len(h)) - np.repeat(begin, n)
-    return mix(np.add.reduceat(h * powers(int(n.max()))[within], begin) ^ (n.astype(U) * U(0x8EBC6AF09C88C6E3)))
+    wide = np.flatnonzero(ends - starts > max(longest, 4))
+    if not len(wide):
+        return starts, ends, at
+    more = [starts[k] + _symbol_starts(data[starts[k] : ends[k]])[1:] for k in wide]
+    inner = np.concatenate(more)
+    starts, ends = np.union1d(starts, inner), np.union1d(ends, inner)
+    return starts, ends, np.searchsorted(starts, off)
+
+
+def rolled(h: np.ndarray, n: int, base: int) -> np.ndarray:
+    """Sums of h[i + j] * base ** j over j < n for every i, by doubling; past the end h counts as 0."""
+    out, have = np.zeros(len(h), U), 0
+    part, size = h.copy(), 1
+    while n:
+        if n & 1:
+            out[: len(h) - have] += part[have:] * U(pow(base, have, 1 << 64))
+            have += size
+        n >>= 1
+        if n:
+            longer = part.copy()
+            longer[: max(len(h) - size, 0)] += part[size:] * U(pow(base, size, 1 << 64))
+            part, size = longer, 2 * size
+        if have >= len(h):
+            break
+    return out
+
+
+def digests(h: np.ndarray, n: int) -> np.ndarray:
+    return mix(rolled(h, n, 0x9E3779B97F4A7C15) ^ U(n * 0x8EBC6AF09C88C6E3 % (1 << 64)))
+
+
+def _starts(at: np.ndarray, cfg: SubstringConfig) -> tuple[np.ndarray, np.ndarray]:
+    """First words of all chunks of texts that have least_words words, and their texts."""
+    count = np.diff(at)
+    n = np.where(count >= cfg.least_words, count - cfg.chunk_words + 1, 0)
+    text = np.repeat(np.arange(len(count)), n)
+    return np.arange(len(text)) - np.repeat(np.cumsum(n) - n, n) + np.repeat(at[:-1], n), text
+
+
+def _taken(h: np.ndarray, at: np.ndarray, cfg: SubstringConfig) -> tuple[np.ndarray, np.ndarray]:
+    """First words of all stretches of least_words words, and of the chunk that each takes."""
+    start, text = _starts(at, cfg)
+    side = cfg.least_words - cfg.chunk_words + 1
+    if len(start) < side:
+        return start[:0], start[:0]
+    roll = mix(rolled(mix(h ^ U(0x1D8E4E27C47D124F)), cfg.chunk_words, 2))[start]
+    # Least of `side` neighbours by doubling, the last among equals.
+    least, size = np.arange(len(roll)), 1
+    while size < side:
+        step = min(size, side - size)
+        x, y = least[: len(least) - step], least[step:]
+        least = np.where(roll[y] <= roll[x], y, x)
+        size += step
+    whole = text[: len(least)] == text[side - 1 :]
+    return start[: len(least)][whole], start[least[whole]]
 
 
 def chunks(column: pa.Array, cfg: SubstringConfig):
-    """Yield, for each stretch of rows: first row, bytes, offsets, word bounds, first words, word hashes, chunk bounds, digests, first chunks."""
+    """Yield, for each stretch of rows: first row, end row, bytes, offsets, word bounds, first words, word hashes, chunks' first words, digests, first chunks."""
     for lo, hi, data, off in text_pieces(column):
         starts, ends, at = symbols(data, off, cfg.longest_word)
         h = span_hashes(data, starts, ends)
-        end = chunk_ends(h, at, cfg)
-        begin = np.append(0, end[:-1]).astype(np.int64) if len(end) else end
-        d = digests(h, begin, end) if len(end) else np.zeros(0, U)
-        yield lo, hi, data, off, starts, ends, at, h, begin, end, d, np.searchsorted(begin, at)
+        begin = np.unique(_taken(h, at, cfg)[1])
+        d = digests(h, cfg.chunk_words)[begin] if len(begin) else np.zeros(0, U)
+        yield lo, hi, data, off, starts, ends, at, h, begin, d, np.searchsorted(begin, at)
+
+
+def _first_of_text(d: np.ndarray, text: np.ndarray) -> np.ndarray:
+    """Whether a digest stands for the first time in its text; places are in order."""
+    order = np.lexsort((np.arange(len(d)), d, text))
+    again = np.append(False, (d[order][1:] == d[order][:-1]) & (text[order][1:] == text[order][:-1])) if len(d) else np.zeros(0, bool)
+    out = np.empty(len(d), bool)
+    out[order] = ~again
+    return out
 
 
 def _places(cfg: SubstringConfig):
-    """(doc_id, tag, text) -> (digest, doc_id, place). place: tag of the text, chunk number, words of the chunk."""
+    """(doc_id, tag, text) -> (digest, doc_id, place) of each text's chunks; place is the tag, and a text that says a chunk twice has a row without digest."""
     schema = pa.schema([("digest", pa.int64()), ("doc_id", pa.int64()), ("place", pa.int64())])
 
     def run(batches):
         for b in batches:
             ids, tags = b.column(0).to_numpy(zero_copy_only=False), b.column(1).to_numpy(zero_copy_only=False)
-            for lo, hi, _, _, _, _, _, _, begin, end, d, first in chunks(b.column(2), cfg):
+            for lo, hi, _, _, _, _, _, _, _, d, first in chunks(b.column(2), cfg):
                 if not len(d):
                     continue
-                n = np.diff(first)
-                no = np.arange(len(d)) - np.repeat(first[:-1], n)
-                place = (np.repeat(tags[lo:hi].astype(np.int64), n) << 48) | (no << 16) | np.minimum(end - begin, 0xFFFF)
-                yield pa.RecordBatch.from_arrays([pa.array(d.view(np.int64)), pa.array(np.repeat(ids[lo:hi], n)), pa.array(place)], schema=schema)
+                text = np.repeat(np.arange(hi - lo), np.diff(first))
+                once = _first_of_text(d, text)
+                twice = np.unique(text[~once])
+                row = np.append(text[once], twice) + lo
+                digest = pa.array(np.append(d[once], np.zeros(len(twice), U)).view(np.int64), mask=np.arange(len(row)) >= len(row) - len(twice))
+                yield pa.RecordBatch.from_arrays([digest, pa.array(ids[row]), pa.array(tags[row].astype(np.int64))], schema=schema)
 
     return run
 
 
-def _runs(cfg: SubstringConfig):
-    """Repeated chunks of a text (doc_id, tag, places, digests, firsts) -> runs of them, by chunk numbers."""
-    schema = pa.schema([(c, pa.int64()) for c in ("doc_id", "tag", "run", "lo", "hi", "left_doc", "left_digest", "right_doc", "right_digest")])
-
-    def run(batches):
-        for b in batches:
-            rows = []
-            for doc, tag, found in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                found = sorted({(f["place"] & 0xFFFFFFFFFFFF, f["digest"], f["first_doc"]) for f in found})
-                seen, dup = set(), []
-                for place, digest, first_doc in found:
-                    # The first place in the smallest document is the copy that stays.
-                    if doc == first_doc and digest not in seen:
-                        seen.add(digest)
-                        continue
-                    dup.append((place >> 16, place & 0xFFFF, first_doc, digest))
-                i = 0
-                while i < len(dup):
-                    j, n = i, dup[i][1]
-                    while j + 1 < len(dup) and dup[j + 1][0] == dup[j][0] + 1:
-                        j += 1
-                        n += dup[j][1]
-                    if n >= cfg.core_words:
-                        rows.append((doc, tag, i, dup[i][0], dup[j][0], dup[i][2], dup[i][3], dup[j][2], dup[j][3]))
-                    i = j + 1
-            if rows:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*rows)], schema=schema)
+def _lists(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+    """Values of a column of lists of integers and the bounds of rows."""
+    n = np.asarray(column.value_lengths().fill_null(0))
+    return column.flatten().to_numpy(zero_copy_only=False), np.append(0, np.cumsum(n)).astype(np.int64)
 
-    return run
 
+def _stretches(cfg: SubstringConfig):
+    """(doc_id, tag, text, repeated digests) -> (digest, doc_id, place) of the stretches that take a repeated chunk.
 
-def _contexts(cfg: SubstringConfig):
-    """(doc_id, text, wanted digests) -> word hashes before and after the first chunk of each wanted digest."""
-    schema = pa.schema([("doc_id", pa.int64()), ("digest", pa.int64()), ("before", pa.binary()), ("after", pa.binary())])
+    place: tag and first word. A stretch that stands earlier in its text has no digest: it leaves in any case.
+    """
+    schema = pa.schema([("digest", pa.int64()), ("doc_id", pa.int64()), ("place", pa.int64())])
 
     def run(batches):
         for b in batches:
-            ids, wanted = b.column(0).to_pylist(), b.column(2).to_pylist()
-            for lo, hi, _, _, _, _, at, h, begin, end, d, first in chunks(b.column(1), cfg):
-                out = []
-                d = d.view(np.int64)
-                for r in range(lo, hi):
-                    a, z = first[r - lo], first[r - lo + 1]
-                    want = set(wanted[r])
-                    for k in range(a, z):
-                        if (x := int(d[k])) in want:
-                            want.discard(x)
-                            out.append((ids[r], x, h[max(at[r - lo], begin[k] - cfg.context) : begin[k]].tobytes(), h[end[k] : min(at[r - lo + 1], end[k] + cfg.context)].tobytes()))
-                if out:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*out), schema)], schema=schema)
+            ids, tags = b.column(0).to_numpy(zero_copy_only=False), b.column(1).to_numpy(zero_copy_only=False)
+            found, bound = _lists(b.column(3))
+            for lo, hi, data, off in text_pieces(b.column(2)):
+                starts, ends, at = symbols(data, off, cfg.longest_word)
+                h = span_hashes(data, starts, ends)
+                s, taken = _taken(h, at, cfg)
+                if not len(s):
+                    continue
+                r = np.searchsorted(at, s, "right") - 1
+                # Repeated in its text or in other documents; what stands in another text of the batch is compared in vain, no more.
+                begin, which = np.unique(taken, return_inverse=True)
+                d = digests(h, cfg.chunk_words)[begin]
+                many = np.unique(d, return_inverse=True, return_counts=True)
+                repeated = (many[2][many[1]] > 1) | np.isin(d.view(np.int64), found[bound[lo] : bound[hi]])
+                s, r = s[repeated[which]], r[repeated[which]]
+                if not len(s):
+                    continue
+                g = digests(h, cfg.least_words)[s]
+                place = (tags[lo + r].astype(np.int64) << 48) | (s - at[r])
+                yield pa.RecordBatch.from_arrays([pa.array(g.view(np.int64), mask=~_first_of_text(g, r)), pa.array(ids[lo + r]), pa.array(place)], schema=schema)
 
     return run
 
 
-def _common(x: np.ndarray, y: np.ndarray) -> int:
-    n = min(len(x), len(y))
-    differ = np.flatnonzero(x[:n] != y[:n])
-    return int(differ[0]) if len(differ) else n
-
-
 def _cut(cfg: SubstringConfig):
-    """(row, text, runs with contexts) -> row, the text without its repeated runs, and what was removed."""
+    """(row, text, first words of stretches that stand before) -> row, the text without them, and what was removed."""
 
     def run(batches):
         for b in batches:
             schema = pa.schema([b.schema.field(0), ("text", pa.string()), ("n_words", pa.int64()), ("removed_words", pa.int64()), ("n_spans", pa.int64())])
-            for lo, hi, data, off, starts, _, at, h, begin, end, _, first in chunks(b.column(1), cfg):
+            found, bound = _lists(b.column(2))
+            for lo, hi, data, off in text_pieces(b.column(1)):
+                starts, _, at = symbols(data, off, cfg.longest_word)
                 texts, removed, spans = [], [], []
                 for r in range(lo, hi):
+                    p = np.unique(found[bound[r] : bound[r + 1]])
+                    if not len(p):
+                        texts.append(b.column(1)[r].as_py())
+                        removed.append(0)
+                        spans.append(0)
+                        continue
                     w0, w1 = int(at[r - lo]), int(at[r - lo + 1])
-                    cut, gone, done = [], 0, w0
-                    for x in sorted(b.column(2)[r].as_py() or [], key=lambda x: x["lo"]):
-                        s, e = int(begin[first[r - lo] + x["lo"]]), int(end[first[r - lo] + x["hi"]])
-                        s -= _common(h[done:s][::-1], np.frombuffer(x["before"] or b"", U)[::-1])
-                        e += _common(h[e:w1], np.frombuffer(x["after"] or b"", U))
-                        s = max(s, done)
-                        if e - s >= cfg.least_words:
-                            cut.append((s, e))
-                            gone += e - s
-                            done = e
+                    new = np.append(True, np.diff(p) > cfg.least_words)
+                    first, last = p[new] + w0, p[np.append(new[1:], True)] + w0 + cfg.least_words
                     at0, keep = int(off[r - lo]), []
-                    for s, e in cut:
+                    for s, e in zip(first.tolist(), last.tolist()):
                         keep.append(data[at0 : starts[s]].tobytes())
                         at0 = int(starts[e]) if e < w1 else int(off[r - lo + 1])
-                    texts.append(b.column(1)[r] if not cut else (b"".join(keep) + data[at0 : off[r - lo + 1]].tobytes()).decode())
-                    removed.append(gone)
-                    spans.append(len(cut))
-                texts = [t.as_py() if isinstance(t, pa.Scalar) else t for t in texts]
+                    texts.append((b"".join(keep) + data[at0 : off[r - lo + 1]].tobytes()).decode())
+                    removed.append(int((last - first).sum()))
+                    spans.append(len(first))
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(lo, hi - lo), pa.array(texts, pa.string()), pa.array(np.diff(at)), pa.array(removed, pa.int64()), pa.array(spans, pa.int64())], schema=schema)
 
     return run
 
 
+def _with_first(place: DataFrame) -> DataFrame:
+    """Rows with the number of rows of their digest and its smallest document. A digest has at most one row a text, and one shuffle serves both."""
+    w = Window.partitionBy("digest")
+    return place.where("digest is not null").select("*", F.count("*").over(w).alias("n"), F.min("doc_id").over(w).alias("first_doc"))
+
+
 def dedup_substrings(docs: DataFrame, cfg: SubstringConfig = SubstringConfig(), id_col: str = "doc_id", text_col: str = "text", carry: list[str] | None = None) -> DataFrame:
     """One row per input row: doc_id, text (what is left), n_words, removed_words, n_spans.
 
     carry names columns of docs that come along in a struct `row`, instead of doc_id.
 
     Runs of cfg.least_words words or more that stand in a document of smaller id, or
-    earlier in the same text, are removed; white space between words does not
-    count. A null text stays null, texts without repeats come back byte for byte.
+    earlier in the same text, are removed, all of them; white space between words does
+    not count. An earlier copy may overlap, so of a line that is said over and over
+    the first stays. Words of over cfg.longest_word bytes are cut by content between
+    characters and count as so many words. A null text stays null, texts without repeats come back byte for byte.
     Rows without id are left as they are and are no one's copy. Rows that repeat id
     and text are one document and are treated alike. An empty table gives no rows.
     """
     d = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.pmod(F.xxhash64(F.col(text_col)), F.lit(1 << 15)).cast("long").alias("tag"), F.col(text_col).alias("text"), F.struct(*([F.col(c) for c in carry] if carry is not None else [F.col(id_col).cast("long").alias("doc_id")])).alias("row"))
+    tag, word = F.shiftright("place", 48).alias("tag"), F.col("place").bitwiseAND(F.lit((1 << 48) - 1)).alias("word")
     place = stored(d.where("doc_id is not null").select("doc_id", "tag", "text").mapInArrow(_places(cfg), "digest long, doc_id long, place long"), "chunks")
-    shared = place.groupBy("digest").agg(F.count("*").alias("n"), F.min("doc_id").alias("first_doc")).where("n > 1").select("digest", "first_doc")
-    found = place.join(shared, "digest").groupBy("doc_id", F.shiftright("place", 48).alias("tag")).agg(F.collect_list(F.struct("place", "digest", "first_doc")).alias("found"))
-    runs = stored(found.mapInArrow(_runs(cfg), "doc_id long, tag long, run long, lo long, hi long, left_doc long, left_digest long, right_doc long, right_digest long"), "runs")
-    want = runs.select(F.explode(F.array(F.struct(F.col("left_doc").alias("doc_id"), F.col("left_digest").alias("digest")), F.struct(F.col("right_doc").alias("doc_id"), F.col("right_digest").alias("digest")))).alias("w")).select("w.*").distinct()
-    want = want.groupBy("doc_id").agg(F.collect_list("digest").alias("wanted"))
-    context = stored(d.select("doc_id", "text").join(want, "doc_id").mapInArrow(_contexts(cfg), "doc_id long, digest long, before binary, after binary").dropDuplicates(["doc_id", "digest"]), "contexts")
-    left = context.select(F.col("doc_id").alias("left_doc"), F.col("digest").alias("left_digest"), "before")
-    right = context.select(F.col("doc_id").alias("right_doc"), F.col("digest").alias("right_digest"), "after")
-    spans = runs.join(left, ["left_doc", "left_digest"], "left").join(right, ["right_doc", "right_digest"], "left")
-    spans = spans.groupBy("doc_id", "tag").agg(F.collect_list(F.struct("lo", "hi", "before", "after")).alias("runs"))
+    found = _with_first(place).where("n > 1").select("doc_id", "place", "digest").unionByName(place.where("digest is null"))
+    found = found.groupBy("doc_id", F.col("place").alias("tag")).agg(F.collect_set("digest").alias("digests"))
+    held = stored(d.select("doc_id", "tag", "text").join(found, ["doc_id", "tag"]).mapInArrow(_stretches(cfg), "digest long, doc_id long, place long"), "stretches")
+    # In the smallest document each text keeps its own first place.
+    gone = _with_first(held).where("doc_id > first_doc").select("doc_id", "place").unionByName(held.where("digest is null").select("doc_id", "place"))
+    spans = gone.groupBy("doc_id", tag).agg(F.collect_set(word).alias("runs"))
     both = d.join(spans, ["doc_id", "tag"], "left").select("row", "text", "runs")
     made = T.StructType([both.schema["row"], *T._parse_datatype_string("text string, n_words long, removed_words long, n_spans long").fields])
     out = both.mapInArrow(_cut(cfg), made)
