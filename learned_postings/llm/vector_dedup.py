@@ -2,10 +2,12 @@
 
 A unit vector is rotated by stacked random rotations into a longer space and kept
 as its signs, with one correction factor: the inner product of the rotated vector
-and its code. From code, factor and another rotated vector follows an unbiased
-estimate of the inner product and a confidence bound. The signs are also cut into
-tables of k bits, whose equality proposes pairs; the bound decides which of them
-are recomputed in double precision, and only those can link.
+and its code. From code, factor and another vector follows an unbiased estimate of
+the inner product and a confidence bound. That other vector is kept in four bits a
+component, rounded by chance so that the estimate stays unbiased. Codes and factors
+are written once; the signs, cut into tables of k bits, propose pairs by equality,
+and the bound decides from codes alone which vectors have a partner to be recomputed
+with. Only their raw vectors are read again, in double precision, and only they link.
 """
 
 from __future__ import annotations
@@ -96,61 +98,158 @@ def _prepare(batches):
         yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array(raw, pa.binary())], schema=schema)
 
 
-def _propose(k: int, tables: int, cfg: VectorConfig):
-    schema = pa.schema([("rep", pa.int64()), ("bucket", pa.int64()), ("tab", pa.int32())])
+def pack_codes(signs: np.ndarray, x: np.ndarray, reps: np.ndarray) -> tuple[list[bytes], np.ndarray]:
+    """Bytes of signs and four-bit components of unit vectors, and the steps of the latter.
+
+    A component is rounded up with the chance of its remainder; the draw is a hash of id and place.
+    """
+    step = 2 * np.abs(x).max(axis=1, keepdims=True) / 15
+    draw = (mix(reps.view(U)[:, None] * GRAM[0] + np.arange(x.shape[1], dtype=U) * GRAM[1]) >> U(11)).astype(np.float64) / (1 << 53)
+    level = np.clip(np.floor(x / step + 7.5 + draw), 0, 15).astype(np.uint8)
+    if x.shape[1] % 2:
+        level = np.pad(level, ((0, 0), (0, 1)))
+    rows = np.concatenate([np.packbits(signs > 0, axis=1), level[:, ::2] << 4 | level[:, 1::2]], axis=1)
+    return [r.tobytes() for r in rows], step[:, 0]
+
+
+def unpack_codes(codes: list[bytes], step: np.ndarray, bits: int, dim: int) -> tuple[np.ndarray, np.ndarray]:
+    """Signs (+1/-1) and approximate unit vectors."""
+    raw = np.frombuffer(b"".join(codes), np.uint8).reshape(len(codes), -1)
+    cut = -(-bits // 8)
+    signs = np.unpackbits(raw[:, :cut], axis=1, count=bits).astype(np.float32) * 2 - 1
+    low = raw[:, cut:]
+    level = np.stack([low >> 4, low & 15], axis=2).reshape(len(codes), -1)[:, :dim]
+    return signs, (level - np.float32(7.5)) * step[:, None].astype(np.float32)
+
+
+def _code(k: int, tables: int, cfg: VectorConfig):
+    """(rep, n, label, raw) -> (rep, n, label, dim, code, factor, step)."""
+    schema = pa.schema([("rep", pa.int64()), ("n", pa.int64()), ("label", pa.int64()), ("dim", pa.int32()), ("code", pa.binary()), ("factor", pa.float64()), ("step", pa.float64())])
 
     def run(batches):
         turns: dict[int, np.ndarray] = {}
         for b in batches:
             for lo in range(0, b.num_rows, 1000):
                 part = b.slice(lo, 1000)
-                xs = [np.frombuffer(x, np.float64) for x in part.column(2).to_pylist()]
+                xs = [np.frombuffer(x, np.float64) for x in part.column(3).to_pylist()]
                 dims = np.array([len(x) for x in xs])
-                reps, labels = part.column(0).to_numpy(), part.column(1).to_numpy().astype(np.int64).view(U)
                 for d in np.unique(dims):
                     at = np.flatnonzero(dims == d)
                     if d not in turns:
                         turns[d] = rotations(int(d), k * tables, cfg.seed)
-                    _, signs, _ = encode(np.stack([_unit(xs[i]) for i in at]), turns[d])
-                    keys = table_keys(signs, k, tables).astype(U)
-                    no = np.arange(tables, dtype=U)
-                    bucket = mix(keys * GRAM[0] + no * GRAM[1] + labels[at][:, None] * GRAM[2] + U(d) * U(0x10001))
-                    yield pa.RecordBatch.from_arrays([pa.array(np.repeat(reps[at], tables)), pa.array(bucket.view(np.int64).ravel()), pa.array(np.tile(np.arange(tables, dtype=np.int32), len(at)))], schema=schema)
+                    x = np.stack([_unit(xs[i]) for i in at])
+                    _, signs, factor = encode(x, turns[d])
+                    code, step = pack_codes(signs, x, part.column(0).to_numpy()[at].astype(np.int64))
+                    own = part.take(pa.array(at))
+                    yield pa.RecordBatch.from_arrays([*own.columns[:3], pa.array([d] * len(at), pa.int32()), pa.array(code, pa.binary()), pa.array(factor), pa.array(step)], schema=schema)
 
     return run
 
 
-def _runs_of_one_dim(held: pa.Table):
-    """Rows of a sorted table by dimension: (rep, n, label, tab, side, run of the block pair, crossing pair?, vectors)."""
-    size = pa.compute.binary_length(held.column("raw")).to_numpy() // 8
-    for d in np.unique(size):
-        g = held.filter(pa.array(size == d))
-        x = np.frombuffer(b"".join(g.column("raw").to_pylist()), np.float64).reshape(-1, d)
-        x = x / np.abs(x).max(axis=1, keepdims=True)
-        x /= np.linalg.norm(x, axis=1, keepdims=True)
-        bucket, b0, b1 = (g.column(c).to_numpy() for c in ("bucket", "b0", "b1"))
-        new = np.append(True, (bucket[1:] != bucket[:-1]) | (b0[1:] != b0[:-1]) | (b1[1:] != b1[:-1]))
-        yield *(g.column(c).to_numpy() for c in ("rep", "n", "label", "tab", "b")), np.cumsum(new), b0 != b1, x
+def _propose(k: int, tables: int):
+    """(rep, label, dim, code) -> a row for each table: (rep, bucket, tab)."""
+    schema = pa.schema([("rep", pa.int64()), ("bucket", pa.int64()), ("tab", pa.int32())])
+    no = np.arange(tables, dtype=U)
 
+    def run(batches):
+        for b in batches:
+            for lo in range(0, b.num_rows, 1000):
+                part = b.slice(lo, 1000)
+                head = -(-k * tables // 8)
+                raw = np.frombuffer(b"".join(c[:head] for c in part.column(3).to_pylist()), np.uint8).reshape(-1, head)
+                keys = table_keys(np.unpackbits(raw, axis=1, count=k * tables), k, tables).astype(U)
+                label, dim = (part.column(c).to_numpy().astype(np.int64).view(U)[:, None] for c in (1, 2))
+                bucket = mix(keys * GRAM[0] + no * GRAM[1] + label * GRAM[2] + dim * U(0x10001))
+                yield pa.RecordBatch.from_arrays([pa.array(np.repeat(part.column(0).to_numpy(), tables)), pa.array(bucket.view(np.int64).ravel()), pa.array(np.tile(np.arange(tables, dtype=np.int32), part.num_rows))], schema=schema)
+
+    return run
 
-def _links(k: int, tables: int, cfg: VectorConfig):
-    """Vectors sorted by block pair -> (u, v) spanning links and (u, null, links) counts.
 
-    Pairs of all block pairs of a batch are taken together, by their distance in the
-    sort order. A pair counts in the first table that proposes it, so none counts twice.
+def _candidates(g: pa.Table, dim: int, k: int, tables: int, turn: np.ndarray, cfg: VectorConfig):
+    """Pairs (i, j) of rows of a table sorted by block pair that the bound does not rule out, from codes alone.
+
+    Pairs of all block pairs are taken together, by their distance in the sort order. A
+    pair counts in the first table that proposes it, so none counts twice.
     """
+    bucket, b0, b1, rep, label, tab, side, factor, step = (g.column(c).to_numpy() for c in ("bucket", "b0", "b1", "rep", "label", "tab", "b", "factor", "step"))
+    bits = turn.shape[1]
+    signs, x = unpack_codes(g.column("code").to_pylist(), step, bits, dim)
+    keys = table_keys(signs, k, tables)
+    shown = (signs @ turn.T.astype(np.float32)) / (np.sqrt(bits) * factor)[:, None].astype(np.float32)
+    own = (1 - np.minimum(factor, 1) ** 2) / (factor**2 * max(bits - 1, 1))
+    run = np.cumsum(np.append(True, (bucket[1:] != bucket[:-1]) | (b0[1:] != b0[:-1]) | (b1[1:] != b1[:-1])))
+    cross = b0 != b1
+    for d in range(1, len(rep)):
+        every = np.flatnonzero(run[d:] == run[:-d])
+        if not len(every):
+            return
+        for i in np.array_split(every, -(-len(every) // 20_000)):
+            j = i + d
+            ok = (label[i] == label[j]) & (rep[i] != rep[j]) & (~cross[i] | (side[i] != side[j])) & (keys[i, tab[i]] == keys[j, tab[i]])
+            i, j = i[ok], j[ok]
+            # From i's code and factor and j's four-bit components; the variance of both roundings bounds the estimate.
+            width = cfg.bound * np.sqrt(own[i] + (step[j] / (2 * factor[i])) ** 2) + 1e-5
+            near = np.einsum("ij,ij->i", shown[i], x[j]) + width >= cfg.cosine
+            i, j = i[near], j[near]
+            earlier = ((keys[i] == keys[j]) & (np.arange(tables) < tab[i][:, None])).any(axis=1)
+            if not earlier.all():
+                yield i[~earlier], j[~earlier]
+
+
+def _whole_block_pairs(batches, least: int = 8_000):
+    """Tables of whole block pairs by dimension, some thousand rows at once."""
+    held = None
+
+    def by_dim(t):
+        size = t.column("dim").to_numpy()
+        for d in np.unique(size):
+            yield int(d), t.filter(pa.array(size == d)).combine_chunks()
+
+    for b in batches:
+        t = pa.Table.from_batches([b])
+        held = t if held is None else pa.concat_tables([held, t])
+        if held.num_rows < least:
+            continue
+        # The last block pair may go on in the next batch.
+        last = [held.column(c)[held.num_rows - 1] for c in ("bucket", "b0", "b1")]
+        same = np.logical_and.reduce([held.column(c).to_numpy() == v.as_py() for c, v in zip(("bucket", "b0", "b1"), last)])
+        cut = held.num_rows - int(same[::-1].argmin() if not same.all() else held.num_rows)
+        if cut:
+            yield from by_dim(held.slice(0, cut))
+            held = held.slice(cut)
+    if held is not None and held.num_rows:
+        yield from by_dim(held)
+
+
+def _undecided(k: int, tables: int, cfg: VectorConfig):
+    """The rows that have a partner which the bound does not rule out."""
+    turns: dict[int, np.ndarray] = {}
+
+    def run(batches):
+        for dim, g in _whole_block_pairs(batches):
+            if dim not in turns:
+                turns[dim] = rotations(dim, k * tables, cfg.seed)
+            asked = np.zeros(g.num_rows, bool)
+            for i, j in _candidates(g, dim, k, tables, turns[dim], cfg):
+                asked[i] = asked[j] = True
+            yield from g.filter(pa.array(asked)).to_batches()
+
+    return run
+
+
+def _links(k: int, tables: int, cfg: VectorConfig):
+    """Undecided rows with their raw vectors, sorted by block pair -> (u, v) spanning links and (u, null, links) counts."""
     schema = pa.schema([("u", pa.int64()), ("v", pa.int64()), ("links", pa.int64())])
     turns: dict[int, np.ndarray] = {}
 
-    def work(held: pa.Table):
-        for rep, n, label, tab, side, run, cross, x in _runs_of_one_dim(held):
-            if x.shape[1] not in turns:
-                turns[x.shape[1]] = rotations(x.shape[1], k * tables, cfg.seed)
-            turned, signs, factor = encode(x, turns[x.shape[1]])
-            keys = table_keys(signs, k, tables)
-            turned, signs = turned.astype(np.float32), signs.astype(np.float32)
-            width = cfg.bound * np.sqrt(np.maximum(1 - factor**2, 0)) / (factor * np.sqrt(max(signs.shape[1] - 1, 1))) + 1e-5
-            scale = 1 / (np.sqrt(signs.shape[1]) * factor)
+    def run(batches):
+        for dim, g in _whole_block_pairs(batches, 4_000):
+            if dim not in turns:
+                turns[dim] = rotations(dim, k * tables, cfg.seed)
+            rep, n = (g.column(c).to_numpy() for c in ("rep", "n"))
+            x = np.frombuffer(b"".join(g.column("raw").to_pylist()), np.float64).reshape(-1, dim)
+            x = x / np.abs(x).max(axis=1, keepdims=True)
+            x /= np.linalg.norm(x, axis=1, keepdims=True)
             links, root = np.zeros(len(rep), np.int64), {}
 
             def find(a):
@@ -160,50 +259,20 @@ def _links(k: int, tables: int, cfg: VectorConfig):
                 return a
 
             us, vs = [], []
-            for d in range(1, len(rep)):
-                i = np.flatnonzero(run[d:] == run[:-d])
-                if not len(i):
-                    break
-                for i in np.array_split(i, -(-len(i) // 20_000)):
-                    j = i + d
-                    ok = (label[i] == label[j]) & (rep[i] != rep[j]) & (~cross[i] | (side[i] != side[j]))
-                    ok &= keys[i, tab[i]] == keys[j, tab[i]]
-                    i, j = i[ok], j[ok]
-                    # The estimate from i's code and factor; above the bound's lower end the pair is recomputed.
-                    near = np.einsum("ij,ij->i", signs[i], turned[j]) * scale[i] + width[i] >= cfg.cosine
-                    i, j = i[near], j[near]
-                    earlier = ((keys[i] == keys[j]) & (np.arange(tables) < tab[i][:, None])).any(axis=1)
-                    i, j = i[~earlier], j[~earlier]
-                    same = np.einsum("ij,ij->i", x[i], x[j]) >= cfg.cosine
-                    i, j = i[same], j[same]
-                    np.add.at(links, i, n[j])
-                    np.add.at(links, j, n[i])
-                    for a, b in zip(rep[i].tolist(), rep[j].tolist()):
-                        ra, rb = find(a), find(b)
-                        if ra != rb:
-                            root[max(ra, rb)] = min(ra, rb)
-                            us.append(a)
-                            vs.append(b)
+            for i, j in _candidates(g, dim, k, tables, turns[dim], cfg):
+                same = np.einsum("ij,ij->i", x[i], x[j]) >= cfg.cosine
+                i, j = i[same], j[same]
+                np.add.at(links, i, n[j])
+                np.add.at(links, j, n[i])
+                for a, b in zip(rep[i].tolist(), rep[j].tolist()):
+                    ra, rb = find(a), find(b)
+                    if ra != rb:
+                        root[max(ra, rb)] = min(ra, rb)
+                        us.append(a)
+                        vs.append(b)
             at = np.flatnonzero(links)
             yield pa.RecordBatch.from_arrays([pa.array([*us, *rep[at].tolist()], pa.int64()), pa.array([*vs, *[None] * len(at)], pa.int64()), pa.array([*[0] * len(us), *links[at].tolist()], pa.int64())], schema=schema)
 
-    def run(batches):
-        held = None
-        for b in batches:
-            t = pa.Table.from_batches([b])
-            held = t if held is None else pa.concat_tables([held, t])
-            if held.num_rows < 8_000:
-                continue
-            # The last block pair may go on in the next batch.
-            last = [held.column(c)[held.num_rows - 1] for c in ("bucket", "b0", "b1")]
-            same = np.logical_and.reduce([held.column(c).to_numpy() == v.as_py() for c, v in zip(("bucket", "b0", "b1"), last)])
-            cut = held.num_rows - int(same[::-1].argmin() if not same.all() else held.num_rows)
-            if cut:
-                yield from work(held.slice(0, cut))
-                held = held.slice(cut)
-        if held is not None and held.num_rows:
-            yield from work(held)
-
     return run
 
 
@@ -222,11 +291,15 @@ def near_vectors(vectors: DataFrame, cfg: VectorConfig = VectorConfig(), id_col:
     one = v.where("cls is not null").groupBy("cls", "vec_id").agg(F.any_value("label").alias("label"), F.any_value("raw").alias("raw"))
     reps = stored(one.groupBy("cls").agg(F.min("vec_id").alias("rep"), F.count("*").alias("n"), F.any_value("label").alias("label"), F.any_value("raw").alias("raw")), "classes")
     k, tables = tables_for(reps.count(), cfg)
-    member = stored(reps.select("rep", "label", "raw").mapInArrow(_propose(k, tables, cfg), "rep long, bucket long, tab int"), "buckets")
+    codes = stored(reps.select("rep", "n", "label", "raw").mapInArrow(_code(k, tables, cfg), "rep long, n long, label long, dim int, code binary, factor double, step double"), "codes")
+    member = stored(codes.select("rep", "label", "dim", "code").mapInArrow(_propose(k, tables), "rep long, bucket long, tab int"), "buckets")
     shared = member.groupBy("bucket").agg(F.count("*").alias("m")).where("m > 1")
     block = member.join(shared, "bucket").withColumn("g", F.ceil(F.col("m") / cfg.block).cast("int")).withColumn("b", F.pmod(F.xxhash64("rep"), F.col("g")).cast("int"))
     block = block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1))).select("bucket", "tab", F.least("b", "o").alias("b0"), F.greatest("b", "o").alias("b1"), "b", "rep")
-    pairs = block.join(reps.select("rep", "n", "label", "raw"), "rep").repartition("bucket", "b0", "b1").sortWithinPartitions("bucket", "b0", "b1", "rep")
+    # Codes and factors travel with the buckets; raw vectors only with what the bound leaves open.
+    pairs = block.join(codes, "rep").repartition("bucket", "b0", "b1").sortWithinPartitions("bucket", "b0", "b1", "rep")
+    asked = stored(pairs.mapInArrow(_undecided(k, tables, cfg), pairs.schema), "undecided")
+    pairs = asked.join(reps.select("rep", "raw"), "rep").repartition("bucket", "b0", "b1").sortWithinPartitions("bucket", "b0", "b1", "rep")
     found = pairs.mapInArrow(_links(k, tables, cfg), "u long, v long, links long")
     found = stored(found, "links")
     comp = components(found.where("v is not null").select("u", "v"))
