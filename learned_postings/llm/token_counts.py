@@ -3,10 +3,10 @@
 A merge joins two neighbouring pieces into a piece of the vocabulary, so no piece
 ever spans two characters that stand side by side in no piece of the vocabulary.
 A boundary between such characters is stable: the pieces on either side are the
-same whatever else is encoded along with them. Words are therefore counted once
-and kept in a bounded cache, and a huge text is encoded in overlapping chunks
-whose piece offsets are compared; chunks are spliced at a stable boundary that
-both have, and an overlap without one is widened.
+same whatever else is encoded along with them. A text of more than one chunk is
+encoded in overlapping chunks whose piece offsets are compared; chunks are spliced
+at a stable boundary that both have, and an overlap without one is widened. Words of
+texts that fit into one chunk are counted once and kept in a bounded cache.
 """
 
 from __future__ import annotations
@@ -29,9 +29,9 @@ SPACE = "▁"  # how the model writes a space
 class CountConfig:
     model: str = "piece_bpe_32k.model"
     limit: int = 4096
-    huge_chars: int = 65_536  # longer texts are encoded in overlapping chunks
-    chunk_chars: int = 16_384
-    overlap_chars: int = 256
+    huge_chars: int = 4_096  # longer texts are encoded in overlapping chunks
+    chunk_chars: int = 4_096
+    overlap_chars: int = 96
     cache_words: int = 600_000
 
 
@@ -82,15 +82,15 @@ class PieceCounter(dict):
         at = np.searchsorted(firsts, begins, "right") - 1
         return at.tolist() if lead else (at[at > 0] - 1).tolist()
 
-    def count_chunked(self, text: str) -> int:
-        """The count of a huge text by overlapping chunks, spliced at stable common boundaries."""
-        cfg, n, total, begin, lead = self.cfg, len(text), 0, 0, True
+    def count_chunked(self, text: str) -> tuple[int, int]:
+        """The count of a huge text by overlapping chunks, spliced at stable common boundaries, and the number of chunks."""
+        cfg, n, total, begin, lead, chunks = self.cfg, len(text), 0, 0, True, 1
         while True:
             overlap, size = cfg.overlap_chars, cfg.chunk_chars
             while True:
                 end = min(begin + size, n)
                 if end == n:
-                    return total + len(self._offsets(text[begin:], lead))
+                    return total + len(self._offsets(text[begin:], lead)), chunks
                 left = self._offsets(text[begin:end], lead)
                 reach = max(end - overlap, begin + 1)
                 right = set(self._offsets(text[reach : min(end + overlap, n)], False))
@@ -98,14 +98,17 @@ class PieceCounter(dict):
                 if at is not None:
                     total += sum(begin + o < at for o in left)
                     begin, lead = at, False
+                    chunks += 1
                     break
                 overlap *= 2
                 if overlap >= size:
                     size *= 2
 
     def count(self, text: str) -> int:
-        if len(text) > self.cfg.huge_chars:
-            return self.count_chunked(text)
+        return self.count_chunked(text)[0] if len(text) > self.cfg.huge_chars else self.count_words(text)
+
+    def count_words(self, text: str) -> int:
+        """The count of a text by its words, which a stable boundary parts."""
         if not self.words_are_stable:
             return self._pieces(text)
         if "  " in text or text[:1] == " " or text[-1:] == " " or SPACE in text:
@@ -124,7 +127,7 @@ def piece_counter(path: str, cfg: CountConfig) -> PieceCounter:
 
 
 def _count(path: str, cfg: CountConfig):
-    schema = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_tokens", pa.int64()), ("over_limit", pa.bool_())])
+    schema = pa.schema([("doc_id", pa.int64()), ("n_bytes", pa.int64()), ("n_tokens", pa.int64()), ("over_limit", pa.bool_()), ("n_chunks", pa.int64())])
 
     def run(batches):
         counter = piece_counter(path, cfg)
@@ -132,19 +135,20 @@ def _count(path: str, cfg: CountConfig):
             for lo in range(0, batch.num_rows, 256):
                 part = batch.slice(lo, 256)
                 texts = [t or "" for t in part.column(1).to_pylist()]
-                counts = [counter.count(t) for t in texts]
+                both = [counter.count_chunked(t) if len(t) > cfg.huge_chars else (counter.count_words(t), 1) for t in texts]
+                counts = [c for c, _ in both]
                 sizes = [len(t.encode()) for t in texts]
-                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64()), pa.array([c > cfg.limit for c in counts], pa.bool_())], schema=schema)
+                yield pa.RecordBatch.from_arrays([part.column(0), pa.array(sizes, pa.int64()), pa.array(counts, pa.int64()), pa.array([c > cfg.limit for c in counts], pa.bool_()), pa.array([k for _, k in both], pa.int64())], schema=schema)
 
     return run
 
 
 def token_counts(docs: DataFrame, cfg: CountConfig = CountConfig(), id_col: str = "doc_id", text_col: str = "text", model: str | None = None) -> DataFrame:
-    """One row per input row: doc_id, n_bytes, n_tokens, over_limit.
+    """One row per input row: doc_id, n_bytes, n_tokens, over_limit, n_chunks (1: nothing was spliced).
 
     Null texts count as empty, an empty text has no tokens; rows that repeat an id
     stay apart; an id may be null. An empty table gives no rows; other columns are
     not read. No shuffle: a row is read, counted and written in one task.
     """
     docs = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text"))
-    return docs.mapInArrow(_count(model or tokenizer_path(cfg.model), cfg), "doc_id long, n_bytes long, n_tokens long, over_limit boolean")
+    return docs.mapInArrow(_count(model or tokenizer_path(cfg.model), cfg), "doc_id long, n_bytes long, n_tokens long, over_limit boolean, n_chunks long")
