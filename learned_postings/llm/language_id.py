@@ -35,8 +35,7 @@ class LanguageConfig:
     orders: int = 4  # letter n-grams of 1 to so many letters
     bits: int = 16  # of the hashed table of each order
     smooth: float = 0.5
-    fit_docs: int = 6_000  # expected size of the training sample
-    fit_chars: int = 4_000  # of a sampled text, from its middle, in fitting only
+    fit_docs: int = 1_500  # expected size of the training sample of a language
     script_share: float = 0.01  # a language is a candidate for scripts of at least so many of its letters
     switch: float = 8.0  # penalty of a change of language between two words
     batch_chars: int = 6_000_000  # texts decoded together
@@ -149,13 +148,17 @@ def viterbi(scores: np.ndarray, bounds: np.ndarray, penalty: float) -> np.ndarra
 
 
 def train(docs: DataFrame, cfg: LanguageConfig = LanguageConfig(), id_col: str = "doc_id", text_col: str = "text", lang_col: str = "lang") -> LanguageModel:
-    """Learn from rows of non-null text and lang; a hash sample of about cfg.fit_docs rows sets the tables."""
+    """Learn from rows of non-null text and lang; a hash sample of about cfg.fit_docs rows of each language, read whole, sets the tables.
+
+    A language of fewer rows is learned from all of them, so none is lost however rare it is.
+    """
     rows = docs.select(F.col(id_col).alias("k"), F.col(text_col).alias("t"), F.col(lang_col).alias("lang")).where("t is not null and lang is not null")
-    n = rows.select("lang").count()
-    if n > cfg.fit_docs:
-        rows = rows.where(F.pmod(F.xxhash64("k", F.lit(5)), F.lit(1 << 24)) < int(cfg.fit_docs / n * (1 << 24)))
-    middle = F.greatest(F.lit(1), ((F.length("t") - cfg.fit_chars) / 2).cast("int"))
-    rows = rows.select("lang", F.substring(F.col("t"), middle, F.lit(cfg.fit_chars)).alias("t"))
+    # One number for each language that the model will know.
+    share = {r.lang: min(1.0, cfg.fit_docs / r.n) for r in rows.groupBy("lang").agg(F.count("*").alias("n")).collect()}
+    if any(x < 1 for x in share.values()):
+        limit = F.create_map(*[c for name, x in share.items() for c in (F.lit(name), F.lit(int(x * (1 << 24))))])
+        rows = rows.where(F.pmod(F.xxhash64("k", F.lit(5)), F.lit(1 << 24)) < limit[F.col("lang")])
+    rows = rows.select("lang", "t")
 
     def run(batches):
         sums: dict[tuple[str, int], np.ndarray] = {}
