@@ -22,7 +22,6 @@ from .textvec import U, gram_hashes, lowered, span_hashes, text_pieces
 class QualityConfig:
     bits: int = 18  # of the hashed feature space
     fit_rows: int = 6_000  # expected size of the labelled sample that the model is fitted on
-    fit_chars: int = 20_000  # bound of a sampled text, by its middle, in fitting only
     calibrate: float = 0.25  # share of the sample that sets the probability scale
     smooth: float = 1.0
     c: float = 1.0  # cost of a violated margin
@@ -161,15 +160,14 @@ def fit(x: list[np.ndarray], labels: np.ndarray, cfg: QualityConfig = QualityCon
 
 
 def train(docs: DataFrame, labels: DataFrame, cfg: QualityConfig = QualityConfig(), id_col: str = "doc_id", text_col: str = "text", label_col: str = "quality") -> NbSvm:
-    """Fit on a hash sample of about cfg.fit_rows labelled rows; the sample's size does not grow with the data."""
+    """Fit on the whole texts of a hash sample of about cfg.fit_rows labelled rows; the sample's size does not grow with the data."""
     labels = labels.select(F.col(id_col).alias("k"), F.col(label_col).alias("y")).where("k is not null and y is not null").dropDuplicates(["k"])
     n = labels.count()
     share = int(cfg.fit_rows / max(n, 1) * (1 << 24))
     chosen = labels if n <= cfg.fit_rows else labels.where(F.pmod(F.xxhash64("k", F.lit(11)), F.lit(1 << 24)) < share)
-    middle = F.greatest(F.lit(1), ((F.length("t") - cfg.fit_chars) / 2).cast("int"))
     docs = docs.select(F.col(id_col).alias("k"), F.coalesce(text_col, F.lit("")).alias("t"))
     # About fit_rows small rows, whatever the input: a proven bound, hence a broadcast.
-    sample = docs.join(F.broadcast(chosen), "k").select("k", "y", F.substring(F.col("t"), middle, F.lit(cfg.fit_chars)).alias("t"))
+    sample = docs.join(F.broadcast(chosen), "k").select("k", "y", "t")
 
     def run(batches):
         for b in batches:
