@@ -9,7 +9,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 
 from learned_postings.llm import decontamination, minhash_dedup, packing, quality, substring_dedup
-from learned_postings.llm.common import stored, table
+from learned_postings.llm.common import drop_written, stored, table, written
 
 
 def good_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -52,6 +52,9 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
+    before = written(spark)
     for name, stage in STAGES[:-1]:
         docs = stored(stage(spark, docs, sf_dir), name)
+        # Of a stage that is written only its own table is read again.
+        drop_written(spark, [*before, written(spark)[-1]])
     return STAGES[-1][1](spark, docs, sf_dir)
