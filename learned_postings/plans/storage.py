@@ -2,19 +2,23 @@
 
 from __future__ import annotations
 
+import atexit
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 _own: dict[str, str] = {}
+_made: list[tuple[str, str]] = []  # (application, path) of the tables that stored() wrote
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """spark.checkpoint.dir of the session; a temporary folder only where it is unset."""
+    """spark.checkpoint.dir of the session; a temporary folder only where it is unset and all runs on one machine."""
     given = spark.sparkContext.getConf().get("spark.checkpoint.dir", None)
     if given:
         return given.rstrip("/")
+    if not spark.sparkContext.master.startswith("local"):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     return _own.setdefault(spark.sparkContext.applicationId, "file://" + tempfile.mkdtemp(prefix="postings-"))
 
 
@@ -24,6 +28,25 @@ def new_path(spark: SparkSession, what: str) -> str:
 
 def stored(df: DataFrame, what: str = "table") -> DataFrame:
     """Write df and read it back: computed once, lineage cut, safe against lost executors."""
-    path = new_path(df.sparkSession, what)
+    spark = df.sparkSession
+    path = new_path(spark, what)
+    if not _made:
+        atexit.register(_drop_all)
+    _made.append((spark.sparkContext.applicationId, path))
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def drop_written(spark: SparkSession) -> None:
+    """Delete every table that stored() wrote for this application; for when no DataFrame reads them any more."""
+    app = spark.sparkContext.applicationId
+    for path in [p for a, p in _made if a == app]:
+        p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+        p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(p, True)
+        _made.remove((app, path))
+
+
+def _drop_all() -> None:
+    spark = SparkSession.getActiveSession()
+    if spark is not None and not spark.sparkContext._jsc.sc().isStopped():
+        drop_written(spark)
