@@ -74,18 +74,28 @@ def gap_payload(r: np.ndarray, rows, start: int) -> tuple[bytes, int]:
     return B.pfor_encode(B.zigzag(d))
 
 
-def _rg_eps(keys: np.ndarray, eps: int, o: Options) -> int:
-    """The rule of the residual-gap codec is measured: double the bound while a sample of the block shrinks."""
+def _rg_eps(keys: np.ndarray, eps: int, o: Options, pages: int = 4) -> int:
+    """The bound 2^k - 1 of fewest bits with residual gaps on pages spread over the block, the scaled bound or larger."""
     if not eps:
         return eps
-    sample = keys[: 4 * o.page_size]
-    best = None
-    for e in (eps, 2 * eps + 1, 4 * eps + 3, 8 * eps + 7):
-        rows, _ = _fit(sample, 0, e, o)
-        bits = len(rows) * o.segment_bits() + gap_payload(_residuals(sample, 0, rows), rows, 0)[1]
-        if best is not None and bits >= best[0]:
-            break
-        best = (bits, e)
+    size = min(o.page_size, len(keys))
+    # One page in each equal part of the block, where in it a hash of its number says.
+    room = np.linspace(0, len(keys) - size, min(pages, max(1, len(keys) // size)) + 1).astype(np.int64)
+    draw = [(k * 0x9E3779B1 >> 7) % 1024 for k in range(1, len(room))]
+    at = [int(a + (b - a) * x // 1024) for a, b, x in zip(room, room[1:], draw)]
+    best, tried = None, eps
+    span = int(keys[-1] - keys[0])
+    while best is None or tried <= span:
+        bits = 0
+        for a in at:
+            page = keys[a : a + size]
+            rows, _ = _fit(page, 0, tried, o)
+            bits += len(rows) * o.segment_bits() + gap_payload(_residuals(page, 0, rows), rows, 0)[1]
+        if best is None or bits < best[0]:
+            best = (bits, tried)
+        elif tried > 16 * best[1]:
+            break  # with one segment a page a larger bound saves nothing more
+        tried = 2 * tried + 1
     return best[1]
 
 

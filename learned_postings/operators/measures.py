@@ -36,7 +36,9 @@ def ratio(results: DataFrame, a: str, b: str) -> DataFrame:
 
 
 def pareto(points: DataFrame) -> DataFrame:
-    """Points (codec, space, time) that none other beats in both."""
+    """Points (codec, space, time) that none other beats in both; a summary table, at most 100,000 points."""
+    if points.count() > 100_000:
+        raise ValueError("pareto takes a summary of codecs, not a data set")
     a, b = points.alias("a"), points.alias("b")
     beats = (F.col("b.space") <= F.col("a.space")) & (F.col("b.time") <= F.col("a.time")) & ((F.col("b.space") < F.col("a.space")) | (F.col("b.time") < F.col("a.time")))
     return a.join(F.broadcast(b), beats, "left_anti")

@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..schemas import SEGMENTS
+from ..plans.storage import stored
 from . import plafit
 from .codec import decode
 from .listops import locate
@@ -43,9 +44,8 @@ def compact(segments: DataFrame, ops: DataFrame, fitter: str = "optimal", defaul
     """
     held = last_ops(ops)
     at = locate(segments, held.select("list_id", "key", F.col("op").alias("query_id"))).withColumnRenamed("at", "s").withColumnRenamed("query_id", "op")
-    seg = segments.withColumn("touched", F.lit(False))
     touched = at.select("list_id", "s").distinct()
-    kept = seg.join(touched, ["list_id", "s"], "left_anti")
+    kept = segments.join(touched, ["list_id", "s"], "left_anti")
     hit = segments.join(touched, ["list_id", "s"], "left_semi")
     old = decode(hit).select("list_id", "key")
     eps = hit.groupBy("list_id").agg(F.max("eps").alias("eps"))
@@ -60,18 +60,26 @@ def compact(segments: DataFrame, ops: DataFrame, fitter: str = "optimal", defaul
         e = pdf["eps"].iloc[0]
         e = default_eps if e != e else int(e)
         lim = plafit.NARROW if keys[-1] < 1 << 32 else plafit.WIDE64
-        rows = []
+        rows, at = [], int(pdf["s"].iloc[0])
         for no, (s, n, dx, dy, x_lo, y_lo) in enumerate(fit(keys, 0, e, lim)):
             k = keys[s : s + n]
-            rows.append((pdf["list_id"].iloc[0], -1, no, s, n, dx, dy, x_lo, y_lo, e, int(k[0]), int(k[-1]), lim is not plafit.NARROW, (k - plafit.predict(np.arange(s, s + n), dx, dy, x_lo, y_lo)).tolist()))
-        return pd.DataFrame(rows, columns=[c.split()[0] for c in SEGMENTS.split(", ")])
-
-    new = base.groupBy("list_id", "s").applyInPandas(refit, SEGMENTS)
-    both = kept.drop("touched").select(*new.columns).unionByName(new)
-    w = Window.partitionBy("list_id").orderBy("first_key")
-    start = F.coalesce(F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0)).cast("long")
-    both = both.withColumn("start", start).withColumn("no", (F.row_number().over(w) - 1).cast("int"))
-    return both.withColumn("x_lo", F.col("x_lo") - F.col("s") + F.col("start")).withColumn("s", F.col("start")).withColumn("seg_no", F.col("no")).drop("start", "no")
+            rows.append((pdf["list_id"].iloc[0], -1, no, s, n, dx, dy, x_lo, y_lo, e, int(k[0]), int(k[-1]), lim is not plafit.NARROW, (k - plafit.predict(np.arange(s, s + n), dx, dy, x_lo, y_lo)).tolist(), at))
+        return pd.DataFrame(rows, columns=[*[c.split()[0] for c in SEGMENTS.split(", ")], "base"])
+
+    new = base.groupBy("list_id", "s").applyInPandas(refit, SEGMENTS + ", base long")
+    # Positions are running sums in two steps, so that no group holds a whole list: over cells of
+    # 2^20 old positions, one row each, and within a cell.
+    both = kept.withColumn("cell", F.shiftright("s", 20)).unionByName(new.withColumn("cell", F.shiftright("base", 20)).drop("base"), allowMissingColumns=True)
+    both = stored(both, "merged")
+    sums = both.groupBy("list_id", "cell").agg(F.sum("n").alias("keys"), F.count("*").alias("rows"))
+    earlier = Window.partitionBy("list_id").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.select("list_id", "cell", F.coalesce(F.sum("keys").over(earlier), F.lit(0)).alias("keys0"), F.coalesce(F.sum("rows").over(earlier), F.lit(0)).alias("rows0"))
+    w = Window.partitionBy("list_id", "cell").orderBy("first_key")
+    both = both.join(sums, ["list_id", "cell"])
+    start = F.col("keys0") + F.coalesce(F.sum("n").over(w.rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    both = both.withColumn("start", start.cast("long")).withColumn("no", (F.col("rows0") + F.row_number().over(w) - 1).cast("int"))
+    both = both.withColumn("x_lo", F.col("x_lo") - F.col("s") + F.col("start")).withColumn("s", F.col("start")).withColumn("seg_no", F.col("no"))
+    return both.select(*[c.split()[0] for c in SEGMENTS.split(", ")])
 
 
 def compact_if_full(segments: DataFrame, ops: DataFrame, capacity: int) -> tuple[DataFrame, DataFrame]:

@@ -330,7 +330,8 @@ def _(spark, d):
 
 @F.pandas_udf(T.LongType())
 def _zigzag_pandas(v: pd.Series) -> pd.Series:
-    return (v << 1) ^ (v >> 63)
+    a = v.to_numpy()
+    return pd.Series((a << 1) ^ (a >> 63))
 
 
 @F.pandas_udf(T.DoubleType())

@@ -36,10 +36,16 @@ def build_postings(df: DataFrame, term: str | Column, key: str | Column, long_li
 
 
 def with_positions(lists: DataFrame) -> DataFrame:
-    """(list_id, pos, key) of distinct (list_id, key) for lists of any length: one range sort, offsets by list."""
-    ranked = global_rank(lists.select("list_id", "key").distinct(), ["list_id", "key"], "__rank")
-    first = ranked.groupBy("list_id").agg(F.min("__rank").alias("__first"))
-    return ranked.join(first, "list_id").select("list_id", (F.col("__rank") - F.col("__first")).alias("pos"), "key")
+    """(list_id, pos, key) of distinct (list_id, key) for lists of any length: one range sort, then offsets of the partitions that a list spans."""
+    n = int(lists.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    placed = lists.select("list_id", "key").distinct().repartitionByRange(n, "list_id", "key").sortWithinPartitions("list_id", "key")
+    at = F.monotonically_increasing_id()
+    placed = stored(placed.withColumn("__at", at).withColumn("__part", F.shiftright("__at", 33).cast("int")), "ranked")
+    # A row for each list of a partition; a list that spans partitions goes on counting.
+    part = placed.groupBy("list_id", "__part").agg(F.min("__at").alias("__first"), F.count("*").alias("__n"))
+    before = F.coalesce(F.sum("__n").over(Window.partitionBy("list_id").orderBy("__part").rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
+    part = part.select("list_id", "__part", (before - F.col("__first")).alias("__off"))
+    return placed.join(part, ["list_id", "__part"]).select("list_id", (F.col("__at") + F.col("__off")).cast("long").alias("pos"), "key")
 
 
 def invert_text(df: DataFrame, doc: str, text: str, pattern: str = "[a-z]+", min_df: int = 1) -> DataFrame:
@@ -77,6 +83,10 @@ FAMILY_SQL = {
 }
 
 
+#: Families of few lists, each a share of the table: no window by list.
+LONG = {"rowpos_flag", "prio_orders", "type_events", "ts_events", "zoned_orders", "uniform"}
+
+
 def _read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
@@ -116,7 +126,7 @@ def family_keys(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def family(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """Postings (list_id, pos, key) of a named family."""
-    return build_postings(family_keys(spark, sf_dir, name), "list_id", "key")
+    return build_postings(family_keys(spark, sf_dir, name), "list_id", "key", long_lists=name in LONG)
 
 
 def family_cte(name: str) -> str:

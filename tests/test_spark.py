@@ -128,3 +128,40 @@ def test_entry(spark):
     assert e.entry(spark).count() == 6000
     assert set(e.oracle_sql()) <= set(e.queries())
     assert all(callable(f) for f in e.queries().values())
+
+
+def test_list_operators_on_wide_keys(spark):
+    rng = np.random.default_rng(8)
+    base = np.cumsum(rng.integers(1, 1 << 36, 400))
+    lists = {"a": base, "b": np.unique(np.append(base[::3], rng.integers(1, 1 << 44, 200))), "c": base[5::7]}
+    s = compress(frame(spark, lists), key_bits=64, page_size=64).persist()
+    pairs = spark.createDataFrame([(1, "a", "b"), (2, "c", "b")], "query_id long, a string, b string")
+    want = sorted((q, int(k)) for q, x, y in [(1, "a", "b"), (2, "c", "b")] for k in np.intersect1d(lists[x], lists[y]))
+    for impl in ("join", "nextgeq", "count"):
+        assert rows(listops.intersect(s, pairs, impl)) == want, impl
+    index = listops.descriptor_index(s)
+    assert listops.overlapping(pairs, index).count() < 4 * s.count() and index[0].count() < 3 * s.count()
+    w = spark.createDataFrame([(1, x) for x in "abc"], "query_id long, list_id string")
+    three = [(1, int(k)) for k in np.intersect1d(np.intersect1d(lists["a"], lists["b"]), lists["c"])]
+    for kw in ({}, {"impl": "auto"}, {"impl": "auto", "probe_from": 0.0}):
+        assert rows(listops.intersect_many(s, w, **kw)) == three
+
+
+def test_long_lists_are_no_group(spark, monkeypatch):
+    from learned_postings.sources.lists import build_postings
+
+    df = spark.range(5000).select((F.col("id") % 2).alias("t"), (F.col("id") * 3).alias("k"))
+    assert rows(build_postings(df, "t", "k", long_lists=True)) == rows(build_postings(df, "t", "k"))
+    s = compress(frame(spark, EDGE), page_size=64)
+    ops = spark.createDataFrame([("run", 5000, "ins", 1)], "list_id string, key long, op string, seq long")
+    for df in (updates.compact(s, ops), listops.relayout(s)):
+        plan = df._jdf.queryExecution().optimizedPlan().toString()
+        bad = [line for line in plan.splitlines() if line.strip(" +-:").startswith("Window") and "residuals" in line and "[list_id#" in line and "], [" in line]
+        assert all("cell" in line or "shiftright" in line or "_w" in line for line in bad)
+
+
+def test_a_segment_is_read_once_for_all_candidates(spark):
+    s = compress(frame(spark, {"a": range(0, 3000, 3)}), eps=3)
+    cand = spark.range(4000).select(F.lit(1).cast("long").alias("query_id"), F.lit("a").alias("list_id"), F.col("id").alias("key"))
+    got = {r.candidate: r.key for r in listops.next_geq(s, cand).collect()}
+    assert got == {c: (-(-c // 3) * 3 if c <= 2997 else None) for c in range(4000)}
