@@ -1,186 +1,216 @@
 """Conventional codecs of gap blocks, each with real payloads and decoding.
 
-A block holds up to 128 keys; base_key is the key before the block (-1 before the
-first), so every gap is at least 1. Codes are written as bit strings and packed.
+A block holds up to 128 keys, one of `pef` as many as its partition; base_key is the
+key before the block (-1 before the first), so every gap is at least 1. All blocks of
+a batch are coded together over whole arrays and read in lanes, one lane a block.
 """
 
 from __future__ import annotations
 
-import math
 from collections import Counter
 from collections.abc import Callable
 from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..operators.plafit import optimal
+from ..operators.listops import Store
+from ..operators.plafit import optimal, predict
 from ..operators.runs import map_groups
 from ..operators.stats import before
-from ..schemas import BASELINE
+from ..schemas import BASELINE, PRIOR
+from .bitio import Fields, Lanes, bit_length, field, joined, pack, ranges, rowwise
 
 BLOCK = 128
+SKIP_BITS = 128  # base_key and max_key of a block
 
 
-def bits(v: int, w: int) -> str:
-    return format(v, f"0{w}b") if w else ""
+class Blocks:
+    """Gaps of blocks one after the other."""
 
+    def __init__(self, gaps: np.ndarray, n: np.ndarray):
+        self.g, self.n = np.asarray(gaps, np.int64), np.asarray(n, np.int64)
+        self.count = len(self.n)
+        self.off = np.append(0, np.cumsum(self.n))
+        self.block, self.i = ranges(self.n)
+        self.len = bit_length(self.g)
+        self.all = np.arange(self.count)
 
-class Reader:
-    def __init__(self, data: bytes, size: int):
-        self.s = "".join(map("{:08b}".format, data))[:size]
-        self.at = 0
-
-    def take(self, w: int) -> int:
-        self.at += w
-        return int(self.s[self.at - w : self.at], 2) if w else 0
+    def table(self, v: np.ndarray, pad: int = 0, fill: int = 0) -> np.ndarray:
+        """Values as one row a block."""
+        out = np.full((self.count, int(self.n.max(initial=0)) + pad), fill, v.dtype)
+        out[self.block, self.i] = v
+        return out
 
-    def unary(self) -> int:
-        """Zeros before the next one."""
-        one = self.s.index("1", self.at)
-        n, self.at = one - self.at, one + 1
-        return n
+    def of(self, v: np.ndarray, how) -> np.ndarray:
+        return how.reduceat(v, self.off[:-1]) if self.count else np.zeros(0, v.dtype)
 
 
-# --- codes of one gap ---
+def each_gap(read: Callable[[Lanes, np.ndarray], np.ndarray]):
+    """Reader of blocks whose gaps stand one after the other: the i-th gaps of all blocks at once."""
 
+    def run(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        out = np.zeros((lanes.count, int(n.max(initial=0))), np.int64)
+        for i in range(out.shape[1]):
+            k = np.flatnonzero(n > i)
+            out[k, i] = read(lanes, k)
+        return out[ranges(n)]
 
-def vbyte(g: int) -> str:
-    out = []
-    while g >= 128:
-        out.append("1" + bits(g & 127, 7))
-        g >>= 7
-    return "".join(out) + "0" + bits(g, 7)
-
-
-def vbyte_read(r: Reader) -> int:
-    v = shift = 0
-    while True:
-        more, low = r.take(1), r.take(7)
-        v |= low << shift
-        shift += 7
-        if not more:
-            return v
+    return run
 
 
-def gamma(g: int) -> str:
-    n = g.bit_length() - 1
-    return "0" * n + bits(g, n + 1)
+# --- codes of one gap ---
 
 
-def gamma_read(r: Reader) -> int:
-    n = r.unary()
-    return (1 << n) | r.take(n)
+def vbyte(b: Blocks, only: np.ndarray | None = None) -> Fields:
+    g, block = (b.g, b.block) if only is None else (b.g[only], b.block[only])
+    k = np.maximum(-(-bit_length(g) // 7), 1)
+    at, j = ranges(k)
+    return field(block[at], (g[at] >> (7 * j)) & 127 | ((j < k[at] - 1) << 7), 8)
 
 
-def delta(g: int) -> str:
-    n = g.bit_length()
-    return gamma(n) + bits(g - (1 << (n - 1)), n - 1)
+def vbyte_read(lanes: Lanes, k: np.ndarray) -> np.ndarray:
+    out, todo, shift = np.zeros(len(k), np.int64), np.arange(len(k)), 0
+    while len(todo):
+        x = lanes.take(k[todo], 8)
+        out[todo] |= (x & 127) << shift
+        todo, shift = todo[x > 127], shift + 7
+    return out
 
 
-def delta_read(r: Reader) -> int:
-    n = gamma_read(r) - 1
-    return (1 << n) | r.take(n)
+def gamma(b: Blocks) -> Fields:
+    return rowwise(b.block, (0, b.len - 1), (b.g, b.len))
 
 
-def rice_parameter(gaps: list[int]) -> int:
-    """Bits of the remainder: log2 of the mean gap less one, floored."""
-    mean = (sum(gaps) - len(gaps)) // len(gaps)
-    return mean.bit_length() - 1 if mean >= 1 else 0
+def gamma_read(lanes: Lanes, k: np.ndarray) -> np.ndarray:
+    n = lanes.unary(k)
+    return (np.int64(1) << n) | lanes.take(k, n)
 
 
-# --- codes of a block of gaps ---
+def delta_fields(block: np.ndarray, v: np.ndarray) -> Fields:
+    n = bit_length(v)
+    m = bit_length(n)
+    return rowwise(block, (0, m - 1), (n, m), (v & ((np.int64(1) << (n - 1)) - 1), n - 1))
 
 
-def _each(code):
-    return lambda g: "".join(map(code, g))
+def delta(b: Blocks) -> Fields:
+    return delta_fields(b.block, b.g)
 
 
-def _read_each(read):
-    return lambda r, n: [read(r) for _ in range(n)]
+def delta_read(lanes: Lanes, k: np.ndarray) -> np.ndarray:
+    n = gamma_read(lanes, k) - 1
+    return (np.int64(1) << n) | lanes.take(k, n)
 
 
-def rice(g: list[int]) -> str:
-    k = rice_parameter(g)
-    return bits(k, 6) + "".join("0" * ((x - 1) >> k) + "1" + bits((x - 1) & ((1 << k) - 1), k) for x in g)
+# --- codes of a block of gaps ---
 
 
-def rice_read(r: Reader, n: int) -> list[int]:
-    k = r.take(6)
-    return [((r.unary() << k) | r.take(k)) + 1 for _ in range(n)]
+def rice(b: Blocks) -> Fields:
+    """Bits of the remainder: log2 of the mean gap less one, floored."""
+    mean = (b.of(b.g, np.add) - b.n) // b.n
+    k = np.maximum(bit_length(mean) - 1, 0)
+    own = k[b.block]
+    x = b.g - 1
+    return joined(field(b.all, k, 6), rowwise(b.block, (1, (x >> own) + 1), (x & ((np.int64(1) << own) - 1), own)))
 
 
-def packed(g: list[int]) -> str:
-    w = max(x.bit_length() for x in g)
-    return bits(w, 6) + "".join(bits(x, w) for x in g)
+def rice_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    w = lanes.take(np.arange(lanes.count), 6)
+    return each_gap(lambda r, k: (r.unary(k) << w[k] | r.take(k, w[k])) + 1)(lanes, n, ends)
 
 
-def packed_read(r: Reader, n: int) -> list[int]:
-    w = r.take(6)
-    return [r.take(w) for _ in range(n)]
+def packed(b: Blocks) -> Fields:
+    w = b.of(b.len, np.maximum)
+    return joined(field(b.all, w, 6), field(b.block, b.g, w[b.block]))
 
 
-def _patched(g: list[int], w: int, highs: Callable[[list[int], list[int]], str]) -> str:
-    at = [i for i, x in enumerate(g) if x.bit_length() > w]
-    return bits(w, 6) + bits(len(at), 8) + "".join(bits(x & ((1 << w) - 1), w) for x in g) + highs(at, [g[i] >> w for i in at])
+def packed_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    return lanes.run(n, lanes.take(np.arange(lanes.count), 6))
 
 
-def _patched_read(r: Reader, n: int, highs) -> list[int]:
-    w, k = r.take(6), r.take(8)
-    g = [r.take(w) for _ in range(n)]
-    for i, h in highs(r, k):
-        g[i] |= h << w
-    return g
+def _low(b: Blocks, w: np.ndarray) -> tuple[Fields, np.ndarray]:
+    """Header and low bits of blocks at widths w, and which gaps are exceptions."""
+    own = w[b.block]
+    over = b.len > own
+    m = np.bincount(b.block[over], minlength=b.count)
+    low = b.g & np.where(own < 63, (np.int64(1) << np.minimum(own, 62)) - 1, -1)
+    return joined(rowwise(b.all, (w, 6), (m, 8)), field(b.block, low, own)), over
 
 
-def _flat_highs(at, hs):
-    top = max((h.bit_length() for h in hs), default=0)
-    return bits(top, 6) + "".join(bits(i, 7) + bits(h, top) for i, h in zip(at, hs))
+def _low_read(lanes: Lanes, n: np.ndarray):
+    k = np.arange(lanes.count)
+    w, m = lanes.take(k, 6), lanes.take(k, 8)
+    return w, m, lanes.run(n, w)
 
 
-def _flat_read(r, k):
-    top = r.take(6)
-    return [(r.take(7), r.take(top)) for _ in range(k)]
+def _raise(low: np.ndarray, n: np.ndarray, w: np.ndarray, lane: np.ndarray, at: np.ndarray, high: np.ndarray) -> np.ndarray:
+    low[(np.cumsum(n) - n)[lane] + at] |= high << w[lane]
+    return low
 
 
-def pfor(g: list[int]) -> str:
+def pfor(b: Blocks) -> Fields:
     """Width of 90 % of the values, the rest patched."""
-    lengths = sorted(x.bit_length() for x in g)
-    return _patched(g, lengths[math.ceil(0.9 * len(g)) - 1], _flat_highs)
-
-
-def pfor_read(r, n):
-    return _patched_read(r, n, _flat_read)
-
-
-def _grouped_highs(at, hs):
-    """Exceptions by width, each group filled up to whole words."""
-    out = []
-    for w in sorted({h.bit_length() for h in hs}):
-        own = [(i, h) for i, h in zip(at, hs) if h.bit_length() == w]
-        s = "".join(bits(i, 7) for i, _ in own) + "".join(bits(h, w) for _, h in own)
-        out.append(bits(w, 6) + bits(len(own), 8) + s + "0" * (-len(s) % 32))
-    return "".join(out)
-
-
-def _grouped_read(r, k):
-    out = []
-    while len(out) < k:
-        w, m = r.take(6), r.take(8)
-        at = [r.take(7) for _ in range(m)]
-        out += zip(at, [r.take(w) for _ in range(m)])
-        r.take(-(m * (7 + w)) % 32)
-    return out
-
-
-def fastpfor(g: list[int]) -> str:
-    return min((_patched(g, w, _grouped_highs) for w in range(max(x.bit_length() for x in g) + 1)), key=len)
-
-
-def fastpfor_read(r, n):
-    return _patched_read(r, n, _grouped_read)
+    order = np.lexsort((b.len, b.block))
+    w = b.len[order][b.off[:-1] + np.ceil(0.9 * b.n).astype(np.int64) - 1]
+    low, over = _low(b, w)
+    e = b.block[over]
+    high = b.g[over] >> w[e]
+    top = np.zeros(b.count, np.int64)
+    np.maximum.at(top, e, bit_length(high))
+    return joined(low, field(b.all, top, 6), rowwise(e, (b.i[over], 7), (high, top[e])))
+
+
+def pfor_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    w, m, low = _low_read(lanes, n)
+    top = lanes.take(np.arange(lanes.count), 6)
+    at, high = lanes.strided(m, 7 + top, 0, 7), lanes.strided(m, 7 + top, 7, top)
+    return _raise(low, n, w, np.repeat(np.arange(lanes.count), m), at, high)
+
+
+def fastpfor(b: Blocks) -> Fields:
+    """Cheapest width; exceptions by width, each group filled up to whole words."""
+    top = int(b.len.max(initial=0))
+    hist = np.zeros((b.count, top + 1), np.int64)
+    np.add.at(hist, (b.block, b.len), 1)
+    cost = np.full((b.count, top + 1), np.int64(1) << 60)
+    longest = b.of(b.len, np.maximum)
+    for w in range(top + 1):
+        c = 14 + b.n * w
+        for size in range(w + 1, top + 1):
+            m = hist[:, size]
+            c = c + np.where(m > 0, 14 + -(-m * (7 + size - w) // 32) * 32, 0)
+        cost[:, w] = np.where(w <= longest, c, cost[:, w])
+    w = cost.argmin(axis=1)
+    low, over = _low(b, w)
+    e, i = b.block[over], b.i[over]
+    high = b.g[over] >> w[e]
+    size = bit_length(high)
+    group, which, m = np.unique(e * 128 + size, return_inverse=True, return_counts=True)
+    ge, gs = group // 128, group % 128
+    parts = [  # block, group's width, order in the group, place, value, width
+        (ge, gs, 0, 0, gs, 6), (ge, gs, 1, 0, m, 8), (e, size, 2, i, i, 7), (e, size, 3, i, high, size), (ge, gs, 4, 0, 0, -(m * (7 + gs)) % 32),
+    ]
+    cols = [np.concatenate([np.broadcast_to(np.asarray(p[c], np.int64), np.shape(p[0])) for p in parts]) for c in range(6)]
+    order = np.lexsort((cols[3], cols[2], cols[1], cols[0]))
+    return joined(low, (cols[4][order], cols[5][order], cols[0][order]))
+
+
+def fastpfor_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    w, left, low = _low_read(lanes, n)
+    left = left.copy()
+    while (left > 0).any():
+        k = np.flatnonzero(left > 0)
+        size, m = lanes.take(k, 6), lanes.take(k, 8)
+        lane, j = ranges(m)
+        at = lanes.read(lanes.at[k][lane] + 7 * j, 7)
+        high = lanes.read(lanes.at[k][lane] + (7 * m)[lane] + size[lane] * j, size[lane])
+        low = _raise(low, n, w, k[lane], at, high)
+        lanes.at[k] += -(-m * (7 + size) // 32) * 32
+        left[k] -= m
+    return low
 
 
 #: How each of the sixteen selectors of Simple16 cuts 28 bits.
@@ -189,252 +219,446 @@ S16 = [
     [5] * 4 + [4] * 2, [4] * 2 + [5] * 4, [6] * 3 + [5] * 2, [5] * 2 + [6] * 3, [7] * 4, [10] + [9] * 2, [14] * 2, [28],
 ]
 _S16_BIG = (1 << 28) - 1
+_CUT = np.array([c + [127] * (28 - len(c)) for c in S16])
+_MANY = np.array([len(c) for c in S16])
+_SHIFT = np.array([[28 - sum(c[: j + 1]) for j in range(len(c))] + [28] * (28 - len(c)) for c in S16])
+_MASK = np.array([[(1 << x) - 1 for x in c] + [0] * (28 - len(c)) for c in S16])
+
+
+def _s16_raw(lane: np.ndarray, v: np.ndarray, lanes: int) -> tuple[np.ndarray, np.ndarray]:
+    """Values as a row a lane, wide ones (28 ones or more) as a marker and three words; and their numbers."""
+    wide = v >= _S16_BIG
+    at, j = ranges(np.where(wide, 4, 1))
+    x = v[at]
+    raw = np.where(wide[at], np.choose(j, [np.full(len(x), _S16_BIG), x & (_S16_BIG >> 1), (x >> 27) & (_S16_BIG >> 1), x >> 54]), x)
+    n = np.bincount(lane[at], minlength=lanes)
+    table = np.zeros((lanes, int(n.max(initial=0)) + 28), np.int64)
+    table[ranges(n)] = raw
+    return table, n
+
+
+def _s16_words(lane: np.ndarray, v: np.ndarray, lanes: int, sizes_only: bool = False):
+    """Words of 32 bits of each lane's values, taken greedily: fields, or the number of words alone."""
+    table, n = _s16_raw(lane, v, lanes)
+    size = bit_length(table).astype(np.int8)
+    at, words, out = np.zeros(lanes, np.int64), np.zeros(lanes, np.int64), []
+    while True:
+        k = np.flatnonzero(at < n)
+        if not len(k):
+            break
+        cols = at[k][:, None] + np.arange(28)
+        own = size[k[:, None], cols]
+        s = np.stack([(own <= c).all(axis=1) for c in _CUT.astype(np.int8)]).argmax(axis=0)
+        if not sizes_only:
+            word = (np.where(_MASK[s] > 0, table[k[:, None], cols], 0) << np.minimum(_SHIFT[s], 27)).sum(axis=1)
+            out.append((s << 28 | word, k))
+        words[k] += 1
+        at[k] += _MANY[s]
+    if sizes_only:
+        return words
+    value = np.concatenate([x for x, _ in out]) if out else np.zeros(0, np.int64)
+    return joined(field(np.concatenate([k for _, k in out]) if out else np.zeros(0, np.int64), value, 32))
+
+
+def _s16_values(lanes: Lanes, n: np.ndarray) -> np.ndarray:
+    """The next n values of every lane, lane after lane."""
+    out = np.zeros((lanes.count, int(n.max(initial=0)) + 28), np.int64)
+    have, skip = np.zeros(lanes.count, np.int64), np.zeros(lanes.count, np.int64)
+    while True:
+        k = np.flatnonzero(have < n)
+        if not len(k):
+            return out[ranges(n)]
+        word = lanes.take(k, 32)
+        s = word >> 28
+        v = ((word & _S16_BIG)[:, None] >> np.minimum(_SHIFT[s], 28)) & _MASK[s]
+        plain = (skip[k] == 0) & ~((v == _S16_BIG).any(axis=1))
+        p = k[plain]
+        out[p[:, None], have[p][:, None] + np.arange(28)] = v[plain]
+        have[p] += _MANY[s[plain]]
+        # A marker takes all of its word; the three words of a wide value follow in further slots.
+        for r in np.flatnonzero(~plain).tolist():
+            a = k[r]
+            for x in v[r, : _MANY[s[r]]].tolist():
+                if have[a] >= n[a]:
+                    break
+                if skip[a]:
+                    out[a, have[a]] |= x << (27 * (3 - skip[a]))
+                    skip[a] -= 1
+                    have[a] += skip[a] == 0
+                elif x == _S16_BIG:
+                    skip[a], out[a, have[a]] = 3, 0
+                else:
+                    out[a, have[a]] = x
+                    have[a] += 1
 
 
-def simple16(values: list[int]) -> str:
-    out, i = [], 0
-    wide = []  # values of 28 ones or more: a marker and three words follow
-    for v in values:
-        wide += [v] if v < _S16_BIG else [_S16_BIG, v & (_S16_BIG >> 1), (v >> 27) & (_S16_BIG >> 1), v >> 54]
-    while i < len(wide):
-        for s, cut in enumerate(S16):
-            part = wide[i : i + len(cut)]
-            if all(v < 1 << w for v, w in zip(part, cut)):
-                out.append(bits(s, 4) + "".join(bits(v, w) for v, w in zip(part, cut)).ljust(28, "0"))
-                i += len(part)
-                break
-    return "".join(out)
-
-
-def simple16_read(r: Reader, n: int) -> list[int]:
-    out, raw = [], []
-
-    def pull(k):
-        while len(raw) < k:
-            raw.extend(r.take(w) for w in S16[r.take(4)])
-
-    # Unused slots of the last word are zeros and never asked for; words begin anew at every call.
-    for _ in range(n):
-        pull(1)
-        v = raw.pop(0)
-        if v == _S16_BIG:
-            pull(3)
-            v = raw.pop(0) | raw.pop(0) << 27 | raw.pop(0) << 54
-        out.append(v)
-    return out
+def simple16(b: Blocks) -> Fields:
+    return _s16_words(b.block, b.g, b.count)
 
 
-def _s16_highs(at, hs):
-    return simple16(np.diff([-1, *at]).tolist() + hs) if at else ""
+def simple16_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    return _s16_values(lanes, n)
 
 
-def _s16_read(r, k):
-    if not k:
-        return []
-    v = simple16_read(r, 2 * k)
-    return list(zip((np.cumsum(v[:k]) - 1).tolist(), v[k:]))
+def _exceptions(block: np.ndarray, i: np.ndarray, high: np.ndarray, lanes: int) -> tuple[np.ndarray, np.ndarray]:
+    """Steps between exceptions, then their high bits, lane after lane."""
+    first = np.append(True, block[1:] != block[:-1]) if len(block) else np.zeros(0, bool)
+    step = i - np.where(first, -1, np.append(0, i[:-1]) if len(i) else i)
+    lane = np.append(block, block)
+    order = np.argsort(lane, kind="stable")
+    return lane[order], np.append(step, high)[order]
 
 
-def optpfor(g: list[int]) -> str:
+def optpfor(b: Blocks) -> Fields:
     """Cheapest width, exceptions by Simple16."""
-    return min((_patched(g, w, _s16_highs) for w in range(max(x.bit_length() for x in g) + 1)), key=len)
-
-
-def optpfor_read(r, n):
-    return _patched_read(r, n, _s16_read)
+    longest = b.of(b.len, np.maximum)
+    top = int(longest.max(initial=0))
+    # All widths of all blocks are tried together, a lane each.
+    lane, v = [], []
+    for w in range(top):
+        over = np.flatnonzero(b.len > w)
+        x, y = _exceptions(b.block[over], b.i[over], b.g[over] >> w, b.count)
+        lane.append(x * (top + 1) + w)
+        v.append(y)
+    if top:
+        lane, v = np.concatenate(lane), np.concatenate(v)
+        order = np.argsort(lane, kind="stable")
+        words = _s16_words(lane[order], v[order], b.count * (top + 1), True).reshape(b.count, top + 1)
+        w = (words * 32 + b.n[:, None] * np.arange(top + 1) + np.where(np.arange(top + 1) > longest[:, None], np.int64(1) << 40, 0)).argmin(axis=1)
+    else:
+        w = longest
+    low, over = _low(b, w)
+    e = b.block[over]
+    return joined(low, _s16_words(*_exceptions(e, b.i[over], b.g[over] >> w[e], b.count), b.count))
+
+
+def optpfor_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    w, m, low = _low_read(lanes, n)
+    v = _s16_values(lanes, 2 * m)
+    lane, j = ranges(2 * m)
+    is_step = j < m[lane]
+    step, high, own = v[is_step], v[~is_step], np.repeat(np.arange(lanes.count), m)
+    total = np.cumsum(step)
+    base = np.append(0, total)[np.cumsum(m) - m]
+    return _raise(low, n, w, own, total - base[own] - 1, high)
 
 
 #: Widths of a word's integers in QMX, and one more for long keys.
-QMX_WIDTHS = [0, 1, 2, 3, 4, 5, 6, 7, 8, 9, 10, 12, 16, 21, 32, 64]
+QMX_WIDTHS = np.array([0, 1, 2, 3, 4, 5, 6, 7, 8, 9, 10, 12, 16, 21, 32, 64])
+_QMX_MANY = np.array([256, *(128 // QMX_WIDTHS[1:])])
 
 
-def qmx(g: list[int]) -> str:
+def qmx(b: Blocks) -> Fields:
     """Words of 128 bits with integers of one width; a byte says width and how many such words follow."""
-    v, i, words = [x - 1 for x in g], 0, []
-    while i < len(v):
-        for w in QMX_WIDTHS:
-            m = 256 if w == 0 else 128 // w
-            part = v[i : i + m]
-            if all(x < 1 << w for x in part) or (w == 0 and not any(part)):
-                if w or not any(part):
-                    words.append((w, part))
-                    i += len(part)
-                    break
-    out, i = [], 0
-    while i < len(words):
-        j = i
-        while j + 1 < len(words) and words[j + 1][0] == words[i][0] and j + 1 - i < 16:
-            j += 1
-        w = words[i][0]
-        out.append(bits(QMX_WIDTHS.index(w), 4) + bits(j - i, 4))
-        out += ["".join(bits(x, w) for x in part).ljust(128 if w else 0, "0") for _, part in words[i : j + 1]]
-        i = j + 1
-    return "".join(out)
-
-
-def qmx_read(r: Reader, n: int) -> list[int]:
-    out: list[int] = []
-    while len(out) < n:
-        w, k = QMX_WIDTHS[r.take(4)], r.take(4) + 1
-        for _ in range(k):
-            m = min(256 if w == 0 else 128 // w, n - len(out))
-            out += [r.take(w) + 1 for _ in range(m)]
-            r.take(128 - m * w if w else 0)
-    return out
-
-
-def _bitmap(g: list[int]) -> str:
-    return "".join("0" * (x - 1) + "1" for x in g)
-
-
-def optvbyte(g: list[int]) -> str:
-    """Least total of parts of 16, 32, 64 or 128 gaps, each by bytes or as a bit vector."""
-    n = len(g)
-    best: list[tuple[int, str]] = [(0, "")] + [(1 << 60, "")] * (-(-n // 16))
-    for e in range(1, len(best)):
-        for size in range(4):
-            b = e - (1 << size)
-            if b < 0:
-                continue
-            part = g[16 * b : 16 * e]
-            code = "0" + _each(vbyte)(part)
-            if sum(part) < len(code):
-                code = "1" + _bitmap(part)
-            total = best[b][0] + 2 + len(code)
-            if total < best[e][0]:
-                best[e] = (total, best[b][1] + bits(size, 2) + code)
-    return best[-1][1]
-
-
-def optvbyte_read(r: Reader, n: int) -> list[int]:
-    out: list[int] = []
-    while len(out) < n:
-        m = min(16 << r.take(2), n - len(out))
-        out += [r.unary() + 1 for _ in range(m)] if r.take(1) else [vbyte_read(r) for _ in range(m)]
-    return out
-
+    v = b.g - 1
+    size = b.table(bit_length(v), 256)
+    at, words = np.zeros(b.count, np.int64), []
+    while True:
+        k = np.flatnonzero(at < b.n)
+        if not len(k):
+            break
+        most = np.maximum.accumulate(size[k[:, None], np.minimum(at[k][:, None] + np.arange(256), size.shape[1] - 1)], axis=1)
+        fits = np.stack([most[:, m - 1] <= w for w, m in zip(QMX_WIDTHS, _QMX_MANY)])
+        s = fits.argmax(axis=0)
+        words.append((k, at[k], s, np.minimum(_QMX_MANY[s], b.n[k] - at[k])))
+        at[k] += words[-1][3]
+    k, first, s, m = (np.concatenate(x) for x in zip(*words))
+    order = np.lexsort((first, k))
+    k, first, s, m = k[order], first[order], s[order], m[order]
+    # Runs of up to 16 words of one width share a header.
+    new = np.append(True, (k[1:] != k[:-1]) | (s[1:] != s[:-1]))
+    start = np.flatnonzero(new)
+    place = np.arange(len(k)) - np.repeat(start, np.diff(np.append(start, len(k))))
+    head = place % 16 == 0
+    length = np.diff(np.append(np.flatnonzero(head), len(k)))
+    run = np.zeros(len(k), np.int64)
+    run[head] = length - 1
+    word = np.repeat(np.arange(len(k)), m)
+    own = b.off[k[word]] + first[word] + ranges(m)[1]
+    parts = [(np.arange(len(k)), 0, 0, s, np.where(head, 4, 0)), (np.arange(len(k)), 1, 0, run, np.where(head, 4, 0)), (word, 2, ranges(m)[1], v[own], QMX_WIDTHS[s[word]]), (np.arange(len(k)), 3, 0, 0, np.where(s > 0, 128 - m * QMX_WIDTHS[s], 0))]
+    cols = [np.concatenate([np.broadcast_to(np.asarray(p[c], np.int64), p[0].shape) for p in parts]) for c in range(5)]
+    order = np.lexsort((cols[2], cols[1], cols[0]))
+    return cols[3][order], cols[4][order], k[cols[0][order]]
+
+
+def qmx_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    out = np.zeros((lanes.count, int(n.max(initial=0)) + 256), np.int64)
+    have = np.zeros(lanes.count, np.int64)
+    while True:
+        k = np.flatnonzero(have < n)
+        if not len(k):
+            return out[ranges(n)]
+        s, left = lanes.take(k, 4), lanes.take(k, 4) + 1
+        while len(k):
+            m = np.minimum(_QMX_MANY[s], n[k] - have[k])
+            lane, j = ranges(m)
+            out[k[lane], have[k][lane] + j] = lanes.read(lanes.at[k][lane] + j * QMX_WIDTHS[s[lane]], QMX_WIDTHS[s[lane]]) + 1
+            have[k] += m
+            lanes.at[k] += np.where(s > 0, 128, 0)
+            left = left - 1
+            k, s, left = k[left > 0], s[left > 0], left[left > 0]
 
-def _least_binary(v: int, size: int) -> str:
-    """v below size in minimal binary: short codes for the first values."""
-    if size <= 1:
-        return ""
-    w = (size - 1).bit_length()
-    short = (1 << w) - size
-    return bits(v, w - 1) if v < short else bits(v + short, w)
 
+def bitmap(b: Blocks) -> Fields:
+    return field(b.block, 1, b.g)
 
-def _least_binary_read(r: Reader, size: int) -> int:
-    if size <= 1:
-        return 0
-    w = (size - 1).bit_length()
-    short = (1 << w) - size
-    v = r.take(w - 1)
-    return v if v < short else (v << 1 | r.take(1)) - short
 
+def bitmap_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    return lanes.ones(n, ends) + 1
 
-def interpolative(g: list[int]) -> str:
-    k = np.cumsum(g).tolist()
 
-    def put(a, b, lo, hi):
-        if a >= b:
-            return ""
+def optvbyte(b: Blocks) -> Fields:
+    """Least total of parts of 16, 32, 64 or 128 gaps, each by bytes or as a bit vector."""
+    units = -(-int(b.n.max(initial=1)) // 16)
+    byte = 8 * np.maximum(-(-b.len // 7), 1)
+    sums = []
+    for x in (byte, b.g):
+        t = np.zeros((b.count, units), np.int64)
+        np.add.at(t, (b.block, b.i // 16), x)
+        sums.append(np.concatenate([np.zeros((b.count, 1), np.int64), np.cumsum(t, axis=1)], axis=1))
+    own = -(-b.n // 16)
+    best = np.full((b.count, units + 1), np.int64(1) << 60)
+    best[:, 0] = 0
+    size_of, flag_of = np.zeros((2, b.count, units + 1), np.int64)
+    for e in range(1, units + 1):
+        for s in range(4):
+            a = e - (1 << s)
+            if a < 0:
+                continue
+            code, plain = sums[0][:, e] - sums[0][:, a] + 1, sums[1][:, e] - sums[1][:, a]
+            # The last part of a block may be short: its sums stop with the gaps.
+            total = best[:, a] + 2 + np.where(plain < code, plain + 1, code)
+            better = total < best[:, e]
+            best[better, e], size_of[better, e], flag_of[better, e] = total[better], s, (plain < code)[better]
+    parts, at, k = [], own.copy(), b.all
+    while len(k):
+        s, f = size_of[k, at[k]], flag_of[k, at[k]]
+        at[k] -= 1 << s
+        parts.append((k, at[k].copy(), s, f))
+        k = k[at[k] > 0]
+    k, first, s, f = (np.concatenate(x) for x in zip(*parts))
+    # Part of every gap: the last that starts at or before its unit.
+    order = np.lexsort((first, k))
+    k, first, s, f = k[order], first[order], s[order], f[order]
+    key = k * (units + 1) + first
+    part = np.searchsorted(key, b.block * (units + 1) + b.i // 16, "right") - 1
+    plain = f[part] > 0
+    v, w, p = vbyte(Blocks(b.g, np.ones(len(b.g), np.int64)), np.flatnonzero(~plain))
+    cols = [np.concatenate(x) for x in zip((np.arange(len(k)), np.full(len(k), -1), s, np.full(len(k), 2)), (np.arange(len(k)), np.full(len(k), -1), f, np.full(len(k), 1)), (part[plain], np.flatnonzero(plain), np.ones(plain.sum(), np.int64), b.g[plain]), (part[p], p, v, w))]
+    order = np.lexsort((cols[1], cols[0]))
+    return cols[2][order], cols[3][order], k[cols[0][order]]
+
+
+def optvbyte_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    out = np.zeros((lanes.count, int(n.max(initial=0))), np.int64)
+    have = np.zeros(lanes.count, np.int64)
+    while True:
+        k = np.flatnonzero(have < n)
+        if not len(k):
+            return out[ranges(n)]
+        m = np.minimum(16 << lanes.take(k, 2), n[k] - have[k])
+        flag = lanes.take(k, 1) > 0
+        for j in range(int(m.max())):
+            for read, of in ((lambda r, q: r.unary(q) + 1, flag), (vbyte_read, ~flag)):
+                q = k[of & (m > j)]
+                if len(q):
+                    out[q, have[q] + j] = read(lanes, q)
+        have[k] += m
+
+
+def _least_binary(v: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """v below size in minimal binary: short codes for the first values. (value, width)."""
+    w = np.where(size > 1, bit_length(np.maximum(size - 1, 0)), 0)
+    short = (np.int64(1) << w) - size
+    low = v < short
+    return np.where(size > 1, np.where(low, v, v + short), 0), np.where(size > 1, np.where(low, w - 1, w), 0)
+
+
+def _halves(a: int, b: int):
+    """Middles of the ranges of interpolative coding in the order of the code."""
+    if a < b:
         m = (a + b) // 2
-        lo2, hi2 = lo + m - a, hi - (b - 1 - m)
-        return _least_binary(k[m] - lo2, hi2 - lo2 + 1) + put(a, m, lo, k[m] - 1) + put(m + 1, b, k[m] + 1, hi)
+        yield a, m, b
+        yield from _halves(a, m)
+        yield from _halves(m + 1, b)
 
-    return delta(k[-1]) + put(0, len(k) - 1, 1, k[-1] - 1)
 
-
-def interpolative_read(r: Reader, n: int) -> list[int]:
-    k = [0] * n
-    k[-1] = delta_read(r)
-
-    def get(a, b, lo, hi):
-        if a >= b:
-            return
-        m = (a + b) // 2
-        lo2, hi2 = lo + m - a, hi - (b - 1 - m)
-        k[m] = lo2 + _least_binary_read(r, hi2 - lo2 + 1)
-        get(a, m, lo, k[m] - 1)
-        get(m + 1, b, k[m] + 1, hi)
-
-    get(0, n - 1, 1, k[-1] - 1)
-    return np.diff([0, *k]).tolist()
-
-
-def elias_fano(g: list[int]) -> str:
-    """Partition of one block: a run is free, a dense one is a bit vector, others split low and high bits."""
-    u, n = sum(g), len(g)
-    low = max(0, (u // n).bit_length() - 1)
-    head = delta(u - n + 1)
-    if u == n:
-        return head
-    k = np.cumsum(g) - 1
-    ef = "".join(bits(int(x) & ((1 << low) - 1), low) for x in k)
-    high, before = [], 0
-    for x in k.tolist():
-        high.append("0" * ((x >> low) - before) + "1")
-        before = x >> low
-    # At most two high bits a gap on average, so this stays short whatever the universe.
-    ef = "0" + ef + "".join(high)
-    return head + ("1" + _bitmap(g) if u < len(ef) - 1 else ef)
-
-
-def elias_fano_read(r: Reader, n: int) -> list[int]:
-    u = delta_read(r) - 1 + n
-    if u == n:
-        return [1] * n
-    if r.take(1):
-        return [r.unary() + 1 for _ in range(n)]
-    low = max(0, (u // n).bit_length() - 1)
-    lows = [r.take(low) for _ in range(n)]
-    k, h = [], 0
-    for x in lows:
-        h += r.unary()
-        k.append(h << low | x)
-    return np.diff([-1, *k]).tolist()
+def interpolative(b: Blocks) -> Fields:
+    out = []
+    for n in np.unique(b.n):
+        lane = np.flatnonzero(b.n == n)
+        k = np.cumsum(b.g[b.off[lane][:, None] + np.arange(n)], axis=1)
+        edge = np.concatenate([np.zeros((len(lane), 1), np.int64), k], axis=1)  # edge[:, i + 1] is key i
+        out.append(delta_fields(lane, k[:, -1]))
+        for a, m, z in _halves(0, int(n) - 1):
+            lo, hi = edge[:, a] + 1 + m - a, edge[:, z + 1] - (z - m)
+            v, w = _least_binary(k[:, m] - lo, hi - lo + 1)
+            out.append((v, w, lane))
+    return joined(*out)
+
+
+def interpolative_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    out = np.zeros((lanes.count, int(n.max(initial=0))), np.int64)
+    for m0 in np.unique(n):
+        lane = np.flatnonzero(n == m0)
+        edge = np.zeros((len(lane), m0 + 1), np.int64)
+        edge[:, -1] = delta_read(lanes, lane)
+        for a, m, z in _halves(0, int(m0) - 1):
+            lo, hi = edge[:, a] + 1 + m - a, edge[:, z + 1] - (z - m)
+            size = hi - lo + 1
+            w = np.where(size > 1, bit_length(np.maximum(size - 1, 0)), 0)
+            short = (np.int64(1) << w) - size
+            v = lanes.take(lane, np.maximum(w - 1, 0))
+            long = (size > 1) & (v >= short)
+            v[long] = (v[long] << 1 | lanes.take(lane[long], 1)) - short[long]
+            edge[:, m + 1] = np.where(size > 1, v, 0) + lo
+        out[lane, :m0] = np.diff(edge, axis=1)
+    return out[ranges(n)]
+
+
+# --- partitioned Elias-Fano ---
+
+
+def _low_bits(u, n):
+    return np.maximum(bit_length(u // n) - 1, 0)
+
+
+def _partition_bits(u: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Upper bound of a partition's bits, which is exact but for one bit: a run is free, a dense one is a bit vector."""
+    low = _low_bits(u, n)
+    size = bit_length(u - n + 1)
+    head = size + 2 * bit_length(size) - 2
+    return head + np.where(u == n, 0, 1 + np.minimum(u, n * low + n + (u >> low)))
+
+
+def elias_fano_cuts(g: np.ndarray, unit: int = 32, widest: int = 128, overhead: int = SKIP_BITS) -> np.ndarray:
+    """Sizes of partitions of least total bits: a shortest path over ends at multiples of `unit` gaps, `widest` units at most."""
+    if len(g) <= unit:
+        return np.array([len(g)])
+    ends = np.append(np.arange(0, len(g), unit), len(g))
+    sums = np.append(0, np.cumsum(g))[ends]
+    best, back = np.zeros(len(ends)), np.zeros(len(ends), np.int64)
+    for e in range(1, len(ends)):
+        a = np.arange(max(0, e - widest), e)
+        cost = best[a] + overhead + _partition_bits(sums[e] - sums[a], ends[e] - ends[a])
+        k = int(cost.argmin())
+        best[e], back[e] = cost[k], a[k]
+    cuts, e = [len(g)], len(ends) - 1
+    while e:
+        e = int(back[e])
+        cuts.append(int(ends[e]))
+    return np.diff(cuts[::-1])
+
+
+def elias_fano(b: Blocks) -> Fields:
+    """A run of keys is free, a dense partition is a bit vector, others split low and high bits."""
+    u = b.of(b.g, np.add)
+    low = _low_bits(u, b.n)[b.block]
+    total = np.cumsum(b.g)
+    k = total - np.append(0, total)[b.off[:-1]][b.block] - 1
+    high = k >> low
+    step = high - np.where(b.i > 0, np.append(0, high[:-1]), 0) + 1
+    split = b.n * _low_bits(u, b.n) + b.of(step, np.add)
+    run, dense = u == b.n, u < split
+    own = ~run[b.block]
+    vec = own & dense[b.block]
+    ef = own & ~dense[b.block]
+    flag = np.flatnonzero(~run)
+    return joined(delta_fields(b.all, u - b.n + 1), field(flag, dense[flag], 1), field(b.block[ef], (k & ((np.int64(1) << low) - 1))[ef], low[ef]), field(b.block[vec], 1, b.g[vec]), field(b.block[ef], 1, step[ef]))
+
+
+def elias_fano_read(lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    k = np.arange(lanes.count)
+    u = delta_read(lanes, k) - 1 + n
+    other = np.flatnonzero(u != n)
+    dense = np.zeros(lanes.count, bool)
+    dense[other] = lanes.take(other, 1) > 0
+    low = np.where((u != n) & ~dense, _low_bits(u, n), 0)
+    lows = lanes.run(n, low)
+    lane, i = ranges(n)
+    zeros = np.zeros(len(lane), np.int64)
+    own = (u != n)[lane]
+    zeros[own] = lanes.ones(np.where(u != n, n, 0), ends)
+    # High parts are running sums of zeros within a partition.
+    total = np.cumsum(zeros)
+    high = total - (np.append(0, total)[np.cumsum(n) - n])[lane]
+    key = high << low[lane] | lows
+    gap = key - np.where(i > 0, np.append(0, key[:-1]), -1)
+    return np.where(own, np.where(dense[lane], zeros + 1, gap), 1)
+
+
+# --- dictionary of frequent runs ---
 
 
 class RunDictionary:
     """Codes of 16 bits for frequent runs of 1, 2, 4, 8 or 16 gaps; a gap outside is escaped."""
 
     def __init__(self, runs: list[tuple[int, ...]]):
-        self.runs = [(), *runs[: (1 << 16) - 1]]
-        self.code = {x: i for i, x in enumerate(self.runs) if x}
-
-    def encode(self, g: list[int]) -> str:
-        out, i = [], 0
-        while i < len(g):
-            for n in (16, 8, 4, 2, 1):
-                c = self.code.get(tuple(g[i : i + n])) if i + n <= len(g) else None
-                if c is not None:
-                    out.append(bits(c, 16))
-                    i += n
-                    break
-            else:
-                out.append(bits(0, 16) + ("0" + bits(g[i], 31) if g[i] < 1 << 31 else "1" + bits(g[i], 63)))
-                i += 1
-        return "".join(out)
-
-    def decode(self, r: Reader, n: int) -> list[int]:
-        out: list[int] = []
-        while len(out) < n:
-            c = r.take(16)
-            if c:
-                out += self.runs[c]
-            else:
-                first = r.take(1)
-                out.append(r.take(63) if first else r.take(31))
-        return out
+        runs = [r for r in runs if r][: (1 << 16) - 1]
+        self.size = np.array([0, *map(len, runs)], np.int64)
+        self.flat = np.array([x for r in runs for x in r], np.int64)
+        self.first = np.cumsum(self.size) - self.size
+        self.of = {n: {r: c for c, r in enumerate(runs, 1) if len(r) == n} for n in (16, 8, 4, 2, 1)}
+
+    @staticmethod
+    def _hash(g: np.ndarray, n: int) -> np.ndarray:
+        h = np.zeros(max(len(g) - n + 1, 0), np.uint64)
+        for j in range(n):
+            h = (h ^ g[j : j + len(h)].astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+            h ^= h >> np.uint64(29)
+        return h
+
+    def encode(self, b: Blocks) -> Fields:
+        code, length = np.zeros(len(b.g), np.int64), np.ones(len(b.g), np.int64)
+        rest = b.n[b.block] - b.i
+        for n, own in sorted(self.of.items()):  # longer runs overwrite shorter ones
+            if not own or len(b.g) < n:
+                continue
+            runs = np.array(list(own), np.int64).reshape(-1, n)
+            codes = np.fromiter(own.values(), np.int64, len(own))
+            key = np.array([self._hash(r, n)[0] for r in runs])
+            order = np.argsort(key)
+            h = self._hash(b.g, n)
+            at = order[np.minimum(np.searchsorted(key[order], h), len(key) - 1)]
+            hit = (key[at] == h) & (rest[: len(h)] >= n)
+            pos = np.flatnonzero(hit)
+            pos = pos[(b.g[pos[:, None] + np.arange(n)] == runs[at[pos]]).all(axis=1)]
+            code[pos], length[pos] = codes[at[pos]], n
+        at, taken = b.off[:-1].copy(), []
+        while True:
+            k = np.flatnonzero(at < b.off[1:])
+            if not len(k):
+                break
+            taken.append(at[k].copy())
+            at[k] += length[at[k]]
+        p = np.sort(np.concatenate(taken)) if taken else np.zeros(0, np.int64)
+        c, g = code[p], b.g[p]
+        big = g >= 1 << 31
+        return rowwise(b.block[p], (c, 16), (big, np.where(c > 0, 0, 1)), (g, np.where(c > 0, 0, np.where(big, 63, 31))))
+
+    def decode(self, lanes: Lanes, n: np.ndarray, ends: np.ndarray) -> np.ndarray:
+        out = np.zeros((lanes.count, int(n.max(initial=0)) + 16), np.int64)
+        have = np.zeros(lanes.count, np.int64)
+        while True:
+            k = np.flatnonzero(have < n)
+            if not len(k):
+                return out[ranges(n)]
+            c = lanes.take(k, 16)
+            lit = k[c == 0]
+            big = lanes.take(lit, 1)
+            out[lit, have[lit]] = lanes.take(lit, np.where(big > 0, 63, 31))
+            lane, j = ranges(self.size[c])
+            out[k[lane], have[k[lane]] + j] = self.flat[self.first[c[lane]] + j]
+            have[k] += np.where(c > 0, self.size[c], 1)
 
 
 def build_dictionary(postings: DataFrame, sample: int = 20_000) -> RunDictionary:
-    """The runs that save most in a hash sample of about `sample` gaps; its size does not grow with the data."""
+    """The runs that save most in a hash sample of about `sample` gaps; its share alone bounds the sample, whatever the lists' lengths."""
     n = postings.count()
     g = gaps_of(postings).withColumn("block", F.floor(F.col("pos") / BLOCK))
     share = min(1.0, sample / max(n, 1))
-    g = g.where(F.pmod(F.xxhash64("list_id", "block"), F.lit(1 << 20)) < int(share * (1 << 20)) + 1)
-    rows = g.groupBy("list_id", "block").agg(F.array_sort(F.collect_list(F.struct("pos", "gap"))).alias("g")).limit(2 * sample // BLOCK + 16).select(F.col("g.gap").alias("g")).collect()
+    g = g.where(F.pmod(F.xxhash64("list_id", "block"), F.lit(1 << 30)) < int(share * (1 << 30)) + 1)
+    rows = g.groupBy("list_id", "block").agg(F.array_sort(F.collect_list(F.struct("pos", "gap"))).alias("g")).select(F.col("g.gap").alias("g")).collect()
     c: Counter = Counter()
     for row in rows:
         for k in (1, 2, 4, 8, 16):
@@ -444,28 +668,29 @@ def build_dictionary(postings: DataFrame, sample: int = 20_000) -> RunDictionary
 
 @dataclass(frozen=True)
 class Codec:
-    encode: Callable[[list[int]], str]
-    decode: Callable[[Reader, int], list[int]]
+    encode: Callable[[Blocks], Fields]
+    decode: Callable[[Lanes, np.ndarray, np.ndarray], np.ndarray]  # lanes, gaps and end bit of each block
     intersect: bool = True
     simd: bool = False
+    cuts: Callable[[np.ndarray], np.ndarray] | None = None  # sizes of the blocks of a list's gaps, else 128 each
 
 
 CODECS: dict[str, Codec] = {
-    "bytecode": Codec(_each(vbyte), _read_each(vbyte_read), simd=True),
+    "bytecode": Codec(vbyte, each_gap(vbyte_read), simd=True),
     "optvbyte": Codec(optvbyte, optvbyte_read, simd=True),
     "bic": Codec(interpolative, interpolative_read),
-    "delta": Codec(_each(delta), _read_each(delta_read)),
-    "gamma": Codec(_each(gamma), _read_each(gamma_read)),
+    "delta": Codec(delta, each_gap(delta_read)),
+    "gamma": Codec(gamma, each_gap(gamma_read)),
     "rice": Codec(rice, rice_read),
-    "pef": Codec(elias_fano, elias_fano_read),
+    "pef": Codec(elias_fano, elias_fano_read, cuts=elias_fano_cuts),
     "fastpfor": Codec(fastpfor, fastpfor_read, intersect=False, simd=True),
     "optpfor": Codec(optpfor, optpfor_read),
     "simple16": Codec(simple16, simple16_read),
     "qmx": Codec(qmx, qmx_read, simd=True),
     "bitpack": Codec(packed, packed_read),
     "pfor": Codec(pfor, pfor_read),
-    "plain": Codec(lambda g: "".join(bits(x, 64) for x in g), lambda r, n: [r.take(64) for _ in range(n)]),
-    "bitmap": Codec(_bitmap, lambda r, n: [r.unary() + 1 for _ in range(n)]),
+    "plain": Codec(lambda b: field(b.block, b.g, 64), lambda lanes, n, ends: lanes.run(n, np.full(len(n), 64))),
+    "bitmap": Codec(bitmap, bitmap_read),
 }
 
 
@@ -476,45 +701,101 @@ def get(name: str, postings: DataFrame | None = None) -> Codec:
     return CODECS[name]
 
 
+def encode_blocks(c: Codec, gaps: np.ndarray, n: np.ndarray) -> tuple[list[bytes], np.ndarray]:
+    """Payload and bits of blocks of n gaps each."""
+    return pack(c.encode(Blocks(gaps, n)), len(n))
+
+
+def decode_blocks(c: Codec, payloads: list[bytes], n: np.ndarray, bits: np.ndarray) -> np.ndarray:
+    lanes = Lanes(payloads)
+    return c.decode(lanes, np.asarray(n, np.int64), lanes.first[:-1] + np.asarray(bits, np.int64))
+
+
 def gaps_of(postings: DataFrame) -> DataFrame:
     """(list_id, pos, key, gap) with gap = key + 1 at the first of a list."""
     return before(postings).select("list_id", "pos", "key", (F.col("key") - F.coalesce("before", F.lit(-1).cast("long"))).alias("gap"))
 
 
-def encode(postings: DataFrame, codec: str | Codec) -> DataFrame:
-    """(list_id, block_no, n, base_key, max_key, payload, bits). base_key and max_key are the skip data."""
+def encode(postings: DataFrame, codec: str | Codec, at_once: int = 1 << 16) -> DataFrame:
+    """(list_id, block_no, s, n, base_key, max_key, payload, bits). base_key and max_key are the skip data.
+
+    Lists are taken in shards of 2^16 keys; blocks of some shards are coded together.
+    """
     c = get(codec, postings) if isinstance(codec, str) else codec
 
-    def run(group: pa.Table) -> pa.Table:
-        gap, key, first = group.column("gap").to_pylist(), group.column("key").to_pylist(), group.column("pos")[0].as_py() // BLOCK
-        rows = []
-        for k in range(0, len(gap), BLOCK):
-            g = gap[k : k + BLOCK]
-            s = c.encode(g)
-            rows.append((first + k // BLOCK, len(g), key[k] - gap[k], key[k + len(g) - 1], int(s.ljust(-(-len(s) // 8) * 8, "0") or "0", 2).to_bytes(-(-len(s) // 8), "big"), len(s)))
-        cols = list(zip(*rows))
-        types = [pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary(), pa.int64()]
-        return pa.table([pa.repeat(group.column("list_id")[0], len(rows)), *[pa.array(x, t) for x, t in zip(cols, types)]], names=[x.split()[0] for x in BASELINE.split(", ")])
+    def work(t: pa.Table):
+        gap, key, pos = (t.column(x).to_numpy() for x in ("gap", "key", "pos"))
+        name, shard = t.column("list_id").combine_chunks().dictionary_encode(), t.column("shard").to_numpy()
+        code = name.indices.to_numpy()
+        new = np.flatnonzero(np.append(True, (code[1:] != code[:-1]) | (shard[1:] != shard[:-1])))
+        n = []
+        for a, z in zip(new, np.append(new[1:], len(gap))):
+            n.append(c.cuts(gap[a:z]) if c.cuts else np.append(np.full((z - a) // BLOCK, BLOCK), (z - a) % BLOCK or np.zeros(0)).astype(np.int64))
+        n = np.concatenate(n).astype(np.int64)
+        n = n[n > 0]
+        first = np.cumsum(n) - n
+        payloads, size = encode_blocks(c, gap, n)
+        cols = [name.take(pa.array(first)).cast(pa.string()), pa.array((pos[first] // BLOCK).astype(np.int32)), pa.array(pos[first]), pa.array(n.astype(np.int32)), pa.array(key[first] - gap[first]), pa.array(key[first + n - 1]), pa.array(payloads, pa.binary()), pa.array(size)]
+        return pa.RecordBatch.from_arrays(cols, names=[x.split()[0] for x in BASELINE.split(", ")])
+
+    def run(batches):
+        held = None
+        for b in batches:
+            t = pa.Table.from_batches([b])
+            held = t if held is None else pa.concat_tables([held, t])
+            if held.num_rows < at_once:
+                continue
+            last = held.slice(held.num_rows - 1)
+            same = (held.column("shard").to_numpy() == last.column("shard")[0].as_py()) & np.asarray(pa.compute.equal(held.column("list_id"), last.column("list_id")[0]))
+            cut = int(np.flatnonzero(~same)[-1]) + 1 if not same.all() else 0
+            if cut:
+                yield work(held.slice(0, cut))
+                held = held.slice(cut)
+        if held is not None and held.num_rows:
+            yield work(held)
+
+    g = gaps_of(postings).withColumn("shard", F.shiftright("pos", 16))
+    return g.repartition("list_id", "shard").sortWithinPartitions("list_id", "shard", "pos").mapInArrow(run, BASELINE)
+
+
+def _decoded(codec: Codec):
+    """Rows with list_id, s, n, base_key, payload, bits -> (list_id, s, pos, key), all blocks of a batch together."""
+
+    def run(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            col = lambda x: b.column(b.schema.get_field_index(x))
+            s, n, base = (col(x).to_numpy(zero_copy_only=False).astype(np.int64) for x in ("s", "n", "base_key"))
+            gap = decode_blocks(codec, col("payload").to_pylist(), n, col("bits").to_numpy(zero_copy_only=False))
+            lane, i = ranges(n)
+            total = np.cumsum(gap)
+            key = total - np.append(0, total)[np.cumsum(n) - n][lane] + base[lane]
+            yield pa.RecordBatch.from_arrays([col("list_id").take(pa.array(lane)), pa.array(s[lane]), pa.array(s[lane] + i), pa.array(key)], names=["list_id", "s", "pos", "key"])
 
-    return map_groups(gaps_of(postings).withColumn("shard", F.shiftright("pos", 16)), ["list_id", "shard"], "pos", run, BASELINE)
+    return run
 
 
 def decode(encoded: DataFrame, codec: str | Codec) -> DataFrame:
     """(list_id, pos, key)."""
     c = CODECS[codec] if isinstance(codec, str) else codec
+    return encoded.select("list_id", "s", "n", "base_key", "payload", "bits").mapInArrow(_decoded(c), "list_id string, s long, pos long, key long").drop("s")
 
-    def run(batches):
-        for b in batches:
-            cols = [b.column(b.schema.get_field_index(x)).to_pylist() for x in ("list_id", "block_no", "n", "base_key", "payload", "bits")]
-            for name, no, n, base, payload, size in zip(*cols):
-                key = base + np.cumsum(c.decode(Reader(payload, size), n), dtype=np.int64)
-                yield pa.RecordBatch.from_arrays([pa.array([name] * n), pa.array(np.arange(no * BLOCK, no * BLOCK + n)), pa.array(key)], names=["list_id", "pos", "key"])
 
-    return encoded.mapInArrow(run, "list_id string, pos long, key long")
+def lists(encoded: DataFrame, codec: str | Codec) -> Store:
+    """Encoded blocks for the list operators: base_key and max_key skip blocks that cannot hold an answer.
 
+    Keys of a block lie above its base_key, so a block is taken to begin right after it.
+    """
+    c = CODECS[codec] if isinstance(codec, str) else codec
+    frame = encoded.select("list_id", "s", "n", (F.col("base_key") + 1).alias("first_key"), F.col("max_key").alias("last_key"), "base_key", "payload", "bits")
+    keys = lambda rows: rows.select("list_id", "s", "n", "base_key", "payload", "bits").mapInArrow(_decoded(c), "list_id string, s long, pos long, key long")
+    return Store(frame, keys)
 
-def size_bits(encoded: DataFrame) -> DataFrame:
-    return encoded.groupBy("list_id").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
+
+def size_bits(encoded: DataFrame, skip: bool = True) -> DataFrame:
+    """(list_id, n, bits) of payloads, with the skip data of blocks unless skip is False."""
+    return encoded.groupBy("list_id").agg(F.sum("n").alias("n"), F.sum(F.col("bits") + (SKIP_BITS if skip else 0)).alias("bits"))
 
 
 # --- sizes as plain expressions ---
@@ -561,32 +842,81 @@ def entropy_bound(postings: DataFrame) -> DataFrame:
 # --- earlier learned codecs ---
 
 
-def prior_segments(keys: np.ndarray, block: int = 512, b_seg: int = 136) -> list[tuple[int, int, int]]:
-    """(first, end, eps) by shortest path over fixed blocks: runs of blocks of one bound, chosen without a variance model."""
-    n, menu = len(keys), [(1 << k) - 1 for k in range(0, 13, 2)]
-    out, at = [], 0
-    while at < n:
-        end = min(n, at + block)
-        costs = [(len(optimal(keys[at:end], at, e)) * b_seg + (end - at) * (e.bit_length() + 1 if e else 0), e) for e in menu]
-        e = min(costs)[1]
-        if out and out[-1][2] == e:
-            out[-1] = (out[-1][0], end, e)
+def prior_menu(least: int = 0, most: int = 13) -> list[int]:
+    return [(1 << k) - 1 for k in range(least, most, 2)]
+
+
+def prior_segments(keys: np.ndarray, unit: int = 512, b_seg: int = 136, header: int = 40) -> list[tuple[int, int, int]]:
+    """(first, end, eps) of least total bits, by a shortest path over units and bounds.
+
+    A node is a unit with the bound it is coded at; an edge to another bound at the next
+    unit pays a block header. No variance model is used: each bound is fitted once to the
+    whole list, and a unit pays for the segments that start in it.
+    """
+    n, menu = len(keys), prior_menu()
+    units = -(-n // unit)
+    cost = np.zeros((units, len(menu)))
+    for j, e in enumerate(menu):
+        starts = np.array([row[0] for row in optimal(keys, 0, e)])
+        cost[:, j] = np.bincount(starts // unit, minlength=units) * b_seg
+        cost[:, j] += np.diff(np.append(np.arange(0, n, unit), n)) * (e.bit_length() + 1 if e else 0)
+    # A block that begins at a unit starts a segment there.
+    enter = header + b_seg
+    best, back = cost[0] + enter, np.zeros((units, len(menu)), np.int64)
+    for u in range(1, units):
+        k = int(best.argmin())
+        change = best[k] + enter
+        back[u] = np.where(best <= change, np.arange(len(menu)), k)
+        best = np.minimum(best, change) + cost[u]
+    j, out = int(best.argmin()), []
+    for u in range(units - 1, -1, -1):
+        a, z = u * unit, min(n, (u + 1) * unit)
+        if out and out[-1][2] == menu[j]:
+            out[-1] = (a, out[-1][1], menu[j])
         else:
-            out.append((at, end, e))
-        at = end
-    return out
+            out.append((a, z, menu[j]))
+        j = int(back[u][j])
+    return out[::-1]
 
 
-def prior_segments_bits(postings: DataFrame) -> DataFrame:
-    """(list_id, n, bits) of the first learned list codec."""
+def prior_segmented(postings: DataFrame) -> DataFrame:
+    """Blocks of the first learned list codec: (list_id, s, n, eps, segments, payload): bounds by shortest path, residuals bit-packed by segment."""
 
     def run(g: pa.Table) -> pa.Table:
-        keys = g.sort_by("pos").column("key").to_numpy()
-        total = sum(len(optimal(keys[a:b], a, e)) * 136 + (b - a) * (e.bit_length() + 1 if e else 0) + 40 for a, b, e in prior_segments(keys))
-        return pa.table([pa.repeat(g.column("list_id")[0], 1), pa.array([len(keys)]), pa.array([total])], names=["list_id", "n", "bits"])
+        keys, pos0 = g.column("key").to_numpy(), g.column("pos")[0].as_py()
+        rows = []
+        for a, z, e in prior_segments(keys):
+            segs = optimal(keys[a:z], pos0 + a, e)
+            r = np.concatenate([keys[s - pos0 : s - pos0 + n] - predict(np.arange(s, s + n), dx, dy, x_lo, y_lo) for s, n, dx, dy, x_lo, y_lo in segs])
+            w = e.bit_length() + 1 if e else 0
+            payload, _ = pack(field(np.zeros(len(r), np.int64), r + e if w else 0, w), 1)
+            rows.append((pos0 + a, z - a, e, [dict(zip(("s", "n", "dx", "dy", "x_lo", "y_lo"), row)) for row in segs], payload[0]))
+        c = list(zip(*rows))
+        seg = pa.struct([("s", pa.int64()), ("n", pa.int32()), ("dx", pa.int64()), ("dy", pa.int64()), ("x_lo", pa.int64()), ("y_lo", pa.int64())])
+        types = [pa.int64(), pa.int32(), pa.int64(), pa.list_(seg), pa.binary()]
+        return pa.table([pa.repeat(g.column("list_id")[0], len(rows)), *[pa.array(x, t) for x, t in zip(c, types)]], names=[x.split()[0] for x in PRIOR.split(", ", 5)])
+
+    return map_groups(postings.select("list_id", "pos", "key", F.shiftright("pos", 20).alias("shard")), ["list_id", "shard"], "pos", run, PRIOR)
 
-    p = postings.withColumn("shard", F.shiftright("pos", 20)).groupBy("list_id", "shard").applyInArrow(run, "list_id string, n long, bits long")
-    return p.groupBy("list_id").agg(F.sum("n").alias("n"), F.sum("bits").alias("bits"))
+
+def prior_segmented_decode(blocks: DataFrame) -> DataFrame:
+    """(list_id, pos, key)."""
+
+    def run(batches):
+        for b in batches:
+            for name, start, n, e, segs, payload in zip(*[b.column(i).to_pylist() for i in range(6)]):
+                w = e.bit_length() + 1 if e else 0
+                r = Lanes([payload]).run(np.array([n]), np.array([w])) - (e if w else 0)
+                key = np.concatenate([predict(np.arange(g["s"], g["s"] + g["n"]), g["dx"], g["dy"], g["x_lo"], g["y_lo"]) for g in segs]) + r
+                yield pa.RecordBatch.from_arrays([pa.array([name] * n, pa.string()), pa.array(np.arange(start, start + n)), pa.array(key)], names=["list_id", "pos", "key"])
+
+    return blocks.mapInArrow(run, "list_id string, pos long, key long")
+
+
+def prior_segments_bits(postings: DataFrame) -> DataFrame:
+    """(list_id, n, bits) of the first learned list codec: descriptors, residuals, block headers."""
+    width = F.when(F.col("eps") > 0, F.length(F.bin("eps")) + 1).otherwise(0)
+    return prior_segmented(postings).groupBy("list_id").agg(F.sum("n").alias("n"), F.sum(F.size("segments") * 136 + F.col("n") * width + 40).cast("long").alias("bits"))
 
 
 def regression_parts(keys: np.ndarray, first: int = 64) -> list[tuple[int, int, float, float, int, int]]:
@@ -646,11 +976,15 @@ def prior_general_bits(parts: DataFrame) -> DataFrame:
     return parts.groupBy("list_id").agg(F.sum("n").alias("n"), F.sum(64 + 64 + 32 + 6 + F.col("n") * F.col("width")).cast("long").alias("bits"))
 
 
+#: What the list operators take: decode by all; skipping by blocks where base_key and max_key are kept.
+LISTED = [k for k in CODECS if k not in ("gamma", "bitpack", "pfor", "plain", "bitmap")] + ["dint"]
+
+
 def capabilities(spark) -> DataFrame:
     """(codec, decode, intersect, union, simd)."""
     learned = [("lpc", True, True, True, True), ("lpc_rg", True, True, True, True), ("prior_seg", True, False, False, False), ("prior_gen", True, False, False, False), ("dint", True, True, True, False)]
-    table = [(k, True, c.intersect, c.intersect, c.simd) for k, c in CODECS.items() if k not in ("gamma", "bitpack", "pfor", "plain", "bitmap")]
+    table = [(k, True, c.intersect, c.intersect, c.simd) for k, c in CODECS.items() if k in LISTED]
     return spark.createDataFrame(sorted(table + learned), "codec string, `decode` boolean, `intersect` boolean, `union` boolean, simd boolean")
 
 
-__all__ = ["CODECS", "build_dictionary", "capabilities", "decode", "elias_fano_formula", "encode", "entropy_bound", "get", "size_bits", "size_formulas"]
+__all__ = ["CODECS", "LISTED", "build_dictionary", "capabilities", "decode", "decode_blocks", "elias_fano_formula", "encode", "encode_blocks", "entropy_bound", "get", "lists", "size_bits", "size_formulas"]

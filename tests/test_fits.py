@@ -77,7 +77,9 @@ def test_worked_numbers():
     assert round(X.base_bits(), 3) == 3.908
     assert [B.width_of(e) for e in (0, 1, 3, 4, 7, 63, 127)] == [0, 2, 3, 4, 4, 7, 8]
     assert B.zigzag(np.array([0, -1, 1, -2, 2, -3])).tolist() == [0, 1, 2, 3, 4, 5]
-    assert [len(bl.delta(g)) for g in (1, 2, 3, 4, 7, 8, 16, 100)] == [1, 4, 4, 5, 5, 8, 9, 11]
+    one = np.ones(8, np.int64)
+    assert bl.encode_blocks(bl.CODECS["delta"], np.array([1, 2, 3, 4, 7, 8, 16, 100]), one)[1].tolist() == [1, 4, 4, 5, 5, 8, 9, 11]
+    assert bl.encode_blocks(bl.CODECS["gamma"], np.array([1, 2, 3, 4, 7, 8, 16, 100]), one)[1].tolist() == [1, 3, 3, 5, 5, 7, 9, 13]
 
 
 @settings(max_examples=60, deadline=None)
@@ -97,20 +99,76 @@ def test_patched_frames(values):
     assert (B.pfor_decode(data, len(v)) == v).all() and len(data) == -(-bits // 8)
 
 
-@pytest.mark.parametrize("name", [c for c in bl.CODECS if c != "bitmap"])
+def round_trip(codec, blocks):
+    gaps, n = np.array([g for b in blocks for g in b], np.int64), np.array([len(b) for b in blocks])
+    payloads, size = bl.encode_blocks(codec, gaps, n)
+    assert [len(p) for p in payloads] == [-(-int(x) // 8) for x in size]
+    assert bl.decode_blocks(codec, payloads, n, size).tolist() == gaps.tolist()
+
+
+a_block = st.lists(st.one_of(st.integers(1, 3), st.integers(1, 300), st.integers(1, 1 << 33), st.integers(1, 1 << 60)), min_size=1, max_size=128)
+
+
+@pytest.mark.parametrize("name", [c for c in bl.CODECS if c not in ("bitmap", "rice", "optvbyte")])
+@settings(max_examples=30, deadline=None)
+@given(blocks=st.lists(a_block, min_size=1, max_size=5))
+def test_baselines_round_trip(name, blocks):
+    round_trip(bl.CODECS[name], blocks)
+
+
+@pytest.mark.parametrize("name", list(bl.CODECS))
 @settings(max_examples=30, deadline=None)
-@given(gaps=st.lists(st.one_of(st.integers(1, 3), st.integers(1, 300), st.integers(1, 1 << 33)), min_size=1, max_size=128))
-def test_baselines_round_trip(name, gaps):
-    s = bl.CODECS[name].encode(gaps)
-    n = -(-len(s) // 8)
-    assert bl.CODECS[name].decode(bl.Reader(int(s.ljust(8 * n, "0") or "0", 2).to_bytes(n, "big"), len(s)), len(gaps)) == gaps
+@given(blocks=st.lists(st.lists(st.one_of(st.integers(1, 3), st.integers(1, 300), st.integers(1, 3000)), min_size=1, max_size=128), min_size=1, max_size=5))
+def test_baselines_round_trip_of_small_gaps(name, blocks):
+    round_trip(bl.CODECS[name], blocks)
 
 
 def test_dictionary_round_trip():
     d = bl.RunDictionary([(1,), (1, 1), (2, 2, 2, 2), (7,) * 16])
-    for g in ([1, 1, 1, 2, 2, 2, 2], [7] * 33, [5, 1 << 31, 1 << 40, 1]):
-        s = d.encode(g)
-        assert d.decode(bl.Reader(int(s, 2).to_bytes(-(-len(s) // 8), "big"), len(s)), len(g)) == g
+    round_trip(bl.Codec(d.encode, d.decode), [[1, 1, 1, 2, 2, 2, 2], [7] * 33, [5, 1 << 31, 1 << 40, 1]])
+    assert bl.encode_blocks(bl.Codec(d.encode, d.decode), np.array([7] * 33), np.array([33]))[1].tolist() == [16 * 2 + 16 + 1 + 31]
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.one_of(st.integers(1, 2), st.integers(1, 500)), min_size=1, max_size=400))
+def test_partitions_of_elias_fano_are_least(gaps):
+    """Against every choice of partitions at multiples of 32 gaps."""
+    g = np.array(gaps, np.int64)
+    cost = lambda sizes: sum(128 + int(bl._partition_bits(np.array([g[a:b].sum()]), np.array([b - a]))[0]) for a, b in zip(np.cumsum(sizes) - sizes, np.cumsum(sizes)))
+    inner = list(range(32, len(g), 32))
+    every = (c for k in range(len(inner) + 1) for c in combinations(inner, k))
+    least = min(cost(np.diff([0, *c, len(g)])) for c in every)
+    got = bl.elias_fano_cuts(g)
+    assert got.sum() == len(g) and cost(got) == least
+    round_trip(bl.CODECS["pef"], [g[a:b].tolist() for a, b in zip(np.cumsum(got) - got, np.cumsum(got))])
+
+
+def test_partitions_follow_clusters():
+    g = np.concatenate([np.ones(640, np.int64), np.random.default_rng(1).integers(100, 5000, 640)])
+    n = bl.elias_fano_cuts(g)
+    fixed = np.full(10, 128)
+    bits = [int(bl.encode_blocks(bl.CODECS["pef"], g, x)[1].sum()) + 128 * len(x) for x in (n, fixed)]
+    assert bits[0] < 0.95 * bits[1] and 640 in np.cumsum(n)
+
+
+@settings(max_examples=25, deadline=None)
+@given(keys=st.lists(st.integers(1, 5000), min_size=1, max_size=120).map(lambda g: np.cumsum(g).astype(np.int64)))
+def test_shortest_path_over_bounds(keys):
+    """Against every sequence of bounds over units of 30 keys."""
+    from itertools import product
+
+    unit, menu = 30, bl.prior_menu()
+    units = -(-len(keys) // unit)
+    per = {}
+    for e in menu:
+        starts = np.array([r[0] for r in optimal(keys, 0, e)])
+        per[e] = [int((starts // unit == u).sum()) * 136 + len(keys[u * unit : (u + 1) * unit]) * (e.bit_length() + 1 if e else 0) for u in range(units)]
+    total = lambda p: sum(per[e][u] + (176 if u == 0 or p[u - 1] != e else 0) for u, e in enumerate(p))
+    got = bl.prior_segments(keys, unit)
+    path = [e for a, z, e in got for _ in range(-(-z // unit) - a // unit)]
+    assert got[0][0] == 0 and got[-1][1] == len(keys) and all(x[1] == y[0] for x, y in zip(got, got[1:]))
+    if units <= 3:
+        assert total(path) == min(total(p) for p in product(menu, repeat=units))
 
 
 def sums(var, n=64):
