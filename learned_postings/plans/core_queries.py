@@ -409,6 +409,79 @@ def _(spark, d):
     return listops.union_many(codec.to_segments(compress(p, codec="lpc_rg", page_size=64)), text_workload(p))
 
 
+@query("q6_intersect_many_auto", _MANY)
+def _(spark, d):
+    s, w = _text(spark, d)
+    return listops.intersect_many(s, w, impl="auto")
+
+
+@query("q6_intersect_many_wide_keys", family_cte("ts_events") + " select 1::bigint as query_id, key from p where list_id in ('view', 'click', 'purchase') group by key having count(*) = 3 union all select 2, key from p where list_id = 'view'")
+def _(spark, d):
+    s = stored(compress(family(spark, d, "ts_events"), key_bits=64), "segments")
+    w = _rows(spark, [(1, "view"), (1, "click"), (1, "purchase"), (2, "view")], "query_id long, list_id string")
+    return listops.intersect_many(s, w)
+
+
+_TS_PAIR = family_cte("ts_events") + ", h as (select key from p where list_id = 'view' and key % 3 = 0) select 1::bigint as query_id, h.key from h join p on p.key = h.key and p.list_id = 'view'"
+for _name, _impl in (("q4_intersect_wide_keys", "join"), ("q5_probe_wide_keys", "nextgeq")):
+
+    @query(_name, _TS_PAIR)
+    def _(spark, d, i=_impl):
+        from ..sources.lists import build_postings
+
+        p = stored(family(spark, d, "ts_events").where("list_id = 'view'"), "postings")
+        third = build_postings(p.where("key % 3 = 0").select(F.lit("third").alias("t"), "key"), "t", "key", long_lists=True)
+        s = stored(compress(p.unionByName(third), key_bits=64), "segments")
+        return listops.intersect(s, _rows(spark, [(1, "view", "third")], "query_id long, a string, b string"), i)
+
+
+_OPS = (
+    family_cte("prio_orders")
+    + ", m as (select list_id, max(pos) + 1 as n, max(key) as last from p group by 1), c as (select list_id, unnest(range(-3, last + 20, greatest(1, last // 97))) as candidate from m), q as (select list_id, (i * 7919 + 13) % n as pos from m, (select i::bigint as i from range(40) t(i))) "
+    "select distinct 'access' as op, p.list_id, p.pos as asked, p.key from q join p using (list_id, pos) "
+    "union all select 'next', list_id, candidate, (select min(key) from p where p.list_id = c.list_id and p.key >= candidate) from c "
+    "union all select 'both', 'all', null, x.key from p x join p y on x.key = y.key and x.list_id = '1-URGENT' and y.list_id = '1-URGENT' "
+    "union all select 'either', 'all', null, key from p where list_id in ('1-URGENT', '5-LOW')"
+)
+for _codec in bl.LISTED:
+
+    @query(f"q_list_operators_{_codec}", _OPS)
+    def _(spark, d, name=_codec):
+        """Random access, next-greater-or-equal, intersection and union on the blocks of a conventional codec."""
+        p = stored(family(spark, d, "prio_orders"), "postings")
+        c = bl.get(name, p)
+        s = bl.lists(stored(bl.encode(p, c), "blocks"), c)
+        ends = p.groupBy("list_id").agg((F.max("pos") + 1).alias("n"), F.max("key").alias("last"))
+        probes = ends.crossJoin(F.broadcast(spark.range(40))).select(F.lit(1).alias("query_id"), "list_id", ((F.col("id") * 7919 + 13) % F.col("n")).alias("pos")).distinct()
+        cand = ends.select(F.lit(1).alias("query_id"), "list_id", F.explode(F.sequence(F.lit(-3).cast("long"), F.col("last") + 19, F.greatest(F.lit(1).cast("long"), F.call_function("div", F.col("last"), F.lit(97))))).alias("key"))
+        both = _rows(spark, [(1, "1-URGENT", "1-URGENT")], "query_id long, a string, b string")
+        either = _rows(spark, [(1, "1-URGENT"), (1, "5-LOW")], "query_id long, list_id string")
+        of = lambda df, op, name, asked: df.select(F.lit(op).alias("op"), name.alias("list_id"), asked.cast("long").alias("asked"), "key")
+        out = [of(listops.random_access(s, probes), "access", F.col("list_id"), F.col("pos")), of(listops.next_geq(s, cand), "next", F.col("list_id"), F.col("candidate")), of(listops.intersect(s, both), "both", F.lit("all"), F.lit(None)), of(listops.union_many(s, either), "either", F.lit("all"), F.lit(None))]
+        return reduce(DataFrame.unionByName, out)
+
+
+_BLOCKWISE = family_cte("prio_orders") + f", b as (select list_id, pos // 128 as block, count(*) as n from p group by 1, 2), a as (select c.list_id, c.candidate, (select min(pos) from p where p.list_id = c.list_id and p.key >= c.candidate) as pos from {_CAND} c) select sum(n)::bigint as keys_decoded, count(*) as blocks_touched from a join b on b.list_id = a.list_id and b.block = a.pos // 128"
+
+
+@query("q11_keys_decoded_blocks", _BLOCKWISE)
+def _(spark, d):
+    p = stored(family(spark, d, "prio_orders"), "postings")
+    s = bl.lists(stored(bl.encode(p, "bytecode"), "blocks"), "bytecode")
+    return listops.next_geq(s, _candidates(spark, p), metrics=True).agg(F.sum("keys_decoded").cast("long").alias("keys_decoded"), F.sum((F.col("keys_decoded") > 0).cast("long")).alias("blocks_touched"))
+
+
+_WHOLE = "(select 1::bigint as query_id, list_id, unnest(range(-7, last + 15, 7)) as candidate from (select list_id, max(key) as last from p group by 1))"
+
+
+@query("q3_next_geq_whole", family_cte("prio_orders") + f", c as (select * from {_WHOLE}) select c.query_id, c.list_id, c.candidate, min(p.key) as key from c left join lateral (select key from p where p.list_id = c.list_id and p.key >= c.candidate order by key limit 1) p on true group by all")
+def _(spark, d):
+    """Candidates at every seventh value from below the first key to above the last, at any size."""
+    p = stored(family(spark, d, "prio_orders"), "postings")
+    c = p.groupBy("list_id").agg(F.max("key").alias("last")).select(F.lit(1).cast("long").alias("query_id"), "list_id", F.explode(F.sequence(F.lit(-7).cast("long"), F.col("last") + 14, F.lit(7).cast("long"))).alias("key"))
+    return listops.next_geq(compress(p), c)
+
+
 query(
     "q10_capabilities",
     'select * from (values '
@@ -498,10 +571,11 @@ for _name, _f in (
 query("b14_bitpack_bits", family_cte("supp_orders") + f", {_GAPS}, b as (select list_id, block, count(*) as n, max(len) as w from l group by 1, 2) select list_id, sum(n)::bigint as n, sum(6 + n * w)::bigint as bits from b group by 1")(lambda spark, d: bl.size_formulas(family(spark, d, "supp_orders")).select("list_id", "n", F.col("bitpack").alias("bits")))
 _RICE = family_cte("supp_orders") + f", {_GAPS}, b as (select list_id, block, (sum(gap) - count(*)) // count(*) as mean from l group by 1, 2), r as (select *, case when mean >= 1 then floor(log2(mean))::bigint else 0 end as k from b) select list_id, count(*) as n, (sum(((gap - 1) >> k) + 1 + k) + 6 * count(distinct l.block))::bigint as bits from l join r using (list_id, block) group by 1"
 query("b5_rice_bits", _RICE)(lambda spark, d: bl.size_formulas(family(spark, d, "supp_orders")).select("list_id", "n", F.col("rice").alias("bits")))
-query("b5_rice_payload_bits", _RICE)(lambda spark, d: bl.size_bits(bl.encode(family(spark, d, "supp_orders"), "rice")))
-query("b1_bytecode_payload_bits", family_cte("supp_orders") + f", {_GAPS} select list_id, count(*) as n, sum(8 * ((len + 6) // 7))::bigint as bits from l group by 1")(lambda spark, d: bl.size_bits(bl.encode(family(spark, d, "supp_orders"), "bytecode")))
+query("b5_rice_payload_bits", _RICE)(lambda spark, d: bl.size_bits(bl.encode(family(spark, d, "supp_orders"), "rice"), skip=False))
+query("b1_bytecode_payload_bits", family_cte("supp_orders") + f", {_GAPS} select list_id, count(*) as n, sum(8 * ((len + 6) // 7))::bigint as bits from l group by 1")(lambda spark, d: bl.size_bits(bl.encode(family(spark, d, "supp_orders"), "bytecode"), skip=False))
 query("b6_elias_fano_bits", family_cte("supp_orders") + ", s as (select list_id, count(*) as n, max(key) + 1 as u from p group by 1), k as (select *, greatest(0, case when u // n >= 1 then floor(log2(u // n))::bigint else 0 end) as low from s) select list_id, n, (n * low + n + (u >> low) + 1)::bigint as bits from k")(lambda spark, d: bl.elias_fano_formula(family(spark, d, "supp_orders")).withColumn("bits", F.col("bits").cast("long")))
 query("b17_entropy_bits", family_cte("supp_orders") + f", {_GAPS}, h as (select list_id, len, count(*) as c from l group by 1, 2), t as (select *, sum(c) over (partition by list_id) as n from h) select list_id, max(n)::bigint as n, round(sum(c * (log2(n / c) + len - 1)), 3) as bits from t group by 1")(lambda spark, d: bl.entropy_bound(family(spark, d, "supp_orders")).withColumn("bits", F.round("bits", 3)))
+query("b12_prior_seg_round_trip", family_cte("month_orders") + " select * from p")(lambda spark, d: bl.prior_segmented_decode(stored(bl.prior_segmented(family(spark, d, "month_orders")), "blocks")))
 query("b12_prior_seg_bits")(lambda spark, d: bl.prior_segments_bits(family(spark, d, "month_orders")))
 query("b13_prior_gen_round_trip", family_cte("month_orders") + " select * from p")(lambda spark, d: bl.prior_general_decode(bl.prior_general(family(spark, d, "month_orders"))))
 query("b13_prior_gen_bits")(lambda spark, d: bl.prior_general_bits(bl.prior_general(family(spark, d, "month_orders"))))

@@ -79,12 +79,13 @@ FAMILY_SQL = {
     "doc_terms_all": "select distinct doc_id as key, unnest(regexp_extract_all(lower(text), '[a-z]+')) as list_id from documents",
     "page_terms_all": "select distinct doc as key, unnest(regexp_extract_all(lower(html), '[a-z]+')) as list_id from (select html, row_number() over (order by url, page_id) - 1 as doc from pages)",
     "zoned_orders": "select 'zoned' as list_id, o_orderkey as key from orders, (select count(*) // 5 as z from orders) where (o_orderkey // z) % 3 = 0 or ((o_orderkey // z) % 3 = 1 and o_totalprice < 60000) or ((o_orderkey // z) % 3 = 2 and o_totalprice < 8000)",
+    "uniform_three": "select list_id, key from (select distinct 'uniform_' || j as list_id, cast('0x' || substr(md5(j || '/' || i), 1, 8) as bigint) as key from (select i::bigint as i from range((select count(*) from lineitem)) t(i)), (select j::bigint as j from range(3) t(j)))",
     "uniform": "select 'uniform' as list_id, key from (select distinct cast('0x' || substr(md5(cast(i as varchar)), 1, 8) as bigint) as key from range(20000) t(i))",
 }
 
 
 #: Families of few lists, each a share of the table: no window by list.
-LONG = {"rowpos_flag", "prio_orders", "type_events", "ts_events", "zoned_orders", "uniform"}
+LONG = {"rowpos_flag", "prio_orders", "type_events", "ts_events", "zoned_orders", "uniform", "uniform_three"}
 
 
 def _read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -119,6 +120,10 @@ def family_keys(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
         o = o.crossJoin(F.broadcast(o.agg(F.call_function("div", F.count("*"), F.lit(5)).alias("z"))))
         price = F.col("o_totalprice")
         return o.where((zone == 0) | ((zone == 1) & (price < 60000)) | ((zone == 2) & (price < 8000))).select(F.lit("zoned").alias("list_id"), F.col("o_orderkey").alias("key"))
+    if name == "uniform_three":
+        # As many keys as lineitem has rows: a million each from a sixth of the unit scale on.
+        i = spark.range(r("lineitem").count()).crossJoin(F.broadcast(spark.range(3).withColumnRenamed("id", "j")))
+        return i.select(F.concat(F.lit("uniform_"), F.col("j").cast("string")).alias("list_id"), F.conv(F.substring(F.md5(F.concat_ws("/", F.col("j").cast("string"), F.col("id").cast("string"))), 1, 8), 16, 10).cast("long").alias("key")).distinct()
     if name == "uniform":
         return spark.range(20000).select(F.lit("uniform").alias("list_id"), F.conv(F.substring(F.md5(F.col("id").cast("string")), 1, 8), 16, 10).cast("long").alias("key")).distinct()
     raise KeyError(name)
