@@ -132,11 +132,17 @@ query("c8_uniform_model", _stats_sql("uniform") + f" select list_id, n, round(ga
 def constant_samples(spark, d, eps=tuple(1 << k for k in range(2, 13))) -> DataFrame:
     """Runs of 512 keys of several families with their gap variance and fitted segments at each bound."""
     parts = []
-    for f in ("rowpos_flag", "month_orders", "supp_orders", "zoned_orders"):
+    for f in ("rowpos_flag", "month_orders", "supp_orders", "zoned_orders", "prio_orders", "type_events", "doc_terms", "uniform_three"):
         p = family(spark, d, f)
         p = p.select(F.concat_ws("/", F.lit(f), "list_id", F.floor(F.col("pos") / 512).cast("string")).alias("list_id"), "pos", "key")
         parts.append(p)
-    p = reduce(DataFrame.unionByName, parts)
+    p = stored(reduce(DataFrame.unionByName, parts), "runs")
+    # A hash sample of 5,355 runs of all families, all of them where there are fewer.
+    runs = p.groupBy("list_id").agg(F.count("*").alias("n")).where("n >= 256")
+    total = runs.count()
+    if total > 5355:
+        runs = runs.where(F.pmod(F.xxhash64("list_id"), F.lit(1 << 24)) < int(5355 / total * (1 << 24)))
+    p = p.join(F.broadcast(runs.select("list_id")), "list_id", "left_semi")
     s = stats.list_stats(p).where("n >= 256").select("list_id", "gap_var")
     return stats.segment_counts(p, list(eps)).join(s, "list_id").select("list_id", "n", "gap_var", "eps", "segments")
 

@@ -29,7 +29,7 @@ def _bits(compressed: DataFrame, o: Options, **tags) -> DataFrame:
 def _(spark, d):
     """Segments and space of the four fitters at bounds 63 and 64."""
     out = []
-    for f in ("rowpos_flag", "zoned_orders"):
+    for f in ("rowpos_flag", "zoned_orders", "doc_terms"):
         p = stored(family(spark, d, f), "postings")
         out += [_bits(compress(p, o), o, family=f, fitter=o.fitter, eps=o.eps, parallel=o.fitter != "spline") for o in (Options(fitter=x, eps=e) for x in ("optimal", "greedy", "swing", "spline") for e in (63, 64))]
     return _all(out)
@@ -38,7 +38,7 @@ def _(spark, d):
 @query("w2_corpus_statistics")
 def _(spark, d):
     out = []
-    for f in ("doc_terms", "page_terms", "doc_terms_all", "page_terms_all", "supp_orders"):
+    for f in ("doc_terms", "page_terms", "doc_terms_all", "page_terms_all", "supp_orders", "month_orders"):
         p = stored(family(spark, d, f), "postings")
         v = stats.hardness(p, [31, 63, 127]).agg(*[F.max(F.when(F.col("eps") == e, F.col("v"))).alias(f"v_{e}") for e in (31, 63, 127)])
         out.append(stats.corpus_stats(p).withColumn("corpus", F.lit(f)).crossJoin(F.broadcast(v)))
@@ -52,23 +52,37 @@ def _(spark, d):
 
 @query("w4_block_variance")
 def _(spark, d):
-    return _all(stats.variance_profile(stats.page_stats(family(spark, d, f), k)).withColumn("family", F.lit(f)).withColumn("page_size", F.lit(k)) for f in ("zoned_orders", "rowpos_flag") for k in (128, 1024))
+    return _all(stats.variance_profile(stats.page_stats(family(spark, d, f), k)).withColumn("family", F.lit(f)).withColumn("page_size", F.lit(k)) for f in ("zoned_orders", "rowpos_flag", "prio_orders", "doc_terms") for k in (128, 1024))
 
 
 @query("w5_bound_sweep")
 def _(spark, d):
-    return _all(eps_sweep(spark, d, f).withColumn("family", F.lit(f)) for f in ("rowpos_flag", "zoned_orders", "uniform"))
+    return _all(eps_sweep(spark, d, f).withColumn("family", F.lit(f)) for f in ("rowpos_flag", "zoned_orders", "uniform", "uniform_three"))
 
 
 @query("w6_greedy_against_exact")
 def _(spark, d):
-    """Model cost of greedy and exact partitions by the number of blocks."""
+    """Cost of greedy and exact partitions by the number of blocks: by the model, and in bits after compression with and without scaled bounds."""
     out = []
-    for f in ("prio_orders", "zoned_orders"):
-        pages = stored(stats.page_stats(family(spark, d, f), 64), "pages")
-        for m in (1, 2, 4, 8, 16, 32):
+    for f in ("prio_orders", "zoned_orders", "rowpos_flag", "type_events"):
+        p = stored(family(spark, d, f), "postings")
+        # Pages of 16 keys or, for longer lists, so many that the exact method takes at most 1,024 pages.
+        longest = p.groupBy("list_id").agg(F.count("*").alias("n")).agg(F.max("n")).first()[0] or 1
+        size = max(16, -(-longest // 1024))
+        pages = stored(stats.page_stats(p, size), "pages")
+        for m in (1, 4, 16, 64, 256, 1024):
             g, e = (partition.partition(pages, method, m).groupBy("list_id").agg(F.sum("model_bits").alias(method)) for method in ("greedy", "dp"))
-            out.append(g.join(e, "list_id").select(F.lit(f).alias("family"), "list_id", F.lit(m).alias("m"), F.col("greedy").alias("greedy_bits"), F.col("dp").alias("exact_bits"), (F.col("greedy") / F.col("dp")).alias("ratio")))
+            model = g.join(e, "list_id").select("list_id", F.col("greedy").alias("greedy_bits"), F.col("dp").alias("exact_bits"))
+            for scale in (True, False):
+                if m not in (16, 256):
+                    continue
+                both = [(x, Options(page_size=size, partition=x, max_blocks=m, scale=scale)) for x in ("greedy", "dp")]
+                real = [codec.size_bits(compress(p, o), o).select("list_id", F.col("bits").alias(f"{x}_{'scaled' if scale else 'plain'}")) for x, o in both]
+                model = model.join(real[0], "list_id").join(real[1], "list_id")
+            for c in ("greedy_scaled", "dp_scaled", "greedy_plain", "dp_plain"):
+                if c not in model.columns:
+                    model = model.withColumn(c, F.lit(None).cast("long"))
+            out.append(model.select(F.lit(f).alias("family"), "list_id", F.lit(m).alias("m"), "greedy_bits", "exact_bits", (F.col("greedy_bits") / F.col("exact_bits")).alias("ratio"), "greedy_scaled", "dp_scaled", "greedy_plain", "dp_plain"))
     return _all(out)
 
 
@@ -82,7 +96,7 @@ def _(spark, d):
 def _(spark, d):
     every = ("bytecode", "optvbyte", "bic", "delta", "gamma", "rice", "pef", "dint", "fastpfor", "optpfor", "simple16", "qmx", "bitpack", "pfor")
     out = []
-    for f in ("doc_terms", "supp_orders"):
+    for f in ("doc_terms", "supp_orders", "rowpos_flag", "zoned_orders"):
         out.append(space_table(spark, d, f, every))
         p = stored(family(spark, d, f), "postings")
         out += [measures.bits_per_int(x, c, f) for c, x in (("prior_seg", bl.prior_segments_bits(p)), ("prior_gen", bl.prior_general_bits(bl.prior_general(p))), ("entropy", bl.entropy_bound(p)))]
@@ -112,7 +126,7 @@ for _c in ("lpc", "lpc_rg"):
 
     @query(f"w10_intersection_{_c}", _MANY)
     def _(spark, d, c=_c):
-        return listops.intersect_many(*_text(spark, d, Options(codec=c, page_size=64)))
+        return listops.intersect_many(*_text(spark, d, Options(codec=c, page_size=64)), impl="auto")
 
     @query(f"w11_union_{_c}", WORKLOAD_SQL + " select distinct query_id, key from w join p using (list_id)")
     def _(spark, d, c=_c):
@@ -145,7 +159,7 @@ def _(spark, d):
 @query("w13_end_to_end_by_fitter")
 def _(spark, d):
     out = []
-    for f in ("doc_terms", "month_orders"):
+    for f in ("doc_terms", "month_orders", "rowpos_flag", "supp_orders"):
         p = stored(family(spark, d, f), "postings")
         out += [_bits(compress(p, o), o, family=f, fitter=o.fitter) for o in (Options(fitter=x) for x in ("optimal", "swing", "spline"))]
     return _all(out)
