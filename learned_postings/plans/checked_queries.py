@@ -299,9 +299,10 @@ _CLOSED = {
 }
 
 
-def _closed(f: str, where: str = "true", tag: str | None = None) -> str:
-    """Rows (codec, corpus, metric, value) of payloads and skip data."""
-    return f"select * from ({family_cte(f).replace('with p as', 'with q as materialized', 1)}, p as (select * from q where {where}), {_GAPS}, t as (select count(*) as n, (select 128 * count(*) from b) as skip from p) " + " union all ".join(f"select '{c}' as codec, '{tag or f}' as corpus, 'bits_per_int' as metric, round((({x}) + skip) / n, 6)::double as value from t" for c, x in _CLOSED.items()) + ")"
+def _closed(f: str, cap: int | None = None, tag: str | None = None) -> str:
+    """Rows (codec, corpus, metric, value) of payloads and skip data; of the first `cap` keys of each list."""
+    own = "select * from q" + (f" qualify row_number() over (partition by list_id order by key) <= {cap}" if cap else "")
+    return f"select * from ({family_cte(f).replace('with p as', 'with q as', 1)}, p as ({own}), {_GAPS}, t as (select count(*) as n, (select 128 * count(*) from b) as skip from p) " + " union all ".join(f"select '{c}' as codec, '{tag or f}' as corpus, 'bits_per_int' as metric, round((({x}) + skip) / n, 6)::double as value from t" for c, x in _CLOSED.items()) + ")"
 
 
 def _space(p: DataFrame, corpus: str) -> DataFrame:
@@ -312,7 +313,7 @@ query("m1_bits_per_int_closed_forms", _closed("rowpos_flag"))(lambda spark, d: _
 query("w8_space_closed_forms", " union all ".join(_closed(f) for f in ("supp_orders", "cust_orders", "doc_terms", "month_orders")))(lambda spark, d: _all(_space(stored(family(spark, d, f), "postings"), f) for f in ("supp_orders", "cust_orders", "doc_terms", "month_orders")))
 
 
-@query("w14_length_caps_closed_forms", " union all ".join(_closed("supp_orders", f"pos + 0 < {c}", str(c)) for c in (10, 100, 1000)))
+@query("w14_length_caps_closed_forms", " union all ".join(_closed("supp_orders", c, str(c)) for c in (10, 100, 1000)))
 def _(spark, d):
     p = stored(family(spark, d, "supp_orders"), "postings")
     return _all(_space(p.where(F.col("pos") < c), str(c)) for c in (10, 100, 1000))
