@@ -187,10 +187,11 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig(), id_co
     member = classes.select("rep", F.explode("bands").alias("band"))
     shared = member.groupBy("band").agg(F.min("rep").alias("hub"), F.count("*").alias("m"), F.sum(F.xxhash64("rep").cast("decimal(38,0)")).alias("who")).where("m > 1")
     member = stored(member.join(shared, "band").select("band", "rep", "hub", "m", "who"), "bands")
-    texts = stored(docs.join(member.select(F.col("rep").alias("doc_id")).distinct(), "doc_id").dropDuplicates(), "texts").select(F.col("doc_id").alias("rep"), "text")
+    # Ids, signatures and texts of classes that share a band grow with the corpus: joined by shuffle at any size.
+    texts = stored(docs.join(member.select(F.col("rep").alias("doc_id")).distinct().hint("merge"), "doc_id").dropDuplicates(), "texts").select(F.col("doc_id").alias("rep"), "text")
 
     first = member.groupBy("rep").agg(F.min("hub").alias("hub")).where("rep <> hub")
-    asked = first.join(texts, "rep").join(texts.select(F.col("rep").alias("hub"), F.col("text").alias("hub_text")), "hub")
+    asked = first.join(texts.hint("merge"), "rep").join(texts.select(F.col("rep").alias("hub"), F.col("text").alias("hub_text")).hint("merge"), "hub")
     links = stored(asked.select(F.col("rep").alias("u"), F.col("hub").alias("v"), "text", "hub_text").mapInArrow(_confirm(cfg), "u long, v long").distinct(), "links")
 
     # Bands whose members differ in label, without pairs refuted above and without bands of the same members.
@@ -205,7 +206,7 @@ def near_duplicates(docs: DataFrame, cfg: MinHashConfig = MinHashConfig(), id_co
     block = label.select("band", "rep", "label").join(open_.select("band", "m"), "band").withColumn("g", cut).withColumn("b", F.pmod(F.xxhash64("rep"), F.col("g")).cast("int"))
     block = block.withColumn("o", F.explode(F.sequence(F.lit(0), F.col("g") - 1))).select("band", F.least("b", "o").alias("b0"), F.greatest("b", "o").alias("b1"), "b", "rep", "label")
     sigs = classes.select("rep", "sig")
-    more = block.join(sigs, "rep").join(texts, "rep").groupBy("band", "b0", "b1").applyInArrow(_block_links(cfg), "u long, v long")
+    more = block.join(sigs.hint("merge"), "rep").join(texts.hint("merge"), "rep").groupBy("band", "b0", "b1").applyInArrow(_block_links(cfg), "u long, v long")
     found = components(joined.select(F.col("node").alias("u"), F.col("component").alias("v")).unionByName(more))
 
     # Classes that share an id are one node, hence the least id over rows of a node.
