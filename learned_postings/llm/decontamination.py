@@ -92,6 +92,15 @@ def proximity_matches(index: DataFrame, a: str, b: str, within: int) -> DataFram
     return x.join(y, ["doc_id", "h", "cell"]).where(F.abs(F.col("pos_a") - F.col("pos_b")).between(1, within)).select("doc_id", "h", "pos_a", "pos_b")
 
 
+def _candidates(docs: DataFrame, win: DataFrame, cfg: DecontaminationConfig, id_col: str, text_col: str) -> DataFrame:
+    """(doc_id, h, found) with the places of a text where the two rarest words of a window stand as in the window."""
+    phrases = win.select("wid", "words", "len").distinct()
+    # Measured: all words of all windows together.
+    size = phrases.agg(F.sum(F.octet_length(F.array_join("words", " ")))).first()[0] or 0
+    found = phrase_matches(docs, phrases, size <= cfg.broadcast_bytes, id_col, text_col)
+    return found.groupBy("doc_id", "h").agg(F.collect_set(F.struct("start", "len", "wid", "words")).alias("found"))
+
+
 def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig = DecontaminationConfig(), id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", with_key: bool = False) -> DataFrame:
     """One row per input row: doc_id, n_words, n_hit, n_items, items_sha256, contaminated.
 
@@ -103,12 +112,7 @@ def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig
     without items nothing is hit; other columns are not read.
     """
     win = stored(windows(items, cfg.window, item_col, item_text), "windows")
-    phrases = win.select("wid", "words", "len").distinct()
-    # Measured: all words of all windows together.
-    size = phrases.agg(F.sum(F.octet_length(F.array_join("words", " ")))).first()[0] or 0
-    small = size <= cfg.broadcast_bytes
-    found = phrase_matches(docs, phrases, small, id_col, text_col)
-    found = found.groupBy("doc_id", "h").agg(F.collect_set(F.struct("start", "len", "wid", "words")).alias("found"))
+    found = _candidates(docs, win, cfg, id_col, text_col)
     d = _keyed(docs, id_col, text_col).alias("d")
     # What was found grows with the corpus, so it is joined by shuffle at any size.
     both = d.join(found.hint("merge").alias("f"), F.col("d.doc_id").eqNullSafe(F.col("f.doc_id")) & (F.col("d.h") == F.col("f.h")), "left")
@@ -127,6 +131,14 @@ def contamination(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig
 
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, cfg: DecontaminationConfig = DecontaminationConfig()) -> DataFrame:
-    """The rows of docs in which no window of an item occurs, in the columns of docs."""
-    bad = contamination(docs, items, cfg, with_key=True).where("contaminated").select(F.col("doc_id").alias("__id"), F.col("h").alias("__h")).distinct()
-    return docs.join(bad, docs["doc_id"].eqNullSafe(F.col("__id")) & (F.xxhash64(docs["text"]) == F.col("__h")), "left_anti")
+    """The rows of docs in which no window of an item occurs, in the columns of docs.
+
+    Candidates meet the rows themselves, so texts are shuffled once; only texts with a
+    candidate are cut into words again, to be compared.
+    """
+    found = _candidates(docs, stored(windows(items, cfg.window), "windows"), cfg, "doc_id", "text")
+    found = found.select(F.col("doc_id").alias("__id"), F.col("h").alias("__h"), F.col("found").alias("__found"))
+    both = docs.withColumn("__text", F.xxhash64("text")).join(found.hint("merge"), F.col("doc_id").eqNullSafe(F.col("__id")) & (F.col("__text") == F.col("__h")), "left")
+    occurs = F.exists("__found", lambda c: F.slice(F.col("__words"), c["start"] + 1, c["len"]) == c["words"])
+    both = both.withColumn("__words", F.when(F.col("__found").isNotNull(), words(F.col("text"))))
+    return both.where(~F.coalesce(occurs, F.lit(False))).select(*docs.columns)
