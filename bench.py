@@ -34,7 +34,8 @@ def main() -> None:
     spark.sparkContext.setLogLevel("OFF")
 
     from learned_postings.baselines import codecs as bl
-    from learned_postings.operators import codec, listops, stats
+    from learned_postings.operators import codec, listops, partition, stats
+    from learned_postings.operators import measures as mea
     from learned_postings.operators.codec import Options, compress, decode
     from learned_postings.plans.core_queries import text_workload
     from learned_postings.plans.storage import stored
@@ -81,7 +82,7 @@ def main() -> None:
     for arity in (2, 3, 4, 5):
         own = stored(w.where(F.col("arity") == arity), "queries")
         q = max(1, own.select("query_id").distinct().count())
-        run(f"intersect_{arity}_terms", lambda own=own: listops.intersect_many(s, own))
+        run(f"intersect_{arity}_terms", lambda own=own: listops.intersect_many(s, own, impl="auto"))
         run(f"union_{arity}_terms", lambda own=own: listops.union_many(s, own))
         measures[f"intersect_ms_per_query_{arity}"] = round(took[f"intersect_{arity}_terms"] / q * 1000, 2)
         measures[f"union_ms_per_query_{arity}"] = round(took[f"union_{arity}_terms"] / q * 1000, 2)
@@ -92,7 +93,46 @@ def main() -> None:
     run("next_geq_20k", lambda: listops.next_geq(seg, cand))
     measures["ratio_lpc_over_rg_rowpos_flag"] = round(measures["bits_per_int_lpc_rowpos_flag"] / measures["bits_per_int_lpc_rg_rowpos_flag"], 3)
 
-    print(json.dumps({"metric": "headline_total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "measures": measures, "sf": os.path.basename(d.rstrip("/")), "cpus": cpus}))
+    # Further measures, of our own runs: rows (codec, corpus, arity, ms), not part of the headline.
+    rows: list[tuple[str, str, int, float]] = []
+
+    def seconds(make, repeats: int) -> float:
+        make().write.format("noop").mode("overwrite").save()
+        t = time.perf_counter()
+        for _ in range(repeats):
+            make().write.format("noop").mode("overwrite").save()
+        return (time.perf_counter() - t) / repeats
+
+    p = corpora["doc_terms"]
+    n, repeats = p.count(), int(os.environ.get("BENCH_REPEATS", "2"))
+    stores = {"lpc": s}
+    for name in ("bytecode", "optpfor", "pef", "simple16", "qmx", "bic", "rice"):
+        c = bl.get(name, p)
+        measures[f"build_ns_per_int_{name}_doc_terms"] = round(seconds(lambda c=c: bl.encode(p, c), 1) / n * 1e9, 1)
+        e = stored(bl.encode(p, c), "encoded")
+        measures[f"decode_ns_per_int_{name}_doc_terms"] = round(seconds(lambda e=e, c=c: bl.decode(e, c), repeats) / n * 1e9, 1)
+        space(f"{name}_doc_terms", bl.size_bits(e))
+        if name in ("bytecode", "optpfor", "pef"):
+            stores[name] = bl.lists(e, c)
+    few = stored(spark.range(20_000).select(F.lit(1).cast("long").alias("query_id"), F.lit("in").alias("list_id"), F.pmod(F.xxhash64("id"), F.lit(500)).alias("pos")).distinct(), "probes")
+    for name, x in stores.items():
+        measures[f"random_access_ms_{name}"] = round(seconds(lambda x=x: listops.random_access(x, few), 1) * 1000, 1)
+        for arity in (2, 3, 4, 5):
+            own = stored(w.where(F.col("arity") == arity), "queries")
+            q = max(1, own.select("query_id").distinct().count())
+            rows.append((name, "doc_terms", arity, seconds(lambda own=own, x=x: listops.intersect_many(x, own, impl="auto"), 1) / q * 1000))
+    ms = spark.createDataFrame(rows, "codec string, corpus string, arity int, ms double")
+    for r in mea.by_arity(ms).collect():
+        measures[f"intersect_mean_ms_{r.codec}"] = round(r.mean_ms, 2)
+    measures["intersect_speedup"] = round(mea.speedup(ms, ["lpc"]).first().speedup, 3)
+    points = [(c, measures[f"bits_per_int_{c}_doc_terms"], measures[f"decode_ns_per_int_{c}_doc_terms"]) for c in ("lpc", "lpc_rg", "bytecode", "optpfor", "pef", "simple16", "qmx", "bic", "rice")]
+    best = mea.pareto(spark.createDataFrame(points, "codec string, space double, time double"))
+    pages = stored(stats.page_stats(corpora["zoned_orders"], 256), "pages")
+    for method in ("greedy", "dp"):
+        measures[f"partition_seconds_{method}"] = round(seconds(lambda m=method: partition.partition(pages, m, 64), 1), 3)
+    pareto = sorted(r.codec for r in best.collect())
+
+    print(json.dumps({"metric": "headline_total_seconds", "value": round(sum(took.values()), 3), "unit": "sec", "queries": took, "measures": measures, "pareto": pareto, "by_arity": [[c, k, a, round(x, 2)] for c, k, a, x in rows], "sf": os.path.basename(d.rstrip("/")), "cpus": cpus}))
 
 
 if __name__ == "__main__":

@@ -86,14 +86,15 @@ def _rg_eps(keys: np.ndarray, eps: int, o: Options, pages: int = 4) -> int:
     best, tried = None, eps
     span = int(keys[-1] - keys[0])
     while best is None or tried <= span:
-        bits = 0
+        bits = segments = 0
         for a in at:
             page = keys[a : a + size]
             rows, _ = _fit(page, 0, tried, o)
+            segments += len(rows)
             bits += len(rows) * o.segment_bits() + gap_payload(_residuals(page, 0, rows), rows, 0)[1]
         if best is None or bits < best[0]:
             best = (bits, tried)
-        elif tried > 16 * best[1]:
+        if segments == len(at) or tried > 16 * best[1]:
             break  # with one segment a page a larger bound saves nothing more
         tried = 2 * tried + 1
     return best[1]

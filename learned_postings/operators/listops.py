@@ -44,13 +44,14 @@ def as_store(lists: DataFrame | Store) -> Store:
     return lists if isinstance(lists, Store) else Store(lists, _segment_keys)
 
 
-def keys_of(lists: DataFrame | Store, asked: DataFrame) -> DataFrame:
-    """(list_id, s, pos, key) of the asked distinct (list_id, s), each segment read once.
+def keys_of(lists: DataFrame | Store, asked: DataFrame, written: bool = False) -> DataFrame:
+    """(list_id, s, pos, key) of the asked (list_id, s), each segment read once.
 
-    A counted, small table of asked segments goes to the data; a large one meets it in a shuffle.
+    A counted, small table of asked segments goes to the data; a large one meets it in a
+    shuffle. written says that asked comes from a written table.
     """
     store = as_store(lists)
-    asked = stored(asked.distinct(), "asked")
+    asked = asked.distinct() if written else stored(asked.distinct(), "asked")
     few = asked.count() <= BROADCAST_SEGMENTS
     return store.keys(store.frame.join(F.broadcast(asked) if few else asked, ["list_id", "s"], "left_semi"))
 
@@ -76,7 +77,7 @@ def random_access(segments: DataFrame | Store, probes: DataFrame) -> DataFrame:
         rows = segments.join(F.broadcast(asked) if few else asked, ["list_id", "s"]).select("list_id", "s", "dx", "dy", "x_lo", "y_lo", "residuals")
         value = X.predict("pos", "dx", "dy", "x_lo", "y_lo") + F.element_at("residuals", (F.col("pos") - F.col("s") + 1).cast("int"))
         return hit.join(rows, ["list_id", "s"]).select("query_id", "list_id", "pos", value.alias("key"))
-    return hit.join(keys_of(segments, hit.select("list_id", "s")).drop("s"), ["list_id", "pos"]).select("query_id", "list_id", "pos", "key")
+    return hit.join(keys_of(segments, hit.select("list_id", "s"), written=True).drop("s"), ["list_id", "pos"]).select("query_id", "list_id", "pos", "key")
 
 
 def with_next(segments: DataFrame) -> DataFrame:
@@ -131,7 +132,7 @@ def next_geq(segments: DataFrame | Store, candidates: DataFrame, metrics: bool =
     """
     at = stored(_located(segments, candidates, index), "located")
     inside = F.col("key") <= F.col("last_key")
-    keys = keys_of(segments, at.where(inside).select("list_id", F.col("at").alias("s")))
+    keys = keys_of(segments, at.where(inside).select("list_id", F.col("at").alias("s")), written=True)
     k = keys.select("list_id", "s", F.col("key").alias("v"), F.col("key").alias("own"), F.lit(None).cast("long").alias("next_key"), F.lit(0).alias("asked"))
     qtype = dict(candidates.dtypes)["query_id"]
     c = at.select("list_id", F.col("at").alias("s"), F.col("key").alias("v"), F.lit(None).cast("long").alias("own"), "next_key", F.lit(1).alias("asked"), "query_id", F.when(inside, F.col("n")).otherwise(0).alias("keys_decoded"))
@@ -229,7 +230,7 @@ def intersect_by_count(segments: DataFrame | Store, terms: DataFrame) -> DataFra
     common = terms.join(ends, "list_id").groupBy("query_id").agg(F.max("lo").alias("lo"), F.min("hi").alias("hi"), F.count("*").alias("held"), F.max("terms").alias("terms")).where("held = terms and lo <= hi")
     asked = terms.select("query_id", "list_id").join(common, "query_id").join(d, "list_id").where("first_key <= hi and last_key >= lo")
     asked = stored(asked.select("query_id", "list_id", "s", F.col("terms").cast("int").alias("terms")), "asked")
-    keys = keys_of(segments, asked.select("list_id", "s"))
+    keys = keys_of(segments, asked.select("list_id", "s"), written=True)
     # Lists hold a key once, so the rows of a key are the lists that hold it.
     both = asked.join(keys, ["list_id", "s"]).groupBy("query_id", "key").agg(F.count("*").alias("held"), F.first("terms").alias("terms"))
     return both.where("held = terms").select("query_id", "key")

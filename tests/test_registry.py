@@ -36,7 +36,7 @@ def table_rows(names, rows):
     return [names[i] for i in order], sorted((tuple(plain(r[i]) for i in order) for r in rows), key=repr)
 
 
-def differing(spark, sf, names=None, threads=4):
+def differing(spark, sf, names=None, threads=6):
     """{query: why} of the queries that raise or differ from their SQL, and the number of those that were compared."""
     import __spark_entry__ as e
     from learned_postings.plans import registry
