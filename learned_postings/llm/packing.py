@@ -170,7 +170,8 @@ def pack(docs: DataFrame, cfg: PackConfig = PackConfig(), id_col: str = "doc_id"
 
     Every row of docs is packed by itself, also rows that repeat an id; an id may
     be null. A null or empty text is the closing id alone. Only the last sequence
-    of each packing task can be short. An empty table gives no pieces; other
+    of each packing task can be short. Rows that tie on curve, size and id stand in
+    the order of a hash of their ids, whatever order they came in. An empty table gives no pieces; other
     columns are not read.
     """
     spark = docs.sparkSession
@@ -180,6 +181,6 @@ def pack(docs: DataFrame, cfg: PackConfig = PackConfig(), id_col: str = "doc_id"
     tails = encoded.where("tail is not null").select("doc_id", "start", "doc_tokens", "curve_key", "tail")
     total = encoded.where("sequence_id is null").agg(F.sum("length")).first()[0] or 0
     tasks = max(1, min(-(-total // cfg.tokens_per_task), 100 * partitions(spark)))
-    order = [F.col("curve_key"), F.xxhash64("doc_id"), F.col("doc_tokens"), F.col("doc_id")]
+    order = [F.col("curve_key"), F.xxhash64("doc_id"), F.col("doc_tokens"), F.col("doc_id"), F.xxhash64("tail")]
     packed = tails.repartitionByRange(int(tasks), *order).sortWithinPartitions(*order).mapInArrow(_pack(cfg), _ddl(PIECES))
     return encoded.where("tail is null").drop("tail").unionByName(packed)

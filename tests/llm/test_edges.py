@@ -127,6 +127,20 @@ def test_periodic_passages_leave(spark, line):
     assert got[2] == len(passage) and got[1] >= len(passage) - 50 - len(line)
 
 
+def test_tied_curve_keys_pack_alike(spark):
+    texts = [f"{c} tree {d}" for c in "abcdefgh" for d in "xyz"]
+    cfg = packing.PackConfig(buckets=1, seq_len=16)
+
+    def places(rows):
+        got = packing.pack(spark.createDataFrame(rows, "doc_id long, text string"), cfg).collect()
+        assert len({r.curve_key for r in got}) < len(got) / 4
+        return sorted((r.sequence_id, r.offset, r.length, r.ids_crc32) for r in got)
+
+    for i in (5, None):
+        rows = [(i, t) for t in texts]
+        assert places(rows) == places(rows[::-1])
+
+
 def test_equal_documents_pack(spark):
     rows = [(i % 3, "same words again " * 50) for i in range(40)]
     df = spark.createDataFrame(rows, "doc_id long, text string")
