@@ -363,6 +363,19 @@ def test_components(spark):
     assert got == root
 
 
+def test_components_of_stars_need_no_round(spark, monkeypatch):
+    monkeypatch.setattr(components, "_large_star", None)
+    edges = [(1, 9), (7, 1), (1, 7), (2, 5), (4, 4), (None, 3), (3, None)]
+    got = {r.node: r.component for r in components.components(spark.createDataFrame(edges, "u long, v long")).collect()}
+    assert got == {1: 1, 7: 1, 9: 1, 2: 2, 5: 2}
+    assert components.components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_edges_that_are_no_stars(spark):
+    for edges in ([(3, 2), (2, 1)], [(3, 1), (3, 2)]):
+        assert not components._is_stars(spark.createDataFrame(edges, "u long, v long"))
+
+
 # --- HTML ---
 
 
