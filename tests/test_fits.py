@@ -192,6 +192,19 @@ def test_partitions_against_enumeration():
     assert all(a >= b - 1e-9 for a, b in zip(costs, costs[1:]))
 
 
+def test_exact_partition_of_any_number_of_pages():
+    p = sums([1, 400, 2500] * 1700)
+    assert p.pages == 5100
+    two = [total(p, [0, c, p.pages]) for c in range(1, p.pages)]
+    assert exact_cuts(p, 2) == [0, 1 + int(np.argmin(two)), p.pages]
+    cuts = exact_cuts(p, 5)
+    assert cuts[0] == 0 and cuts[-1] == p.pages and len(cuts) == 6
+    assert total(p, cuts) <= total(p, greedy_cuts(p, 5)) + 1e-6
+    small = sums([1, 400, 2500] * 13)  # ends of several rounds
+    best = min(total(small, [0, *c, 39]) for k in range(3) for c in combinations(range(1, 39), k))
+    assert abs(total(small, exact_cuts(small, 3)) - best) < 1e-6
+
+
 def test_window_merge():
     rng = np.random.default_rng(3)
     for _ in range(50):
