@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from learned_postings.functions import exprs as X
-from learned_postings.operators import codec, listops, stats, unsorted, updates
+from learned_postings.operators import codec, listops, partition, stats, unsorted, updates
 from learned_postings.operators.codec import Options, compress, decode
 from learned_postings.sources import store
 from learned_postings.sources.lists import family
@@ -39,6 +39,17 @@ def test_wide_keys(spark):
     assert rows(decode(compress(p, key_bits=64))) == rows(p)
 
 
+def test_exact_bits_of_all_numbers_of_blocks(spark):
+    rng = np.random.default_rng(3)
+    keys = np.cumsum(np.concatenate([rng.integers(1, 2 + 40 * (k % 3), 40) for k in range(110)]))
+    pages = stats.page_stats(frame(spark, {"a": keys, "b": keys[:30], "c": keys[::3]}), 16).persist()
+    got = {(r.list_id, r.m): r.model_bits for r in partition.exact_bits(pages, [1, 2, 3, 8]).collect()}
+    assert len(got) == 12
+    for m in (1, 2, 3, 8):
+        for r in partition.partition(pages, "dp", m).groupBy("list_id").agg(F.sum("model_bits").alias("b")).collect():
+            assert got[r.list_id, m] == pytest.approx(r.b)
+
+
 def test_list_operators(spark):
     rng = np.random.default_rng(5)
     lists = {n: np.unique(rng.integers(0, 3000, k)) for n, k in (("a", 900), ("b", 500), ("c", 1200), ("d", 5))}
