@@ -5,7 +5,7 @@ import pytest
 from pyspark.sql import functions as F
 
 from learned_postings.functions import exprs as X
-from learned_postings.operators import codec, listops, partition, stats, unsorted, updates
+from learned_postings.operators import codec, listops, partition, plafit, stats, unsorted, updates
 from learned_postings.operators.codec import Options, compress, decode
 from learned_postings.sources import store
 from learned_postings.sources.lists import family
@@ -39,6 +39,15 @@ def test_wide_keys(spark):
     assert rows(decode(compress(p, key_bits=64))) == rows(p)
 
 
+def test_segment_counts_take_all_bounds_in_one_pass(spark):
+    rng = np.random.default_rng(7)
+    lists = {str(i): np.cumsum(rng.integers(1, 900, 1 + i % 9)) for i in range(60)}
+    df = stats.segment_counts(frame(spark, lists), [3, 63, 511])
+    assert {(r.list_id, r.eps): (r.n, r.segments) for r in df.collect()} == {(n, e): (len(k), len(plafit.optimal(k, 0, e))) for n, k in lists.items() for e in (3, 63, 511)}
+    plan = df._jdf.queryExecution().executedPlan().toString()
+    assert "MapInArrow" in plan and "FlatMapGroups" not in plan and "REPARTITION_BY_NUM" in plan
+
+
 def test_exact_bits_of_all_numbers_of_blocks(spark):
     rng = np.random.default_rng(3)
     keys = np.cumsum(np.concatenate([rng.integers(1, 2 + 40 * (k % 3), 40) for k in range(110)]))
