@@ -48,6 +48,19 @@ def test_segment_counts_take_all_bounds_in_one_pass(spark):
     assert "MapInArrow" in plan and "FlatMapGroups" not in plan and "REPARTITION_BY_NUM" in plan
 
 
+def test_scaled_draws_are_all_draws(spark):
+    from hashlib import md5
+
+    from learned_postings.plans.checked_queries import _draws
+
+    lists = [(0, "a", 40), (1, "b", 7), (2, "c", 1), (3, "d", 3000)]
+    df = _draws(spark.createDataFrame(lists, "query_id long, list_id string, n long"), 2500)
+    want = {(q, x, int(md5(f"{q}/{i}".encode()).hexdigest()[:8], 16) % n) for q, x, n in lists for i in range(2500)}
+    assert rows(df) == sorted(want)
+    # Draws of lists that are whole stop: far more positions are no more work.
+    assert _draws(spark.createDataFrame(lists[:3], "query_id long, list_id string, n long"), 1 << 34).count() == 48
+
+
 def test_exact_bits_of_all_numbers_of_blocks(spark):
     rng = np.random.default_rng(3)
     keys = np.cumsum(np.concatenate([rng.integers(1, 2 + 40 * (k % 3), 40) for k in range(110)]))
