@@ -50,6 +50,22 @@ def test_bound_holds_and_segments_tile(name, keys, eps):
     assert at == 5 + len(keys)
 
 
+@pytest.mark.parametrize("name", ["optimal", "greedy", "swing"])
+@pytest.mark.parametrize("span", [900_000, 3_000_000, 7_000_000])
+def test_wide_bounds_do_not_cut_segments(name, span):
+    """Bounds of which twice overflow the field of dy: as few segments as with wide fields, within the bound and the fields."""
+    rng = np.random.default_rng(span)
+    for k in range(60):
+        keys = np.unique(rng.integers(0, 15 * span // 10 + 1, 12)).astype(np.int64)
+        for eps in ((1 << 21) - 1, (1 << 22) - 1, (1 << 23) - 1, (1 << 24) - 1, 300_000):
+            rows = FITTERS[name](keys, 0, eps)
+            assert len(rows) == len(FITTERS[name](keys, 0, eps, WIDE64))
+            for s, n, dx, dy, x_lo, y_lo in rows:
+                assert 0 <= dy < 1 << 24 and 0 <= dx < 1 << 16
+                i = np.arange(s, s + n)
+                assert (np.abs(keys[s : s + n] - predict(i, dx, dy, x_lo, y_lo)) <= eps).all()
+
+
 @settings(max_examples=40, deadline=None)
 @given(keys=lists, eps=st.sampled_from([0, 1, 7, 63]))
 def test_optimal_is_least(keys, eps):
