@@ -61,6 +61,21 @@ def test_scaled_draws_are_all_draws(spark):
     assert _draws(spark.createDataFrame(lists[:3], "query_id long, list_id string, n long"), 1 << 34).count() == 48
 
 
+def test_field_limits_are_kept(spark):
+    df = spark.range(70000).select(F.lit("long").alias("list_id"), F.col("id").alias("pos"), (F.col("id") + F.call_function("div", "id", F.lit(40000)) * 40000000).alias("key"))
+    c = compress(df).persist()
+    assert rows(decode(c)) == rows(df)
+    assert c.agg(F.max("dx"), F.max("dy")).first() < (1 << 16, 1 << 24)
+
+
+@pytest.mark.parametrize("name", ["c7_scaled_eps", "e13_pair_words", "e1_predict", "e6_zigzag", "f6_field_limits", "m12_pareto", "m13_speedup", "m5_mean_by_arity", "m9_ratio_of_variants_constant_gaps", "o68_sql_functions"])
+def test_query_reads_a_table(spark, sf, name):
+    import __spark_entry__ as e
+
+    df = e.queries()[name](spark, sf)
+    assert df.inputFiles() and df.count()
+
+
 def test_exact_bits_of_all_numbers_of_blocks(spark):
     rng = np.random.default_rng(3)
     keys = np.cumsum(np.concatenate([rng.integers(1, 2 + 40 * (k % 3), 40) for k in range(110)]))
