@@ -4,6 +4,7 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
+from learned_postings.baselines import codecs as bl
 from learned_postings.functions import exprs as X
 from learned_postings.operators import codec, listops, partition, plafit, stats, unsorted, updates
 from learned_postings.operators.codec import Options, compress, decode
@@ -213,3 +214,19 @@ def test_a_segment_is_read_once_for_all_candidates(spark):
     cand = spark.range(4000).select(F.lit(1).cast("long").alias("query_id"), F.lit("a").alias("list_id"), F.col("id").alias("key"))
     got = {r.candidate: r.key for r in listops.next_geq(s, cand).collect()}
     assert got == {c: (-(-c // 3) * 3 if c <= 2997 else None) for c in range(4000)}
+
+
+def test_coded_sizes_are_those_of_payloads(spark):
+    rng = np.random.default_rng(8)
+    lists = {"full": np.arange(1 << 16) * 3 + 5, "long": np.cumsum(rng.geometric(0.2, (1 << 16) + 300)), "one": [7], **{f"s{i}": np.cumsum(rng.geometric(0.01, 1 + 40 * i)) for i in range(12)}}
+    p = frame(spark, lists).persist()
+    every = (*bl.CODECS, "dint")
+    got = {r.list_id: r for r in bl.coded_sizes(p, every).collect()}
+    for c in every:
+        want = {r.list_id: (r.n, r.bits) for r in bl.size_bits(bl.encode(p, c)).collect()}
+        assert {k: (r.n, r[c]) for k, r in got.items()} == want, c
+
+
+def test_coded_sizes_make_no_payload(spark):
+    r = bl.coded_sizes(frame(spark, {"a": [1 << 45]}), ("bitmap", "gamma")).first()
+    assert (r.bitmap, r.gamma) == ((1 << 45) + 1 + 128, 91 + 128)
