@@ -230,3 +230,13 @@ def test_coded_sizes_are_those_of_payloads(spark):
 def test_coded_sizes_make_no_payload(spark):
     r = bl.coded_sizes(frame(spark, {"a": [1 << 45]}), ("bitmap", "gamma")).first()
     assert (r.bitmap, r.gamma) == ((1 << 45) + 1 + 128, 91 + 128)
+
+
+@pytest.mark.parametrize("groups", [1, 64])
+def test_sizes_are_those_of_compressed_lists(spark, groups):
+    every = [Options(), Options(fitter="spline", eps=63), Options(codec="lpc_rg", eps_policy="rg", page_size=64), Options(page_size=64, key_bits=64)]
+    p = frame(spark, EDGE).persist()
+    got = {(r.list_id, r.way): (r.n, r.blocks, r.segments, r.bits) for r in codec.sizes(p, [codec.way(o) for o in every], groups=groups).collect()}
+    for i, o in enumerate(every):
+        want = {(r.list_id, i): (r.n, r.blocks, r.segments, r.bits) for r in codec.size_bits(compress(p, o), o).collect()}
+        assert {k: v for k, v in got.items() if k[1] == i} == want, o
