@@ -240,3 +240,25 @@ def test_sizes_are_those_of_compressed_lists(spark, groups):
     for i, o in enumerate(every):
         want = {(r.list_id, i): (r.n, r.blocks, r.segments, r.bits) for r in codec.size_bits(compress(p, o), o).collect()}
         assert {k: v for k, v in got.items() if k[1] == i} == want, o
+
+
+def test_segment_counts_of_short_and_long_lists(spark):
+    lists = {**EDGE, **{f"s{i}": [3 * i, 3 * i + 1 + (1 << 25) * (i % 2)][: 1 + i % 3] for i in range(40)}, "z": range(0, 9000, 7)}
+    got = {(r.list_id, r.eps): (r.n, r.segments) for r in stats.segment_counts(frame(spark, lists), [0, 31]).collect()}
+    assert got == {(k, e): (len(v), len(plafit.optimal(np.array(v), 0, e))) for k, v in lists.items() for e in (0, 31)}
+
+
+def test_corpora_of_long_terms_are_cut_from_all_terms(spark, sf):
+    import __spark_entry__ as e
+
+    got = {r.corpus: r for r in e.queries()["w2_corpus_statistics"](spark, sf).collect()}
+    p = family(spark, sf, "doc_terms").persist()
+    assert tuple(got["doc_terms"])[:3] == tuple(stats.corpus_stats(p).first())[:3]
+    assert {f"v_{r.eps}": r.v for r in stats.hardness(p, [31, 63, 127]).collect()} == {c: got["doc_terms"][c] for c in ("v_31", "v_63", "v_127")}
+
+
+def test_sizes_of_earlier_learned_codecs(spark):
+    p = frame(spark, {**EDGE, "z": range(0, 9000, 7)}).persist()
+    s = codec.sizes(p, [bl.prior_segments_size, bl.prior_general_size]).persist()
+    for i, want in enumerate((bl.prior_segments_bits(p), bl.prior_general_bits(bl.prior_general(p)))):
+        assert rows(s.where(f"way = {i}").select("list_id", "n", "bits")) == rows(want)
