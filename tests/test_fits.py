@@ -187,6 +187,36 @@ def test_shortest_path_over_bounds(keys):
         assert total(path) == min(total(p) for p in product(menu, repeat=units))
 
 
+def test_bounds_that_no_path_takes_are_not_fitted(monkeypatch):
+    """The fits of a list and of its blocks take less than four times its keys, not a time each of seven bounds."""
+    taken = []
+    monkeypatch.setattr(bl, "optimal", lambda keys, *rest: taken.append(len(keys)) or optimal(keys, *rest))
+    keys = np.cumsum(np.random.default_rng(2).geometric(0.25, 20_000))
+    blocks, segments, bits = bl.prior_segments_size(keys, 0)
+    assert sum(taken) < 4 * len(keys)
+    # All seven bounds: one of them is best in every unit here.
+    least = min((len(optimal(keys, 0, e)) * 136 + len(keys) * (e.bit_length() + 1 if e else 0) + 40, len(optimal(keys, 0, e))) for e in bl.prior_menu())
+    assert (blocks, bits, segments) == (1, *least)
+
+
+def test_width_of_fewest_bits():
+    """Against all widths of each block."""
+    rng = np.random.default_rng(3)
+    gaps = np.where(rng.random(6400) < 0.1, rng.integers(1, 1 << 40, 6400), rng.geometric(0.01, 6400))
+    b = bl.Blocks(gaps, np.full(50, 128))
+    for own, bits in zip(gaps.reshape(50, 128), bl.sizes(bl.optpfor(b), 50).tolist()):
+        over = [np.flatnonzero(bl.bit_length(own) > w) for w in range(int(own.max()).bit_length() + 1)]
+        words = [int(bl._s16_words(*bl._exceptions(np.zeros(len(x), np.int64), x, own[x] >> w, 1), 1, True)[0]) for w, x in enumerate(over)]
+        assert bits == min(14 + 128 * w + 32 * k for w, k in enumerate(words))
+
+
+@settings(max_examples=40, deadline=None)
+@given(st.lists(st.one_of(st.integers(0, 3), st.integers(0, 1 << 40)), max_size=700))
+def test_size_of_patched_frames(values):
+    v = np.array(values, np.int64)
+    assert B.pfor_size(v) == B.pfor_encode(v)[1]
+
+
 def sums(var, n=64):
     """Page sums of pages of n gaps of about the given variances."""
     rng = np.random.default_rng(1)
