@@ -199,6 +199,24 @@ def test_bounds_that_no_path_takes_are_not_fitted(monkeypatch):
     assert (blocks, bits, segments) == (1, *least)
 
 
+def test_parts_of_a_long_line_take_linear_time():
+    """The keys of lines fitted are few times those of the list; before, they grew with its square."""
+    rng = np.random.default_rng(4)
+    keys = np.cumsum(np.concatenate([rng.geometric(0.2, 3000), np.full(60_000, 3), rng.geometric(0.01, 3000)]))
+    taken, plain = [], bl._residual_range
+    bl._residual_range = lambda y, *rest: taken.append(len(y)) or plain(y, *rest)
+    try:
+        parts = bl.regression_parts(keys)
+    finally:
+        bl._residual_range = plain
+    assert sum(taken) < 40 * len(keys)
+    assert parts[0][0] == 0 and parts[-1][1] == len(keys) and all(x[1] == y[0] for x, y in zip(parts, parts[1:]))
+    assert any(b - a > 50_000 and width == 0 for a, b, *_, width in parts)
+    for a, b, slope, icept, least, width in parts:
+        r = keys[a:b] - np.floor(slope * np.arange(b - a) + icept).astype(np.int64) - least
+        assert r.min() == 0 and int(r.max()).bit_length() == width
+
+
 def test_width_of_fewest_bits():
     """Against all widths of each block."""
     rng = np.random.default_rng(3)
