@@ -12,7 +12,7 @@ from learned_postings.baselines import codecs as bl
 from learned_postings.functions import exprs as X
 from learned_postings.operators import bitpack as B
 from learned_postings.operators.listops import window_merge
-from learned_postings.operators.partition import PageSums, exact_cuts, greedy_cuts
+from learned_postings.operators.partition import PageSums, exact_cuts, exact_total, greedy_cuts
 from learned_postings.operators.plafit import FITTERS, WIDE64, optimal, predict, predict_incremental
 
 lists = st.lists(st.integers(1, 5000), min_size=1, max_size=90).map(lambda g: np.cumsum(g).astype(np.int64))
@@ -269,6 +269,29 @@ def test_exact_partition_of_any_number_of_pages():
     assert abs(total(small, exact_cuts(small, 3)) - best) < 1e-6
 
 
+@pytest.mark.parametrize("seed", range(6))
+def test_exact_totals_of_places_left_in(seed):
+    """Against the program over all places, on lists of even, constant and odd parts."""
+    rng = np.random.default_rng(seed)
+    n = int(rng.choice([2, 40, 300, 700]))
+    g = [rng.geometric([0.3, 1.0, 0.01, 0.9][i * 4 // n] if seed % 2 else rng.choice([0.2, 1.0, 0.01]), 16) for i in range(n)]
+    p = PageSums([16] * n, [15] * n, [x[1:].sum() for x in g], [(x[1:] ** 2).sum() for x in g], [x[0] for x in g])
+    for m in (1, 2, 3, 7, 32):
+        for many in (4, 6000):
+            assert abs(exact_total(p, m, many) - total(p, exact_cuts(p, m))) < 1e-6
+
+
+def test_exact_total_of_many_pages_is_not_quadratic():
+    rng = np.random.default_rng(5)
+    n = 20_000
+    g = np.concatenate([rng.geometric(v, (n // 4, 16)) for v in (0.4, 1.0, 0.05, 0.4)])
+    p = PageSums([16] * n, [15] * n, g[:, 1:].sum(axis=1), (g[:, 1:] ** 2).sum(axis=1), g[:, 0])
+    taken, cost = [], p.cost
+    p.cost = lambda a, b: taken.append(np.broadcast(a, b).size) or cost(a, b)
+    assert exact_total(p, 16) <= total(p, greedy_cuts(p, 16)) + 1e-6
+    assert sum(taken) < n * n / 10  # n * n / 2 with all places
+
+
 def test_window_merge():
     rng = np.random.default_rng(3)
     for _ in range(50):

@@ -86,6 +86,8 @@ def test_exact_bits_of_all_numbers_of_blocks(spark):
     for m in (1, 2, 3, 8):
         for r in partition.partition(pages, "dp", m).groupBy("list_id").agg(F.sum("model_bits").alias("b")).collect():
             assert got[r.list_id, m] == pytest.approx(r.b)
+    apart = {(r.list_id, r.m): r.model_bits for r in partition.exact_bits(pages, [1, 2, 3, 8], direct=16).collect()}
+    assert apart == pytest.approx(got)
 
 
 def test_list_operators(spark):
